@@ -23,6 +23,7 @@ from pyspark.sql import types as T
 WINDOW = 4096
 END_ID = 2
 MAX_OPEN = 1024
+ROWS_AT_ONCE = 300
 VOCABULARY = "word_bpe_49k.json"
 
 PIECES = [
@@ -38,44 +39,69 @@ PIECES = [
 class WordEncoder:
     """Ids of whole texts as little-endian 32-bit bytes, by a word-level tokenizer file of the tokenizers library.
 
-    The tokenizer never merges across words, so a text's ids are its words' ids in a row and words are kept in a
-    dictionary. Texts of plain Latin characters are split into words here; any other text goes to the library whole.
+    The tokenizer never merges across words or white space, so a text's ids are those of its white-space separated
+    stretches in a row, and theirs those of their words; both are kept in dictionaries. New words go to the library
+    many at a time. Texts of plain Latin characters are split here; any other text goes to the library whole.
     """
 
-    #: After lower-casing: what the short split below treats exactly as the tokenizer's own pattern.
+    #: After lower-casing: characters that the short split below treats exactly as the tokenizer's own pattern.
     _plain = re.compile("[\t\n\r -~¡-©«-±´¶-¸»¿ß-ſ‐-‧€]*")
     _words = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|[0-9]|(?:[^\s\w]|_)+")
-    _keep = 300_000
+    _keep = 500_000
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
+        vocabulary = self.tokenizer.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for w, i in vocabulary.items() if w.endswith("</w>")]] = True
+        self.words: dict[str, bytes] = {}
         self.known: dict[str, bytes] = {}
 
-    def _learn(self, words: set[str]) -> None:
-        if len(self.known) + len(words) > self._keep:
+    def _whole(self, text: str) -> np.ndarray:
+        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
+
+    def _learn(self, stretches: set[str]) -> None:
+        """Afterwards all of these are known."""
+        if len(self.known) > self._keep:
             self.known = {}
-        todo = sorted(words)
-        for w, e in zip(todo, self.tokenizer.encode_batch(todo, add_special_tokens=False), strict=True):
-            self.known[w] = np.asarray(e.ids, "<u4").tobytes()
+        if len(self.words) > self._keep:
+            self.words = {}
+        todo = [x for x in stretches if x not in self.known]
+        split = [self._words.findall(x) for x in todo]
+        new = list({w for ws in split for w in ws if w not in self.words})
+        for at in range(0, len(new), 2000):
+            part = new[at : at + 2000]
+            ids = self._whole(" ".join(part))
+            raw, stop = ids.tobytes(), (4 * (np.flatnonzero(self.ends[ids]) + 1)).tolist()
+            if len(stop) == len(part):
+                self.words.update(zip(part, map(raw.__getitem__, map(slice, [0, *stop[:-1]], stop)), strict=True))
+            else:
+                self.words.update((w, self._whole(w).tobytes()) for w in part)
+        for x, ws in zip(todo, split, strict=True):
+            self.known[x] = b"".join(map(self.words.__getitem__, ws))
+
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        """Ids of each text; what is new in any of them is learned at once."""
+        low = [t.lower() for t in texts]
+        split = [t.split() if self._plain.fullmatch(t) else None for t in low]
+        self._learn({x for xs in split if xs for x in xs})
+        return [self._whole(t).tobytes() if xs is None else b"".join(map(self.known.__getitem__, xs)) for t, xs in zip(texts, split, strict=True)]
 
     def __call__(self, text: str) -> bytes:
-        low = text.lower()
-        if not self._plain.fullmatch(low):
-            return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-        words = self._words.findall(low)
-        try:
-            return b"".join(map(self.known.__getitem__, words))
-        except KeyError:
-            new = set(words)
-            self._learn(new if len(self.known) > self._keep // 2 else new.difference(self.known))
-            while True:
-                try:
-                    return b"".join(map(self.known.__getitem__, words))
-                except KeyError:
-                    self._learn(new.difference(self.known))
+        return self.encode_all([text])[0]
+
+
+_ENCODERS: dict[str, WordEncoder] = {}
+
+
+def encoder(path: str) -> WordEncoder:
+    """One for each worker process, so that tasks find the words of earlier ones."""
+    if path not in _ENCODERS:
+        _ENCODERS[path] = WordEncoder(path)
+    return _ENCODERS[path]
 
 
 class SumOfSquares:
@@ -154,7 +180,7 @@ def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...]
     width = len(keep)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encode, open_windows = WordEncoder(path), SumOfSquares(window, max_open)
+        encode, open_windows = encoder(path), SumOfSquares(window, max_open)
         end, first, made = np.asarray([end_id], "<u4").tobytes(), TaskContext.get().partitionId() << 36, 0
 
         def frame(windows: list[list]) -> pd.DataFrame:
@@ -172,14 +198,17 @@ def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...]
         for b in batches:
             full: list[list] = []
             kept = [b.iloc[:, k].tolist() for k in range(width)]
-            for k, text in enumerate(b.iloc[:, width]):
-                ids = (encode(text) if text else b"") + end
-                row, n = tuple(c[k] for c in kept), len(ids) // 4
-                whole = n // window * window
-                full += [[(row, at, ids[4 * at : 4 * (at + window)], n)] for at in range(0, whole, window)]
-                if whole < n:
-                    full += open_windows.place((row, whole, ids[4 * whole :], n))
-            yield frame(full)
+            for at_row in range(0, len(b), ROWS_AT_ONCE):
+                texts = b.iloc[at_row : at_row + ROWS_AT_ONCE, width]
+                for k, ids in enumerate(encode.encode_all([t or "" for t in texts]), at_row):
+                    ids += end
+                    row, n = tuple(c[k] for c in kept), len(ids) // 4
+                    whole = n // window * window
+                    full += [[(row, at, ids[4 * at : 4 * (at + window)], n)] for at in range(0, whole, window)]
+                    if whole < n:
+                        full += open_windows.place((row, whole, ids[4 * whole :], n))
+                yield frame(full)
+                full = []
         yield frame(open_windows.drain(end=True))
 
     return df.select(*keep, df[text_col].alias("__text")).mapInPandas(run, schema)
