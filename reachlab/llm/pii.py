@@ -8,6 +8,7 @@ alone. All of it is DataFrame expressions; texts without a digit are passed thro
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -35,6 +36,11 @@ CYCLE, CYCLE_A, CYCLE_B = 146097, 189, 773
 AREAS, GROUPS, SERIALS = 898, 99, 9999
 
 
+def let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body(value) with the value computed once: inside a lambda its name stands for the result, not the expression."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
 def _number(key: str, kind: str, step: Column, value: Column, below: Column) -> Column:
     """The round function: a keyed number from 0 to below-1."""
     digest = F.sha2(F.concat_ws("|", F.lit(key), F.lit(kind), step.cast("string"), value.cast("string")), 256)
@@ -62,39 +68,45 @@ _LOWER = "abcdefghijklmnopqrstuvwxyz"
 def feistel_chars(key: str, kind: str, value: Column, hexadecimal: bool = False) -> Column:
     """Permute the letters and digits of a string; every position keeps its class (digit, letter, or hex digit), its case
     and its separators. Values that differ only in case or separators get pseudonyms that differ only in these."""
-    low = F.lower(value)
-    chars = F.split(low, "")
-    kept = F.filter(chars, lambda c: c.rlike("[0-9a-z]"))
-
-    def radix(c: Column) -> Column:
-        return F.lit(16) if hexadecimal else F.when(c.rlike("[0-9]"), 10).otherwise(26)
+    digit = lambda c: (c >= "0") & (c <= "9")
 
-    def code(c: Column) -> Column:
-        return F.instr(F.lit(_HEX if hexadecimal else _DIGITS), c) - 1 if hexadecimal else F.when(c.rlike("[0-9]"), F.instr(F.lit(_DIGITS), c) - 1).otherwise(F.instr(F.lit(_LOWER), c) - 1)
-
-    cells = F.transform(kept, lambda c: F.struct(code(c).cast("int").alias("v"), radix(c).cast("int").alias("r")))
-    half = F.floor(F.size(cells) / 2).cast("int")
-    # a slice may be empty, but its length may not be computed below zero
-    start = F.struct(F.slice(cells, F.lit(1), half).alias("a"), F.slice(cells, half + 1, F.size(cells) - half).alias("b"))
+    def cell(c: Column) -> Column:
+        if hexadecimal:
+            return F.struct((F.instr(F.lit(_HEX), c) - 1).cast("int").alias("v"), F.lit(16).alias("r"))
+        return F.struct(F.when(digit(c), F.ascii(c) - 48).otherwise(F.ascii(c) - 97).cast("int").alias("v"), F.when(digit(c), 10).otherwise(26).alias("r"))
 
     def shift(own: Column, other: Column, k: Column) -> Column:
-        seen = F.array_join(F.transform(other, lambda x: x["v"].cast("string")), ",")
-        return F.transform(own, lambda x, n: F.struct(F.pmod(x["v"] + _number(key, kind, F.concat_ws(":", k.cast("string"), n.cast("string")), seen, x["r"]), x["r"].cast("long")).cast("int").alias("v"), x["r"].alias("r")))
+        def add(seen: Column) -> Column:
+            return F.transform(own, lambda x, n: F.struct(F.pmod(x["v"] + _number(key, kind, F.concat_ws(":", k.cast("string"), n.cast("string")), seen, x["r"]), x["r"].cast("long")).cast("int").alias("v"), x["r"].alias("r")))
+
+        return let(F.array_join(F.transform(other, lambda x: x["v"].cast("string")), ","), add)
 
     def one(s: Column, k: Column) -> Column:
         even = k % 2 == 0
         return F.struct(F.when(even, shift(s["a"], s["b"], k)).otherwise(s["a"]).alias("a"), F.when(even, s["b"]).otherwise(shift(s["b"], s["a"], k)).alias("b"))
 
-    done = F.aggregate(F.sequence(F.lit(0), F.lit(ROUNDS - 1)), start, one)
-    new = F.transform(F.concat(done["a"], done["b"]), lambda x: F.when(x["r"] == 10, F.substr(F.lit(_DIGITS), x["v"] + 1, F.lit(1))).when(x["r"] == 16, F.substr(F.lit(_HEX), x["v"] + 1, F.lit(1))).otherwise(F.substr(F.lit(_LOWER), x["v"] + 1, F.lit(1))))
-    upper = (value != low) & (F.upper(value) == value) if hexadecimal else F.lit(False)
-    own = F.split(value, "")
-    filled = F.aggregate(
-        own,
-        F.struct(F.lit("").alias("s"), F.lit(0).alias("n")),
-        lambda s, c: F.when(F.lower(c).rlike("[0-9a-z]") & F.lower(c).isNotNull(), F.struct(F.concat(s["s"], F.when((c != F.lower(c)) | upper, F.upper(F.get(new, s["n"]))).otherwise(F.get(new, s["n"]))).alias("s"), (s["n"] + 1).alias("n"))).otherwise(F.struct(F.concat(s["s"], c).alias("s"), s["n"].alias("n"))),
-    )["s"]
-    return filled
+    def permuted(cells: Column) -> Column:
+        half = F.floor(F.size(cells) / 2).cast("int")
+        start = F.struct(F.slice(cells, F.lit(1), half).alias("a"), F.slice(cells, half + 1, F.size(cells) - half).alias("b"))
+        both = let(F.aggregate(F.sequence(F.lit(0), F.lit(ROUNDS - 1)), start, one), lambda d: F.concat(d["a"], d["b"]))
+        if hexadecimal:
+            return F.transform(both, lambda x: F.substr(F.lit(_HEX), x["v"] + 1, F.lit(1)))
+        return F.transform(both, lambda x: F.when(x["r"] == 10, F.char(x["v"] + 48)).otherwise(F.char(x["v"] + 97)))
+
+    def filled(v: Column) -> Column:
+        kept = F.filter(F.split(F.lower(v), ""), lambda c: c.rlike("[0-9a-z]"))
+        upper = (v != F.lower(v)) & (F.upper(v) == v) if hexadecimal else F.lit(False)
+
+        def fill(new: Column) -> Column:
+            def step(s: Column, c: Column) -> Column:
+                put = F.when((c != F.lower(c)) | upper, F.upper(F.get(new, s["n"]))).otherwise(F.get(new, s["n"]))
+                return F.when(F.lower(c).rlike("[0-9a-z]"), F.struct(F.concat(s["s"], put).alias("s"), (s["n"] + 1).alias("n"))).otherwise(F.struct(F.concat(s["s"], c).alias("s"), s["n"].alias("n")))
+
+            return F.aggregate(F.split(v, ""), F.struct(F.lit("").alias("s"), F.lit(0).alias("n")), step)["s"]
+
+        return let(let(F.transform(kept, cell), permuted), fill)
+
+    return let(value, filled)
 
 
 def luhn_sum(digits: Column) -> Column:
@@ -114,10 +126,9 @@ def _refill(digits: Column, shape: Column) -> Column:
 
 
 def _card(key: str, m: Column) -> Column:
-    digits = F.regexp_replace(m, "[^0-9]", "")
-    body = feistel_chars(key, "card", F.substr(digits, F.lit(1), F.length(digits) - 1))
-    check = F.pmod(10 - F.pmod(luhn_sum(F.concat(body, F.lit("0"))), F.lit(10)), F.lit(10)).cast("string")
-    return F.when(F.pmod(luhn_sum(digits), F.lit(10)) == 0, _refill(F.concat(body, check), m))
+    check = lambda body: F.pmod(10 - F.pmod(luhn_sum(F.concat(body, F.lit("0"))), F.lit(10)), F.lit(10)).cast("string")
+    new = lambda digits: let(feistel_chars(key, "card", F.substr(digits, F.lit(1), F.length(digits) - 1)), lambda body: F.concat(body, check(body)))
+    return let(F.regexp_replace(m, "[^0-9]", ""), lambda digits: F.when(F.pmod(luhn_sum(digits), F.lit(10)) == 0, let(new(digits), lambda n: _refill(n, m))))
 
 
 def _rest_97(s: Column) -> Column:
@@ -127,28 +138,34 @@ def _rest_97(s: Column) -> Column:
 
 
 def _iban(key: str, m: Column) -> Column:
-    bare = F.replace(m, F.lit(" "), F.lit(""))
-    country, body = F.substr(bare, F.lit(1), F.lit(2)), F.substr(bare, F.lit(5))
-    new = feistel_chars(key, "iban", body)
-    check = F.lpad((98 - _rest_97(F.concat(new, country, F.lit("00")))).cast("string"), 2, "0")
-    whole = F.concat(country, check, new)
-    spaced = F.aggregate(F.split(m, ""), F.struct(F.lit("").alias("s"), F.lit(1).alias("n")), lambda s, c: F.when(c == " ", F.struct(F.concat(s["s"], F.lit(" ")).alias("s"), s["n"].alias("n"))).otherwise(F.struct(F.concat(s["s"], F.substr(whole, s["n"], F.lit(1))).alias("s"), (s["n"] + 1).alias("n"))))["s"]
-    return F.when(_rest_97(F.concat(body, F.substr(bare, F.lit(1), F.lit(4)))) == 1, spaced)
+    def spaced(whole: Column) -> Column:
+        def step(s: Column, c: Column) -> Column:
+            return F.when(c == " ", F.struct(F.concat(s["s"], F.lit(" ")).alias("s"), s["n"].alias("n"))).otherwise(F.struct(F.concat(s["s"], F.substr(whole, s["n"], F.lit(1))).alias("s"), (s["n"] + 1).alias("n")))
+
+        return F.aggregate(F.split(m, ""), F.struct(F.lit("").alias("s"), F.lit(1).alias("n")), step)["s"]
+
+    def made(bare: Column) -> Column:
+        country, body = F.substr(bare, F.lit(1), F.lit(2)), F.substr(bare, F.lit(5))
+        check = lambda new: F.lpad((98 - _rest_97(F.concat(new, country, F.lit("00")))).cast("string"), 2, "0")
+        whole = let(feistel_chars(key, "iban", body), lambda new: F.concat(country, check(new), new))
+        return F.when(_rest_97(F.concat(body, F.substr(bare, F.lit(1), F.lit(4)))) == 1, let(whole, spaced))
+
+    return let(F.replace(m, F.lit(" "), F.lit("")), made)
 
 
 def _ssn(key: str, m: Column) -> Column:
     area, group, serial = (F.split_part(m, F.lit("-"), F.lit(k)).cast("int") for k in (1, 2, 3))
     ok = area.between(1, 899) & (area != 666) & (group > 0) & (serial > 0)
     done = feistel_pair(key, "ssn", area - 1 - (area > 666).cast("int"), (group - 1) * SERIALS + serial - 1, AREAS, GROUPS * SERIALS)
-    new_area = done["a"] + 1 + (done["a"] >= 665).cast("int")
-    return F.when(ok, F.concat_ws("-", F.lpad(new_area.cast("string"), 3, "0"), F.lpad((F.floor(done["b"] / SERIALS) + 1).cast("string"), 2, "0"), F.lpad((done["b"] % SERIALS + 1).cast("string"), 4, "0")))
+    written = lambda d: F.concat_ws("-", F.lpad((d["a"] + 1 + (d["a"] >= 665).cast("int")).cast("string"), 3, "0"), F.lpad((F.floor(d["b"] / SERIALS) + 1).cast("string"), 2, "0"), F.lpad((d["b"] % SERIALS + 1).cast("string"), 4, "0"))
+    return F.when(ok, let(done, written))
 
 
 def _ip(key: str, m: Column) -> Column:
     parts = [F.split_part(m, F.lit("."), F.lit(k)).cast("int") for k in (1, 2, 3, 4)]
     ok = (parts[0] < 256) & (parts[1] < 256) & (parts[2] < 256) & (parts[3] < 256)
     done = feistel_pair(key, "ip", parts[0] * 256 + parts[1], parts[2] * 256 + parts[3], 65536, 65536)
-    return F.when(ok, F.concat_ws(".", *[x.cast("string") for h in ("a", "b") for x in (F.floor(done[h] / 256), done[h] % 256)]))
+    return F.when(ok, let(done, lambda d: F.concat_ws(".", *[x.cast("string") for h in ("a", "b") for x in (F.floor(d[h] / 256), d[h] % 256)])))
 
 
 def _date(key: str, m: Column) -> Column:
@@ -158,14 +175,17 @@ def _date(key: str, m: Column) -> Column:
     made = lambda y, mo, d: F.try_to_date(F.concat_ws("-", y, mo, d), "yyyy-MM-dd")
     iso, us, eu = made(part(1, 4), part(5, 2), part(7, 2)), made(part(5, 4), part(1, 2), part(3, 2)), made(part(5, 4), part(3, 2), part(1, 2))
     day = F.when(m.contains("-"), iso).when(m.contains("/"), F.coalesce(us, eu)).otherwise(eu)
-    style = F.when(m.contains("-"), "yyyy-MM-dd").when(m.contains("."), "dd.MM.yyyy").when(us.isNotNull(), "MM/dd/yyyy").otherwise("dd/MM/yyyy")
     start = F.lit("1800-01-01").cast("date")
-    n = F.datediff(day, start)
-    done = feistel_pair(key, "date", F.floor(F.pmod(n, F.lit(CYCLE)) / CYCLE_B), F.pmod(n, F.lit(CYCLE)) % CYCLE_B, CYCLE_A, CYCLE_B)
-    new = F.date_add(start, (F.floor(n / CYCLE) * CYCLE + done["a"] * CYCLE_B + done["b"]).cast("int"))
-    whole = [F.date_format(new, f) for f in ("yyyy-MM-dd", "dd.MM.yyyy", "MM/dd/yyyy", "dd/MM/yyyy")]
-    picked = F.when(style == "yyyy-MM-dd", whole[0]).when(style == "dd.MM.yyyy", whole[1]).when(style == "MM/dd/yyyy", whole[2]).otherwise(whole[3])
-    return F.when(day.isNotNull() & day.between(F.lit("1400-01-01").cast("date"), F.lit("2599-12-31").cast("date")), picked)
+
+    def moved(n: Column) -> Column:
+        done = feistel_pair(key, "date", F.floor(F.pmod(n, F.lit(CYCLE)) / CYCLE_B), F.pmod(n, F.lit(CYCLE)) % CYCLE_B, CYCLE_A, CYCLE_B)
+        return let(done, lambda d: F.date_add(start, (F.floor(n / CYCLE) * CYCLE + d["a"] * CYCLE_B + d["b"]).cast("int")))
+
+    def written(new: Column) -> Column:
+        whole = [F.date_format(new, f) for f in ("yyyy-MM-dd", "dd.MM.yyyy", "MM/dd/yyyy", "dd/MM/yyyy")]
+        return F.when(m.contains("-"), whole[0]).when(m.contains("."), whole[1]).when(us.isNotNull(), whole[2]).otherwise(whole[3])
+
+    return F.when(day.between(F.lit("1400-01-01").cast("date"), F.lit("2599-12-31").cast("date")), let(let(F.datediff(day, start), moved), written))
 
 
 def _email(key: str, m: Column) -> Column:
@@ -179,7 +199,7 @@ def _phone(key: str, m: Column) -> Column:
 
 
 def pseudonym(key: str, m: Column) -> Column:
-    """struct(kind, value): what a match becomes; a null kind where it does not validate."""
+    """What a match becomes; null where it does not validate."""
     whole = lambda p: m.rlike(f"^(?:{p})$")
     digits = F.length(F.regexp_replace(m, "[^0-9]", ""))
     none = F.lit(None).cast("string")
@@ -194,7 +214,7 @@ def pseudonym(key: str, m: Column) -> Column:
         .when(whole("[0-9a-fA-F]{32,}"), "hex")
         .otherwise("secret")
     )
-    made = (
+    return let(kind, lambda kind: (
         F.when(kind == "email", _email(key, m))
         .when(kind == "phone", _phone(key, m))
         .when(kind == "date", _date(key, m))
@@ -205,8 +225,7 @@ def pseudonym(key: str, m: Column) -> Column:
         .when(kind == "hex", feistel_chars(key, "secret", m, hexadecimal=True))
         .when(kind == "secret", feistel_chars(key, "secret", m))
         .otherwise(none)
-    )
-    return made
+    ))
 
 
 @dataclass(frozen=True)

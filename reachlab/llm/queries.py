@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from reachlab.llm import language, media, packing, url_filter
+from reachlab.llm import chat, decontaminate, language, media, packing, pii, token_count, url_filter
 from reachlab.llm.common import table
 
 
@@ -17,6 +17,15 @@ def op1_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", feature.alias("feature"))
 
 
+#: Stands for a secret that a real run reads from its own store.
+PII_KEY = pii.Key("example key, replace in production")
+
+
+def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return pii.pseudonymize(docs, PII_KEY, count_col="n_replaced")
+
+
 def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = language.train(docs, usable=~language.held_out())
@@ -28,6 +37,19 @@ def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_sequences(table(spark, sf_dir, "documents"))
 
 
+def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_count.count_edited(token_count.sample_edits(table(spark, sf_dir, "documents")))
+
+
+def op9_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
+    linked = chat.link_calls(chat.conversations_as_calls(table(spark, sf_dir, "conversations")), chat.REPLY_SCHEMA)
+    return linked.select("conv_id", "turn", "kind", "call_id", "status", "valid", "level", "place", "line")
+
+
 def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.filter_urls(table(spark, sf_dir, "pages"))
 
@@ -56,9 +78,32 @@ FROM judged
 """
 
 
+OP9_SQL = r"""
+WITH m AS (
+  SELECT *, CASE role WHEN 'user' THEN 'call' WHEN 'assistant' THEN 'result' ELSE 'message' END AS kind,
+         CASE role WHEN 'user' THEN concat('call-', conv_id, '-', turn) WHEN 'assistant' THEN concat('call-', conv_id, '-', turn - 1) END AS call_id
+  FROM conversations
+), j AS (
+  SELECT m.*, EXISTS (SELECT 1 FROM conversations c WHERE c.conv_id = m.conv_id AND c.role = 'assistant' AND m.role = 'user' AND c.turn = m.turn + 1) AS answered,
+         EXISTS (SELECT 1 FROM conversations c WHERE c.conv_id = m.conv_id AND c.role = 'user' AND m.role = 'assistant' AND c.turn = m.turn - 1) AS linked
+  FROM m
+)
+SELECT conv_id, turn, kind, call_id,
+       CASE kind WHEN 'call' THEN CASE WHEN answered THEN 'answered' ELSE 'unanswered' END
+                 WHEN 'result' THEN CASE WHEN linked THEN 'linked' ELSE 'orphan' END END AS status,
+       CASE WHEN kind = 'call' THEN true END AS valid,
+       CASE WHEN kind = 'call' OR linked THEN CAST(0 AS INTEGER) END AS level,
+       turn AS place,
+       CASE kind WHEN 'call' THEN concat('{"arguments":{"chars":', length(text), ',"prompt":', to_json(text), ',"turn":', turn, '},"id":"', call_id, '","name":"reply","role":"user","status":"', CASE WHEN answered THEN 'answered' ELSE 'unanswered' END, '","turn":', turn, '}')
+                 WHEN 'result' THEN concat('{"content":', to_json(text), ',"id":"', call_id, '","role":"assistant","status":"', CASE WHEN linked THEN 'linked' ELSE 'orphan' END, '","turn":', turn, '}')
+                 ELSE concat('{"content":', to_json(text), ',"role":', to_json(role), ',"turn":', turn, '}') END AS line
+FROM j
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_media_columns, op3_language, op4_packing, op10_url_filter)}
+    return {f.__name__: f for f in (op1_media_columns, op2_pii, op3_language, op4_packing, op5_decontamination, op6_token_counts, op9_chat, op10_url_filter)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_url_filter": OP10_SQL}
+    return {"op9_chat": OP9_SQL, "op10_url_filter": OP10_SQL}
