@@ -69,9 +69,13 @@ class WordEncoder:
             self.known = {}
         if len(self.words) > self._keep:
             self.words = {}
-        todo = [x for x in stretches if x not in self.known]
-        split = [self._words.findall(x) for x in todo]
-        new = list({w for ws in split for w in ws if w not in self.words})
+        todo = stretches.difference(self.known)
+        bare = {x for x in todo if x.isalpha()}
+        split = {x: (x[:-1], x[-1]) if x[:-1].isalpha() else self._words.findall(x) for x in todo.difference(bare)}
+        new = bare.copy()
+        for ws in split.values():
+            new.update(ws)
+        new = list(new.difference(self.words))
         for at in range(0, len(new), 2000):
             part = new[at : at + 2000]
             ids = self._whole(" ".join(part))
@@ -80,15 +84,20 @@ class WordEncoder:
                 self.words.update(zip(part, map(raw.__getitem__, map(slice, [0, *stop[:-1]], stop)), strict=True))
             else:
                 self.words.update((w, self._whole(w).tobytes()) for w in part)
-        for x, ws in zip(todo, split, strict=True):
-            self.known[x] = b"".join(map(self.words.__getitem__, ws))
+        word = self.words.__getitem__
+        self.known.update(zip(bare, map(word, bare), strict=True))
+        self.known.update((x, b"".join(map(word, ws))) for x, ws in split.items())
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
         """Ids of each text; what is new in any of them is learned at once."""
         low = [t.lower() for t in texts]
         split = [t.split() if self._plain.fullmatch(t) else None for t in low]
-        self._learn({x for xs in split if xs for x in xs})
-        return [self._whole(t).tobytes() if xs is None else b"".join(map(self.known.__getitem__, xs)) for t, xs in zip(texts, split, strict=True)]
+        found: set[str] = set()
+        for xs in split:
+            found.update(xs or ())
+        self._learn(found)
+        known = self.known.__getitem__
+        return [self._whole(t).tobytes() if xs is None else b"".join(map(known, xs)) for t, xs in zip(texts, split, strict=True)]
 
     def __call__(self, text: str) -> bytes:
         return self.encode_all([text])[0]
