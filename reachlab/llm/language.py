@@ -159,3 +159,22 @@ def identify(df: DataFrame, model: Discriminator | None, text_col: str = "text",
                 yield out
 
     return df.select(*keep, df[text_col].alias("__text")).mapInPandas(run, schema)
+
+
+def keep_identified(df: DataFrame, model: Discriminator, min_score: float, text_col: str = "text") -> DataFrame:
+    """The rows whose text has a letter and whose language scores at least min_score, all columns as they are."""
+    at = df.columns.index(text_col)
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        for b in batches:
+            for low in range(0, len(b), 500):
+                part = b.slice(low, 500)
+                texts = part.column(at).to_pylist()
+                able = [k for k, t in enumerate(texts) if t and _LETTER.search(t)]
+                keep = np.zeros(len(texts), bool)
+                keep[able] = np.asarray(model.predict([texts[k] for k in able])[1]) >= min_score if able else False
+                yield part.filter(pa.array(keep))
+
+    return df.mapInArrow(run, df.schema)

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from reachlab.llm import chat, decontaminate, language, media, packing, pii, substring_dedup, token_count, url_filter
+from reachlab.llm import chat, decontaminate, language, media, near_dup, packing, pii, substring_dedup, token_count, url_filter
 from reachlab.llm.common import table
 
 
@@ -49,6 +49,10 @@ def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup.dedup_substrings(table(spark, sf_dir, "documents"))
 
 
+def op8_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op9_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     linked = chat.link_calls(chat.conversations_as_calls(table(spark, sf_dir, "conversations")), chat.REPLY_SCHEMA)
     return linked.select("conv_id", "turn", "kind", "call_id", "status", "valid", "level", "place", "line")
@@ -106,7 +110,7 @@ FROM j
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_media_columns, op2_pii, op3_language, op4_packing, op5_decontamination, op6_token_counts, op7_substring_dedup, op9_chat, op10_url_filter)}
+    return {f.__name__: f for f in (op1_media_columns, op2_pii, op3_language, op4_packing, op5_decontamination, op6_token_counts, op7_substring_dedup, op8_near_duplicates, op9_chat, op10_url_filter)}
 
 
 def oracle_sql() -> dict[str, str]:
