@@ -14,15 +14,16 @@ import zlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 from reachlab import _tokenizer_assets
+import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema as pa_schema
 
 WINDOW = 4096
 END_ID = 2
-MAX_OPEN = 1024
+MAX_OPEN = 512
 ROWS_AT_ONCE = 300
 VOCABULARY = "word_bpe_49k.json"
 
@@ -40,14 +41,14 @@ class WordEncoder:
     """Ids of whole texts as little-endian 32-bit bytes, by a word-level tokenizer file of the tokenizers library.
 
     The tokenizer never merges across words or white space, so a text's ids are those of its white-space separated
-    stretches in a row, and theirs those of their words; both are kept in dictionaries. New words go to the library
+    stretches in a row, and theirs those of their words; both are kept in a dictionary. New words go to the library
     many at a time. Texts of plain Latin characters are split here; any other text goes to the library whole.
     """
 
     #: After lower-casing: characters that the short split below treats exactly as the tokenizer's own pattern.
     _plain = re.compile("[\t\n\r -~¡-©«-±´¶-¸»¿ß-ſ‐-‧€]*")
     _words = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|[0-9]|(?:[^\s\w]|_)+")
-    _keep = 500_000
+    _keep = 600_000
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -57,36 +58,32 @@ class WordEncoder:
         vocabulary = self.tokenizer.get_vocab()
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends[[i for w, i in vocabulary.items() if w.endswith("</w>")]] = True
-        self.words: dict[str, bytes] = {}
         self.known: dict[str, bytes] = {}
 
     def _whole(self, text: str) -> np.ndarray:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
 
     def _learn(self, stretches: set[str]) -> None:
-        """Afterwards all of these are known."""
+        """Afterwards all of these are known; a word is a stretch like any other."""
         if len(self.known) > self._keep:
             self.known = {}
-        if len(self.words) > self._keep:
-            self.words = {}
-        todo = stretches.difference(self.known)
+        known = self.known
+        todo = stretches.difference(known)
         bare = {x for x in todo if x.isalpha()}
         split = {x: (x[:-1], x[-1]) if x[:-1].isalpha() else self._words.findall(x) for x in todo.difference(bare)}
-        new = bare.copy()
         for ws in split.values():
-            new.update(ws)
-        new = list(new.difference(self.words))
+            bare.update(ws)
+        new = list(bare.difference(known))
         for at in range(0, len(new), 2000):
             part = new[at : at + 2000]
             ids = self._whole(" ".join(part))
             raw, stop = ids.tobytes(), (4 * (np.flatnonzero(self.ends[ids]) + 1)).tolist()
             if len(stop) == len(part):
-                self.words.update(zip(part, map(raw.__getitem__, map(slice, [0, *stop[:-1]], stop)), strict=True))
+                known.update(zip(part, map(raw.__getitem__, map(slice, [0, *stop[:-1]], stop)), strict=True))
             else:
-                self.words.update((w, self._whole(w).tobytes()) for w in part)
-        word = self.words.__getitem__
-        self.known.update(zip(bare, map(word, bare), strict=True))
-        self.known.update((x, b"".join(map(word, ws))) for x, ws in split.items())
+                known.update((w, self._whole(w).tobytes()) for w in part)
+        word = known.__getitem__
+        known.update([(x, b"".join(map(word, ws))) for x, ws in split.items()])
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
         """Ids of each text; what is new in any of them is learned at once."""
@@ -188,36 +185,39 @@ def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...]
     names = [f.name for f in schema.fields]
     width = len(keep)
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    arrow = pa_schema(schema)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, open_windows = encoder(path), SumOfSquares(window, max_open)
         end, first, made = np.asarray([end_id], "<u4").tobytes(), TaskContext.get().partitionId() << 36, 0
 
-        def frame(windows: list[list]) -> pd.DataFrame:
+        def rows_of(windows: list[list]) -> pa.RecordBatch:
             nonlocal made
-            rows = []
+            columns: list[list] = [[] for _ in names]
             for w in windows:
                 offset = 0
                 for row, start, ids, n in w:
                     size = len(ids) // 4
-                    rows.append((*row, start, size, zlib.crc32(ids), n, first + made, offset, *([np.frombuffer(ids, "<u4").astype(np.int32)] * keep_ids)))
+                    values = (*row, start, size, zlib.crc32(ids), n, first + made, offset, *([np.frombuffer(ids, "<u4").astype(np.int32)] * keep_ids))
+                    for c, v in zip(columns, values, strict=True):
+                        c.append(v)
                     offset += size
                 made += 1
-            return pd.DataFrame(rows, columns=names).astype({k: "int64" for k in names[width : width + len(PIECES)]})
-
-        for b in batches:
-            full: list[list] = []
-            kept = [b.iloc[:, k].tolist() for k in range(width)]
-            for at_row in range(0, len(b), ROWS_AT_ONCE):
-                texts = b.iloc[at_row : at_row + ROWS_AT_ONCE, width]
-                for k, ids in enumerate(encode.encode_all([t or "" for t in texts]), at_row):
+            return pa.record_batch([pa.array(c, f.type) for c, f in zip(columns, arrow, strict=True)], schema=arrow)
+
+        for whole_batch in batches:
+            for at_row in range(0, len(whole_batch), ROWS_AT_ONCE):
+                b = whole_batch.slice(at_row, ROWS_AT_ONCE)
+                kept = [b.column(k).to_pylist() for k in range(width)]
+                full: list[list] = []
+                for k, ids in enumerate(encode.encode_all([t or "" for t in b.column(width).to_pylist()])):
                     ids += end
                     row, n = tuple(c[k] for c in kept), len(ids) // 4
                     whole = n // window * window
                     full += [[(row, at, ids[4 * at : 4 * (at + window)], n)] for at in range(0, whole, window)]
                     if whole < n:
                         full += open_windows.place((row, whole, ids[4 * whole :], n))
-                yield frame(full)
-                full = []
-        yield frame(open_windows.drain(end=True))
+                yield rows_of(full)
+        yield rows_of(open_windows.drain(end=True))
 
-    return df.select(*keep, df[text_col].alias("__text")).mapInPandas(run, schema)
+    return df.select(*keep, df[text_col].alias("__text")).mapInArrow(run, schema)
