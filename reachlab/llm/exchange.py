@@ -9,14 +9,17 @@ per chunk, and both chunks and buckets grow in number, not in size, with the inp
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from reachlab.llm.words import buffers
+
 #: UTF-8 bytes in a chunk, and expected hashes in a bucket.
 CHUNK_BYTES = 6 << 20
 BUCKET_HASHES = 3_000_000
@@ -47,6 +50,48 @@ def with_chunk(df: DataFrame, plan: Plan) -> DataFrame:
     return df.withColumn("chunk", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(plan.chunks)))
 
 
+PACKED = "chunk bigint, ids binary, ends binary, valid binary, texts binary, size bigint"
+_PACKED = pa.schema([("chunk", pa.int64()), ("ids", pa.binary()), ("ends", pa.binary()), ("valid", pa.binary()), ("texts", pa.binary()), ("size", pa.int64())])
+
+
+def packed_chunks(df: DataFrame) -> DataFrame:
+    """(doc_id, text) rows as read, a chunk to a row: ids, ends of texts, which are not null, and the compressed texts.
+    Whoever needs chunks to stay the same in several jobs writes them down."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        first, made = TaskContext.get().partitionId() << 32, 0
+        for b in batches:
+            low = 0
+            raw, at = buffers(b.column("text"))
+            while low < len(b):
+                high = min(len(b), max(low + 1, int(np.searchsorted(at, at[low] + CHUNK_BYTES, "right")) - 1))
+                data = raw[at[low] : at[high]].tobytes()
+                part = b.slice(low, high - low)
+                ids = part.column("doc_id")
+                valid = np.stack([np.asarray(ids.is_valid()), np.asarray(part.column("text").is_valid())])
+                yield pa.record_batch(
+                    [[first + made], [np.asarray(ids.fill_null(0)).astype("<i8").tobytes()], [(at[low + 1 : high + 1] - at[low]).astype("<i8").tobytes()], [np.packbits(valid, axis=1).tobytes()], [pa.compress(data, "zstd", asbytes=True) if data else b""], [len(data)]],
+                    schema=_PACKED,
+                )
+                low, made = high, made + 1
+
+    return df.select("doc_id", "text").mapInArrow(run, PACKED)
+
+
+def unpacked(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[int, pa.Table]]:
+    """(chunk, table of doc_id and text) for each packed row."""
+    for b in batches:
+        for row in b.to_pylist():
+            ids, ends = np.frombuffer(row["ids"], "<i8"), np.frombuffer(row["ends"], "<i8")
+            n = len(ids)
+            valid = np.unpackbits(np.frombuffer(row["valid"], np.uint8).reshape(2, -1), axis=1, count=n).astype(bool)
+            data = pa.decompress(row["texts"], row["size"], "zstd", asbytes=True) if row["size"] else b""
+            offsets = pa.py_buffer(np.concatenate(([0], ends)).astype("<i8").tobytes())
+            mask = pa.py_buffer(np.packbits(valid[1], bitorder="little").tobytes())
+            texts = pa.LargeBinaryArray.from_buffers(pa.large_binary(), n, [mask, offsets, pa.py_buffer(data)])
+            yield row["chunk"], pa.table({"doc_id": pa.array(ids, mask=~valid[0]), "text": texts}).combine_chunks()
+
+
 def distinct(hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Sorted distinct hashes, the order that sorts, and where each distinct one begins in that order."""
     order = np.argsort(hashes)

@@ -21,7 +21,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from reachlab.llm import exchange as X
@@ -163,6 +163,50 @@ def _read_bytes(raw: bytes, n: int) -> np.ndarray:
     return np.frombuffer(raw, np.uint8, n)
 
 
+def common_weight(sets: DataFrame) -> DataFrame:
+    """(node, weight, common): common is the weight of a set's shingles that another of the sets has, too. The sets are
+    numbered into chunks again, which ask about the shingles' 32 bits."""
+    n = sets.count()
+    n_bytes = sets.agg(F.sum(F.length("members"))).first()[0] or 0
+    plan = X.plan_for(n_bytes, 1 / 6)
+    dealt = sets.withColumn("chunk", F.pmod(F.xxhash64("node"), F.lit(plan.chunks)))
+
+    def shingles(table: pa.Table) -> tuple:
+        parts = [unpack_set(x) for x in table["members"].to_pylist()]
+        hashes = np.concatenate([h for h, _ in parts]).astype(np.uint64) << np.uint64(32)
+        return parts, hashes, X.distinct(hashes)
+
+    def ask(table: pa.Table) -> pa.Table:
+        _, _, (ranked, order, begins) = shingles(table)
+        several = np.diff(begins, append=len(order)) > 1
+        return X.ask(table["chunk"][0].as_py(), ranked, several, plan, 4, X.pack_bits)
+
+    def answer(asked: pa.Table) -> pa.Table:
+        def judge(group: np.ndarray, row: np.ndarray, notes: list[bytes]) -> np.ndarray:
+            sizes = np.bincount(row, minlength=len(notes))
+            several = np.concatenate([X.read_bits(x, s) for x, s in zip(notes, sizes, strict=True)])
+            return (np.bincount(group) + np.bincount(group, weights=several) > 1)[group]
+
+        return X.answer(asked, 4, judge, X.pack_bits)
+
+    schema = pa.schema([("node", pa.int64()), ("weight", pa.float64()), ("common", pa.float64())])
+
+    def weigh(table: pa.Table, answers: pa.Table) -> pa.Table:
+        if not len(table):
+            return schema.empty_table()
+        parts, hashes, (ranked, order, begins) = shingles(table)
+        flags = np.empty(len(hashes), bool)
+        flags[order] = np.repeat(X.read_answers(answers, ranked, plan, X.read_bits, "bool"), np.diff(begins, append=len(order)))
+        weights = np.concatenate([w for _, w in parts]).astype(np.float64) * flags
+        at = np.cumsum([0] + [len(h) for h, _ in parts])
+        return pa.table([table["node"], table["weight"], np.add.reduceat(weights, at[:-1])], schema=schema)
+
+    if not n:
+        return sets.select("node", "weight", F.col("weight").alias("common"))
+    asked = dealt.groupBy("chunk").applyInArrow(ask, X.ASKED).groupBy("bucket").applyInArrow(answer, X.ANSWERED)
+    return dealt.groupBy("chunk").cogroup(asked.groupBy("chunk")).applyInArrow(weigh, "node bigint, weight double, common double")
+
+
 def components(nodes: DataFrame, links: DataFrame) -> DataFrame:
     """(node, class_id) for each node: the smallest node it is linked to, by whatever way. links: a, b. Labels are
     taken over from neighbours and from the label's own label, so that chains halve; every round is written down."""
@@ -190,12 +234,13 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     """
     n_docs = df.count()
     plan = X.plan_for(text_bytes(df, text_col), 0.06)
-    docs = X.with_chunk(df.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")), plan)
     scale = 1 / (8 * np.log2(max(2, n_docs)))
+    chunks = cut(X.packed_chunks(df.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))))
 
-    def ask_words(table: pa.Table) -> pa.Table:
-        c = _Chunk(table)
-        return X.ask(table["chunk"][0].as_py(), c.ranked, c.in_documents(), plan, _WORD_BYTES, planes)
+    def ask_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for chunk, table in X.unpacked(batches):
+            c = _Chunk(table)
+            yield from X.ask(chunk, c.ranked, c.in_documents(), plan, _WORD_BYTES, planes).to_batches()
 
     def answer_words(asked: pa.Table) -> pa.Table:
         return X.answer(asked, _WORD_BYTES, _df_code, lambda x: x.tobytes())
@@ -207,57 +252,66 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
     sign_schema = pa.schema([("doc_id", pa.int64()), ("chunk", pa.int64()), ("text_key", pa.binary()), ("bands", pa.list_(pa.int64()))])
 
-    def sign(table: pa.Table, answers: pa.Table) -> pa.Table:
-        if not len(table):
-            return sign_schema.empty_table()
-        texts = table["text"].combine_chunks()
-        raw, at = buffers(texts)
-        data = memoryview(raw.tobytes())
-        keys = [hashlib.blake2b(data[a:b], digest_size=16).digest() if v else None for a, b, v in zip(at[:-1].tolist(), at[1:].tolist(), texts.is_valid().to_pylist(), strict=True)]
-        s = sets_of(table, answers)
-        full = np.flatnonzero(np.diff(s.at))
-        found: list = [None] * len(table)
-        if len(full):
-            values = bands_of(sampler(bands * rows).draw(Sets(s.hashes, s.weights, np.append(s.at[full], s.at[-1]))), bands, rows)
-            for k, v in zip(full.tolist(), values.tolist(), strict=True):
-                found[k] = v
-        return pa.table([table["doc_id"].combine_chunks(), table["chunk"].combine_chunks(), keys, found], schema=sign_schema)
-
-    answers = cut(docs.groupBy("chunk").applyInArrow(ask_words, X.ASKED).groupBy("bucket").applyInArrow(answer_words, X.ANSWERED))
-    signed = cut(docs.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(sign, "doc_id bigint, chunk bigint, text_key binary, bands array<bigint>"))
+    def sign(packed: pa.Table, answers: pa.Table) -> pa.Table:
+        found_tables = []
+        for chunk, table in X.unpacked(packed.to_batches()):
+            texts = table["text"]
+            raw, at = buffers(texts)
+            data = memoryview(raw.tobytes())
+            keys = [hashlib.blake2b(data[a:b], digest_size=16).digest() if v else None for a, b, v in zip(at[:-1].tolist(), at[1:].tolist(), texts.combine_chunks().is_valid().to_pylist(), strict=True)]
+            s = sets_of(table, answers)
+            full = np.flatnonzero(np.diff(s.at))
+            found: list = [None] * len(table)
+            if len(full):
+                values = bands_of(sampler(bands * rows).draw(Sets(s.hashes, s.weights, np.append(s.at[full], s.at[-1]))), bands, rows)
+                for k, v in zip(full.tolist(), values.tolist(), strict=True):
+                    found[k] = v
+            found_tables.append(pa.table([table["doc_id"], [chunk] * len(table), keys, found], schema=sign_schema))
+        return pa.concat_tables(found_tables) if found_tables else sign_schema.empty_table()
+
+    answers = cut(chunks.mapInArrow(ask_words, X.ASKED).groupBy("bucket").applyInArrow(answer_words, X.ANSWERED))
+    signed = cut(chunks.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(sign, "doc_id bigint, chunk bigint, text_key binary, bands array<bigint>"))
     # one node per text: the smallest id that has it
     nodes = cut(signed.where(F.col("text_key").isNotNull() & F.col("doc_id").isNotNull()).groupBy("text_key").agg(F.min("doc_id").alias("node"), F.min_by("chunk", "doc_id").alias("chunk"), F.first("bands").alias("bands")))
     members = nodes.select("node", "chunk", F.posexplode("bands").alias("band", "value"))
-    groups = members.groupBy("band", "value").agg(F.min("node").alias("head"), F.count("*").alias("n")).where("n > 1").drop("n")
-    grouped = cut(members.join(groups, ["band", "value"]))
+    shared = members.groupBy("band", "value").agg(F.count("*").alias("n")).where("n > 1").drop("n")
+    grouped = cut(members.join(shared, ["band", "value"]))
     wanted = grouped.select(F.col("node").alias("doc_id"), "chunk").distinct()
 
     set_schema = pa.schema([("node", pa.int64()), ("weight", pa.float64()), ("members", pa.binary())])
 
-    def sets_for(table: pa.Table, answers: pa.Table) -> pa.Table:
+    def sets_for(packed: pa.Table, answers: pa.Table) -> pa.Table:
         """The packed sets of the wanted documents of a chunk; answers with doc_id name these."""
-        if not len(table):
-            return set_schema.empty_table()
         is_answer = np.asarray(answers["doc_id"].is_null().combine_chunks(), dtype=bool) if len(answers) else np.empty(0, bool)
         want = set(answers.filter(pa.array(~is_answer))["doc_id"].to_pylist())
-        s = sets_of(table, answers.filter(pa.array(is_answer)))
         out, seen = [], set()
-        for k, d in enumerate(table["doc_id"].to_pylist()):
-            if d in want and d not in seen and s.at[k + 1] > s.at[k]:
-                seen.add(d)
-                part = slice(s.at[k], s.at[k + 1])
-                out.append((d, float(s.weights[part].sum(dtype=np.float64)), pack_set(s.hashes[part], s.weights[part])))
+        for _, table in X.unpacked(packed.to_batches()) if want else ():
+            s = sets_of(table, answers.filter(pa.array(is_answer)))
+            for k, d in enumerate(table["doc_id"].to_pylist()):
+                if d in want and d not in seen and s.at[k + 1] > s.at[k]:
+                    seen.add(d)
+                    part = slice(s.at[k], s.at[k + 1])
+                    out.append((d, float(s.weights[part].sum(dtype=np.float64)), pack_set(s.hashes[part], s.weights[part])))
         return pa.table([list(x) for x in zip(*out, strict=True)], schema=set_schema) if out else set_schema.empty_table()
 
     asked = answers.withColumn("doc_id", F.lit(None).cast("bigint")).unionByName(wanted, allowMissingColumns=True)
-    sets = cut(docs.groupBy("chunk").cogroup(asked.groupBy("chunk")).applyInArrow(sets_for, "node bigint, weight double, members binary"))
+    sets = cut(chunks.groupBy("chunk").cogroup(asked.groupBy("chunk")).applyInArrow(sets_for, "node bigint, weight double, members binary"))
+    # A link needs enough weight on shingles that other nodes have too. Copies of one text that were each changed in
+    # many places of their own fall out here, before they are paired.
+    common = cut(common_weight(sets))
+    able = common.where(F.col("common") >= (similarity - 1e-4) * F.col("weight"))
+    grouped = grouped.select("node", "band", "value").join(able, "node")
+    heads = grouped.groupBy("band", "value").agg(F.min_by("node", F.struct(-F.col("common") / F.col("weight"), F.col("node"))).alias("head"), F.count("*").alias("n")).where("n > 1").drop("n")
+    grouped = cut(grouped.join(heads, ["band", "value"]))
+
+    def may_link(a: str, b: str) -> Column:
+        """Whether two nodes can be similar by their weights: all they have in common is at most what each shares at all."""
+        most = F.least(f"common_{a}", f"common_{b}", f"weight_{a}", f"weight_{b}")
+        return most * (1 + similarity) >= (similarity - 1e-4) * (F.col(f"weight_{a}") + F.col(f"weight_{b}"))
 
     def verify(pairs: DataFrame) -> DataFrame:
-        """Pairs a < b whose sets are similar. A pair of sets whose weights differ too much needs no comparison."""
-        light = sets.select("node", "weight")
-        near = pairs.join(light.select(F.col("node").alias("a"), F.col("weight").alias("wa")), "a").join(light.select(F.col("node").alias("b"), F.col("weight").alias("wb")), "b")
-        near = near.where(F.least("wa", "wb") >= (similarity - 1e-6) * F.greatest("wa", "wb")).select("a", "b")
-        full = near.join(sets.select(F.col("node").alias("b"), F.col("members").alias("set_b")), "b").join(sets.select(F.col("node").alias("a"), F.col("members").alias("set_a")), "a")
+        """Pairs whose sets are similar."""
+        full = pairs.join(sets.select(F.col("node").alias("b"), F.col("members").alias("set_b")), "b").join(sets.select(F.col("node").alias("a"), F.col("members").alias("set_a")), "a")
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             last: tuple = (None, None)
@@ -272,16 +326,19 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
         return full.select("a", "b", "set_a", "set_b").mapInArrow(run, "a bigint, b bigint")
 
-    first = cut(grouped.where("node != head").select(F.col("head").alias("a"), F.col("node").alias("b")).distinct())
+    own = grouped.where("node != head").select(F.col("head").alias("a"), F.col("node").alias("b"), F.col("weight").alias("weight_b"), F.col("common").alias("common_b")).distinct()
+    of_head = able.select(F.col("node").alias("a"), F.col("weight").alias("weight_a"), F.col("common").alias("common_a"))
+    first = cut(own.join(of_head, (own["a"] == of_head["a"]) & may_link("a", "b")).select(F.least(own["a"], "b").alias("a"), F.greatest(own["a"], "b").alias("b")).distinct())
     links = cut(verify(first))
     every = nodes.select("node")
     classes = cut(components(every, links))
-    held = cut(grouped.join(classes, "node").select("band", "value", "node", "class_id"))
+    held = cut(grouped.join(classes, "node").select("band", "value", "node", "class_id", "weight", "common"))
     # a group can only hold an unknown link where it holds more than one component
     mixed = held.groupBy("band", "value").agg((F.min("class_id") != F.max("class_id")).alias("mixed")).where("mixed").drop("mixed")
     held = held.join(mixed, ["band", "value"])
-    one, two = (held.select("band", "value", F.col("node").alias(n), F.col("class_id").alias(f"class_{n}")) for n in ("a", "b"))
-    second = one.join(two, ["band", "value"]).where("a < b AND class_a != class_b").select("a", "b").distinct().join(first, ["a", "b"], "left_anti")
+    one, two = (held.select("band", "value", F.col("node").alias(n), F.col("class_id").alias(f"class_{n}"), F.col("weight").alias(f"weight_{n}"), F.col("common").alias(f"common_{n}")) for n in ("a", "b"))
+    meet = (one["band"] == two["band"]) & (one["value"] == two["value"]) & (F.col("a") < F.col("b")) & (F.col("class_a") != F.col("class_b")) & may_link("a", "b")
+    second = one.join(two, meet).select("a", "b").distinct().join(first, ["a", "b"], "left_anti")
     more = cut(verify(second))
     links = links.unionByName(more)
     if more.limit(1).count():
