@@ -37,6 +37,8 @@ BANDS, ROWS = 14, 3
 FLOOR = 0.8
 _WORD_BYTES = 5
 _TABLE = 1 << 16
+#: Parts of the shingle space that common weights are summed in; two sets share at most the smaller sum of each part.
+PARTS = 32
 
 
 @dataclass(frozen=True)
@@ -164,8 +166,8 @@ def _read_bytes(raw: bytes, n: int) -> np.ndarray:
 
 
 def common_weight(sets: DataFrame) -> DataFrame:
-    """(node, weight, common): common is the weight of a set's shingles that another of the sets has, too. The sets are
-    numbered into chunks again, which ask about the shingles' 32 bits."""
+    """(node, weight, common, parts): common is the weight of a set's shingles that another of the sets has, too, parts
+    the same by the last bits of the shingle. The sets are dealt into chunks again, which ask about 32 bits of each."""
     n = sets.count()
     n_bytes = sets.agg(F.sum(F.length("members"))).first()[0] or 0
     plan = X.plan_for(n_bytes, 1 / 6)
@@ -189,7 +191,7 @@ def common_weight(sets: DataFrame) -> DataFrame:
 
         return X.answer(asked, 4, judge, X.pack_bits)
 
-    schema = pa.schema([("node", pa.int64()), ("weight", pa.float64()), ("common", pa.float64())])
+    schema = pa.schema([("node", pa.int64()), ("weight", pa.float64()), ("common", pa.float64()), ("parts", pa.list_(pa.float32()))])
 
     def weigh(table: pa.Table, answers: pa.Table) -> pa.Table:
         if not len(table):
@@ -198,13 +200,17 @@ def common_weight(sets: DataFrame) -> DataFrame:
         flags = np.empty(len(hashes), bool)
         flags[order] = np.repeat(X.read_answers(answers, ranked, plan, X.read_bits, "bool"), np.diff(begins, append=len(order)))
         weights = np.concatenate([w for _, w in parts]).astype(np.float64) * flags
-        at = np.cumsum([0] + [len(h) for h, _ in parts])
-        return pa.table([table["node"], table["weight"], np.add.reduceat(weights, at[:-1])], schema=schema)
+        sizes = np.array([len(h) for h, _ in parts])
+        at = np.cumsum(sizes) - sizes
+        cell = np.repeat(np.arange(len(parts)), sizes) * PARTS + ((hashes >> np.uint64(32)) % np.uint64(PARTS)).astype(np.int64)
+        sums = np.bincount(cell, weights, len(parts) * PARTS)
+        # rounded up, as they bound from above
+        return pa.table([table["node"], table["weight"], np.add.reduceat(weights, at), list(np.nextafter(sums.astype(np.float32), np.float32(np.inf)).reshape(-1, PARTS))], schema=schema)
 
     if not n:
-        return sets.select("node", "weight", F.col("weight").alias("common"))
+        return sets.select("node", "weight", F.col("weight").alias("common"), F.array().cast("array<float>").alias("parts"))
     asked = dealt.groupBy("chunk").applyInArrow(ask, X.ASKED).groupBy("bucket").applyInArrow(answer, X.ANSWERED)
-    return dealt.groupBy("chunk").cogroup(asked.groupBy("chunk")).applyInArrow(weigh, "node bigint, weight double, common double")
+    return dealt.groupBy("chunk").cogroup(asked.groupBy("chunk")).applyInArrow(weigh, "node bigint, weight double, common double, parts array<float>")
 
 
 def components(nodes: DataFrame, links: DataFrame) -> DataFrame:
@@ -299,15 +305,15 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     # A link needs enough weight on shingles that other nodes have too. Copies of one text that were each changed in
     # many places of their own fall out here, before they are paired.
     common = cut(common_weight(sets))
-    able = common.where(F.col("common") >= (similarity - 1e-4) * F.col("weight"))
+    able = common.where(F.col("common") >= (similarity - 1e-4) * F.col("weight")).drop("parts")
     grouped = grouped.select("node", "band", "value").join(able, "node")
     heads = grouped.groupBy("band", "value").agg(F.min_by("node", F.struct(-F.col("common") / F.col("weight"), F.col("node"))).alias("head"), F.count("*").alias("n")).where("n > 1").drop("n")
     grouped = cut(grouped.join(heads, ["band", "value"]))
 
     def may_link(a: str, b: str) -> Column:
         """Whether two nodes can be similar by their weights: all they have in common is at most what each shares at all."""
-        most = F.least(f"common_{a}", f"common_{b}", f"weight_{a}", f"weight_{b}")
-        return most * (1 + similarity) >= (similarity - 1e-4) * (F.col(f"weight_{a}") + F.col(f"weight_{b}"))
+        least = (similarity - 1e-4) / (1 + similarity) * (F.col(f"weight_{a}") + F.col(f"weight_{b}"))
+        return F.least(f"common_{a}", f"common_{b}") >= least
 
     def verify(pairs: DataFrame) -> DataFrame:
         """Pairs whose sets are similar."""
@@ -335,9 +341,11 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     held = cut(grouped.join(classes, "node").select("band", "value", "node", "class_id", "weight", "common"))
     # a group can only hold an unknown link where it holds more than one component
     mixed = held.groupBy("band", "value").agg((F.min("class_id") != F.max("class_id")).alias("mixed")).where("mixed").drop("mixed")
-    held = held.join(mixed, ["band", "value"])
-    one, two = (held.select("band", "value", F.col("node").alias(n), F.col("class_id").alias(f"class_{n}"), F.col("weight").alias(f"weight_{n}"), F.col("common").alias(f"common_{n}")) for n in ("a", "b"))
-    meet = (one["band"] == two["band"]) & (one["value"] == two["value"]) & (F.col("a") < F.col("b")) & (F.col("class_a") != F.col("class_b")) & may_link("a", "b")
+    held = held.join(mixed, ["band", "value"]).join(common.select("node", "parts"), "node")
+    one, two = (held.select("band", "value", *[F.col(c).alias(n if c == "node" else f"{c.removesuffix('_id')}_{n}") for c in ("node", "class_id", "weight", "common", "parts")]) for n in ("a", "b"))
+    most = sum((F.least(F.get("parts_a", F.lit(k)), F.get("parts_b", F.lit(k))).cast("double") for k in range(1, PARTS)), F.least(F.get("parts_a", F.lit(0)), F.get("parts_b", F.lit(0))).cast("double"))
+    enough = most * (1 + similarity) >= (similarity - 1e-4) * (F.col("weight_a") + F.col("weight_b"))
+    meet = (one["band"] == two["band"]) & (one["value"] == two["value"]) & (F.col("a") < F.col("b")) & (F.col("class_a") != F.col("class_b")) & may_link("a", "b") & enough
     second = one.join(two, meet).select("a", "b").distinct().join(first, ["a", "b"], "left_anti")
     more = cut(verify(second))
     links = links.unionByName(more)
