@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -9,6 +11,7 @@ from pyspark.sql import functions as F
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -39,3 +42,23 @@ def text_or_empty(col: str) -> Column:
 def text_bytes(df: DataFrame, col: str) -> int:
     """UTF-8 bytes in a text column, over all rows."""
     return df.agg(F.sum(F.octet_length(F.col(col)))).first()[0] or 0
+
+
+#: Rows of an Arrow batch. Texts may be long; 10,000 of them (the default) would bound nothing.
+BATCH_ROWS = 1000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Lower the rows of an Arrow batch where the session allows more; a setting that may change at any time."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(key, "10000")) > BATCH_ROWS:
+        spark.conf.set(key, str(BATCH_ROWS))
+
+
+def release() -> None:
+    """Give freed memory back to the system: a Python worker outlives its task and waits for the next one."""
+    gc.collect()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass  # another C library; it keeps the memory for the next task

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from reachlab.llm.common import text_bytes
+from reachlab.llm.common import release, text_bytes
 
 RATE = 0.1
 #: Bytes of test items in one pass; a larger benchmark takes more passes over the documents.
@@ -178,6 +178,7 @@ def drop_contaminated(df: DataFrame, benchmark: DataFrame, text_col: str = "text
             matcher = Matcher(items, rate)
             for b in batches:
                 yield b.filter(pa.array([not matcher.find(t) for t in b.column(at).to_pylist()], pa.bool_()))
+            release()
 
         return df.mapInArrow(run, df.schema)
 

@@ -18,6 +18,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from reachlab.llm.common import release
+
 #: Bits of a trigram's bucket.
 BITS = 12
 #: Labelled rows taken per language for training, at most.
@@ -176,5 +178,6 @@ def keep_identified(df: DataFrame, model: Discriminator, min_score: float, text_
                 keep = np.zeros(len(texts), bool)
                 keep[able] = np.asarray(model.predict([texts[k] for k in able])[1]) >= min_score if able else False
                 yield part.filter(pa.array(keep))
+        release()
 
     return df.mapInArrow(run, df.schema)

@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from reachlab.llm import exchange as X
-from reachlab.llm.common import cut, text_bytes
+from reachlab.llm.common import cut, release, text_bytes
 from reachlab.llm.words import buffers, from_planes, mix, planes, window_hashes, windows_inside, word_hashes
 
 SHINGLE = 5
@@ -247,6 +247,8 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
         for chunk, table in X.unpacked(batches):
             c = _Chunk(table)
             yield from X.ask(chunk, c.ranked, c.in_documents(), plan, _WORD_BYTES, planes).to_batches()
+            del c, table
+        release()
 
     def answer_words(asked: pa.Table) -> pa.Table:
         return X.answer(asked, _WORD_BYTES, _df_code, lambda x: x.tobytes())
@@ -273,6 +275,7 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
                 for k, v in zip(full.tolist(), values.tolist(), strict=True):
                     found[k] = v
             found_tables.append(pa.table([table["doc_id"], [chunk] * len(table), keys, found], schema=sign_schema))
+        release()
         return pa.concat_tables(found_tables) if found_tables else sign_schema.empty_table()
 
     answers = cut(chunks.mapInArrow(ask_words, X.ASKED).groupBy("bucket").applyInArrow(answer_words, X.ANSWERED))
@@ -298,6 +301,7 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
                     seen.add(d)
                     part = slice(s.at[k], s.at[k + 1])
                     out.append((d, float(s.weights[part].sum(dtype=np.float64)), pack_set(s.hashes[part], s.weights[part])))
+        release()
         return pa.table([list(x) for x in zip(*out, strict=True)], schema=set_schema) if out else set_schema.empty_table()
 
     asked = answers.withColumn("doc_id", F.lit(None).cast("bigint")).unionByName(wanted, allowMissingColumns=True)

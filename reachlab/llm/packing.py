@@ -21,6 +21,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema as pa_schema
 
+from reachlab.llm.common import release
+
 WINDOW = 4096
 END_ID = 2
 MAX_OPEN = 512
@@ -48,7 +50,7 @@ class WordEncoder:
     #: After lower-casing: characters that the short split below treats exactly as the tokenizer's own pattern.
     _plain = re.compile("[\t\n\r -~¡-©«-±´¶-¸»¿ß-ſ‐-‧€]*")
     _words = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|[0-9]|(?:[^\s\w]|_)+")
-    _keep = 600_000
+    _keep = 400_000
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -104,7 +106,7 @@ _ENCODERS: dict[str, WordEncoder] = {}
 
 
 def encoder(path: str) -> WordEncoder:
-    """One for each worker process, so that tasks find the words of earlier ones."""
+    """One for each worker process; its dictionary is dropped after each task, as the worker stays."""
     if path not in _ENCODERS:
         _ENCODERS[path] = WordEncoder(path)
     return _ENCODERS[path]
@@ -219,5 +221,7 @@ def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...]
                         full += open_windows.place((row, whole, ids[4 * whole :], n))
                 yield rows_of(full)
         yield rows_of(open_windows.drain(end=True))
+        encode.known = {}
+        release()
 
     return df.select(*keep, df[text_col].alias("__text")).mapInArrow(run, schema)
