@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from reachlab.llm import decontaminate, language, near_dup, packing, pii
-from reachlab.llm.common import shared_folder, table
+from reachlab.llm.common import shared_folder, small_batches, table
 from reachlab.llm.queries import PII_KEY
 
 #: A text is rejected where no learned language reaches this score. Clean texts of a few words score 0.25 and more.
@@ -18,6 +18,7 @@ MIN_LANGUAGE_SCORE = 0.15
 def keep_known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a letter go, and those that no learned language claims; one without any training rows keeps all
     that have a letter. The label column is used for training alone."""
+    small_batches(spark)
     model = language.train(docs)
     if model is None:
         return docs.where(F.col("text").rlike(r"\p{L}"))
