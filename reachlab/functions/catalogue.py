@@ -143,7 +143,7 @@ def entries() -> dict[str, Entry]:
     out["agg_rollup"] = (lambda s, d: located(s, d).rollup("r_name", "n_name").agg(F.count("*").alias("n"), F.grouping_id().cast("bigint").alias("gid")), f"SELECT r_name, n_name, count(*) AS n, CAST(grouping(r_name, n_name) AS BIGINT) AS gid FROM {geo} GROUP BY ROLLUP (r_name, n_name)")
     out["agg_cube"] = (lambda s, d: located(s, d).cube("r_name", "c_mktsegment").agg(F.count("*").alias("n"), F.grouping_id().cast("bigint").alias("gid")), f"SELECT r_name, c_mktsegment, count(*) AS n, CAST(grouping(r_name, c_mktsegment) AS BIGINT) AS gid FROM {geo} GROUP BY CUBE (r_name, c_mktsegment)")
     out["agg_grouping_sets"] = (lambda s, d: located(s, d).groupingSets([[F.col("r_name")], [F.col("c_mktsegment")]], F.col("r_name"), F.col("c_mktsegment")).agg(F.count("*").alias("n")), f"SELECT r_name, c_mktsegment, count(*) AS n FROM {geo} GROUP BY GROUPING SETS ((r_name), (c_mktsegment))")
-    out["agg_pivot"] = _t("lineitem", lambda t: t.groupBy("l_linenumber").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count("*")).na.fill(0), "SELECT l_linenumber, count(*) FILTER (WHERE l_returnflag = 'A') AS \"A\", count(*) FILTER (WHERE l_returnflag = 'N') AS \"N\", count(*) FILTER (WHERE l_returnflag = 'R') AS \"R\" FROM lineitem GROUP BY l_linenumber")
+    out["agg_pivot"] = _t("lineitem", lambda t: t.groupBy("l_linenumber").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count(F.lit(1))).na.fill(0), "SELECT l_linenumber, count(*) FILTER (WHERE l_returnflag = 'A') AS \"A\", count(*) FILTER (WHERE l_returnflag = 'N') AS \"N\", count(*) FILTER (WHERE l_returnflag = 'R') AS \"R\" FROM lineitem GROUP BY l_linenumber")
     out["agg_filter"] = _g(lambda e: e.groupBy("src").agg(F.expr("count(*) FILTER (WHERE dst >= 100)").alias("n_high"), F.count("*").alias("n")), f"SELECT src, count(*) FILTER (WHERE dst >= 100) AS n_high, count(*) AS n FROM ({_G}) GROUP BY src")
     out["agg_having"] = _g(lambda e: e.groupBy("src").agg(F.count("*").alias("n")).where("n >= 4"), f"SELECT src, count(*) AS n FROM ({_L}) GROUP BY src HAVING count(*) >= 4", LINE12)
     out["agg_max_by"] = _t("orders", lambda t: t.groupBy("o_custkey").agg(F.max_by("o_orderkey", F.struct("o_orderdate", "o_orderkey")).alias("last")), "SELECT o_custkey, max_by(o_orderkey, (o_orderdate, o_orderkey)) AS last FROM orders GROUP BY o_custkey")

@@ -99,7 +99,7 @@ def read_closure(spark: SparkSession, path: str, mode: str = "pairs", block_lt:
         return rows.select("src", "dst")
     if mode == "arrays":
         return from_adjacency(rows)
-    bits = F.filter(F.sequence(F.lit(0), F.lit(32767)), lambda k: F.get_bit(F.conv(F.hex(F.substring(F.col("bits"), F.floor(k / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("bigint"), (k % 8).cast("int")) == 1)
+    bits = F.filter(F.sequence(F.lit(0), F.lit(32767)), lambda k: F.getbit(F.conv(F.hex(F.substring(F.col("bits"), F.floor(k / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("bigint"), (k % 8).cast("int")) == 1)
     return rows.select("src", F.explode(bits).alias("k"), "bucket").select("src", ((F.col("bucket") - 1) * 32768 + F.col("k")).alias("dst"))
 
 
