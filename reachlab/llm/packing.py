@@ -27,6 +27,8 @@ WINDOW = 4096
 END_ID = 2
 MAX_OPEN = 512
 ROWS_AT_ONCE = 300
+#: Words and stretches that an encoder knows before it starts anew; about 250 bytes each.
+MAX_WORDS = 600_000
 VOCABULARY = "word_bpe_49k.json"
 
 PIECES = [
@@ -50,11 +52,12 @@ class WordEncoder:
     #: After lower-casing: characters that the short split below treats exactly as the tokenizer's own pattern.
     _plain = re.compile("[\t\n\r -~¡-©«-±´¶-¸»¿ß-ſ‐-‧€]*")
     _words = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|[0-9]|(?:[^\s\w]|_)+")
-    _keep = 400_000
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, max_words: int):
         from tokenizers import Tokenizer
 
+        self.max_words = max_words
+
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         vocabulary = self.tokenizer.get_vocab()
@@ -67,7 +70,7 @@ class WordEncoder:
 
     def _learn(self, stretches: set[str]) -> None:
         """Afterwards all of these are known; a word is a stretch like any other."""
-        if len(self.known) > self._keep:
+        if len(self.known) > self.max_words:
             self.known = {}
         known = self.known
         todo = stretches.difference(known)
@@ -105,10 +108,12 @@ class WordEncoder:
 _ENCODERS: dict[str, WordEncoder] = {}
 
 
-def encoder(path: str) -> WordEncoder:
-    """One for each worker process; its dictionary is dropped after each task, as the worker stays."""
+def encoder(path: str, max_words: int = MAX_WORDS) -> WordEncoder:
+    """One for each worker process, so that tasks find the words of earlier ones."""
     if path not in _ENCODERS:
-        _ENCODERS[path] = WordEncoder(path)
+        _ENCODERS[path] = WordEncoder(path, max_words)
+        release()
+    _ENCODERS[path].max_words = max_words
     return _ENCODERS[path]
 
 
@@ -174,7 +179,7 @@ class SumOfSquares:
         return out
 
 
-def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",), tokenizer_path: str | None = None, window: int = WINDOW, end_id: int = END_ID, max_open: int = MAX_OPEN, keep_ids: bool = False) -> DataFrame:
+def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",), tokenizer_path: str | None = None, window: int = WINDOW, end_id: int = END_ID, max_open: int = MAX_OPEN, max_words: int = MAX_WORDS, keep_ids: bool = False) -> DataFrame:
     """One row per piece: where its ids lie in the document and in which sequence, at which offset.
 
     Null text counts as empty: a document of the end id alone. Every id lies in exactly one piece, offsets in a sequence
@@ -190,7 +195,7 @@ def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...]
     arrow = pa_schema(schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, open_windows = encoder(path), SumOfSquares(window, max_open)
+        encode, open_windows = encoder(path, max_words), SumOfSquares(window, max_open)
         end, first, made = np.asarray([end_id], "<u4").tobytes(), TaskContext.get().partitionId() << 36, 0
 
         def rows_of(windows: list[list]) -> pa.RecordBatch:
@@ -221,7 +226,6 @@ def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...]
                         full += open_windows.place((row, whole, ids[4 * whole :], n))
                 yield rows_of(full)
         yield rows_of(open_windows.drain(end=True))
-        encode.known = {}
         release()
 
     return df.select(*keep, df[text_col].alias("__text")).mapInArrow(run, schema)
