@@ -38,7 +38,8 @@ def pseudonymize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack_sequences(docs)
+    """With a small dictionary of words: workers that earlier stages have used are still there."""
+    return packing.pack_sequences(docs, max_words=100_000)
 
 
 STAGES = [
