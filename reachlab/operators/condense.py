@@ -57,9 +57,11 @@ def scc(edges: DataFrame, local_limit: int = kernels.LOCAL_LIMIT) -> DataFrame:
     """
     edges = materialize(edges.select("src", "dst").distinct())
     every, loops = nodes_of(edges), edges.where("src = dst").select(F.col("src").alias("node"), F.lit(True).alias("loop"))
-    rest, found = _trim(edges.where("src != dst")), None
+    rest, found = edges.where("src != dst"), None
+    small = rest.limit(local_limit + 1).count() <= local_limit
+    rest = rest if small else _trim(rest)
     while not rest.isEmpty():
-        if rest.limit(local_limit + 1).count() <= local_limit:
+        if small or rest.limit(local_limit + 1).count() <= local_limit:
             part = materialize(kernels.in_one_task(rest, _local_components, COMPS, None).select("node", "comp"))
             rest = rest.limit(0)
         else:

@@ -99,8 +99,11 @@ def read_closure(spark: SparkSession, path: str, mode: str = "pairs", block_lt:
         return rows.select("src", "dst")
     if mode == "arrays":
         return from_adjacency(rows)
-    bits = F.filter(F.sequence(F.lit(0), F.lit(32767)), lambda k: F.getbit(F.conv(F.hex(F.substring(F.col("bits"), F.floor(k / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("bigint"), (k % 8).cast("int")) == 1)
-    return rows.select("src", F.explode(bits).alias("k"), "bucket").select("src", ((F.col("bucket") - 1) * 32768 + F.col("k")).alias("dst"))
+    text = rows.select("src", "bucket", F.hex("bits").alias("h"))
+    used = F.filter(F.sequence(F.lit(0), F.lit(4095)), lambda k: F.substr(F.col("h"), 2 * k + 1, F.lit(2)) != "00")
+    bytes_ = text.select("src", "bucket", "h", F.explode(used).alias("k")).select("src", "bucket", "k", F.conv(F.substr(F.col("h"), 2 * F.col("k") + 1, F.lit(2)), 16, 10).cast("bigint").alias("v"))
+    bits = F.explode(F.filter(F.array(*[F.lit(j) for j in range(8)]), lambda j: F.getbit("v", j) == 1))
+    return bytes_.select("src", "bucket", "k", bits.alias("j")).select("src", ((F.col("bucket") - 1) * 32768 + 8 * F.col("k") + F.col("j")).alias("dst"))
 
 
 def save_bucketed(df: DataFrame, name: str, n: int, *keys: str) -> DataFrame:
