@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from reachlab.schemas import GraphError
+from reachlab.operators import condense
+from reachlab.schemas import CyclicGraph, GraphError
 from reachlab.session import materialize
 
 MAX_ROUNDS = 10_000
@@ -61,10 +62,12 @@ def logarithmic_closure(edges: DataFrame, trace: list[dict] | None = None, max_r
     raise GraphError(f"not closed after {max_rounds} rounds")
 
 
-def recursive_sql_closure(edges: DataFrame, max_paths: int = 1_000_000, max_depth: int = 100) -> DataFrame:
+def recursive_sql_closure(edges: DataFrame) -> DataFrame:
     """The engine's own recursive query: it walks paths, not pairs, so for small and shallow acyclic graphs only."""
     spark: SparkSession = edges.sparkSession
     edges = materialize(edges)
+    if not condense.scc(edges).where("cyclic").isEmpty():
+        raise CyclicGraph("the recursive query would not end on a cycle")
     return spark.sql(
         """WITH RECURSIVE walk(src, dst, n) AS (
              SELECT src, dst, 1 FROM {edges}

@@ -51,6 +51,6 @@ def dynamic_blocks(ranks: DataFrame, arcs: DataFrame, memory: int, load_fraction
     return loads.withColumn("range", coarse).join(before, "range").select("node", "rank", F.floor((F.col("before") + within) / room).cast("int").alias("block"))
 
 
-def block_table(blocks: DataFrame, closure_sizes: DataFrame | None = None) -> DataFrame:
-    """(block, lo, hi, rows): the only thing about a graph that the driver needs to see, one row per strip."""
+def block_table(blocks: DataFrame) -> DataFrame:
+    """(block, lo, hi, n_rows): the only thing about a graph that the driver needs to see, one row per strip."""
     return blocks.groupBy("block").agg(F.min("rank").alias("lo"), F.max("rank").alias("hi"), F.count("*").alias("n_rows"))

@@ -11,7 +11,7 @@ from reachlab.functions import catalogue
 from reachlab.operators import condense, hybrid, iterative, kernels, matrix, pathalg, relation, selection
 from reachlab.plans import blocking, experiments, iocost
 from reachlab.session import materialize
-from reachlab.sources import files, graphs
+from reachlab.sources import files, graphs, sqlsurface
 from reachlab.sources.graphs import graph, load_table, plain, random_dag_sql, random_digraph_sql
 from reachlab.streaming import arcs as streaming
 
@@ -268,5 +268,5 @@ for _f in (experiments.compare_total, experiments.sort_share, experiments.dfs_ex
 add("warren_fetches", experiments.fetch_counts)
 
 # --- around the closures ----------------------------------------------------------------------------------------
-for _name, (_run, _sql) in (catalogue.entries() | files.entries() | streaming.entries()).items():
+for _name, (_run, _sql) in (catalogue.entries() | files.entries() | sqlsurface.entries() | streaming.entries()).items():
     add(_name, _run, _sql)
