@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
@@ -99,11 +101,14 @@ def read_closure(spark: SparkSession, path: str, mode: str = "pairs", block_lt:
         return rows.select("src", "dst")
     if mode == "arrays":
         return from_adjacency(rows)
-    text = rows.select("src", "bucket", F.hex("bits").alias("h"))
-    used = F.filter(F.sequence(F.lit(0), F.lit(4095)), lambda k: F.substr(F.col("h"), 2 * k + 1, F.lit(2)) != "00")
-    bytes_ = text.select("src", "bucket", "h", F.explode(used).alias("k")).select("src", "bucket", "k", F.conv(F.substr(F.col("h"), 2 * F.col("k") + 1, F.lit(2)), 16, 10).cast("bigint").alias("v"))
-    bits = F.explode(F.filter(F.array(*[F.lit(j) for j in range(8)]), lambda j: F.getbit("v", j) == 1))
-    return bytes_.select("src", "bucket", "k", bits.alias("j")).select("src", ((F.col("bucket") - 1) * 32768 + 8 * F.col("k") + F.col("j")).alias("dst"))
+
+    def unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for src, bucket, bits in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                dst = np.flatnonzero(np.unpackbits(np.frombuffer(bits, np.uint8), bitorder="little")) + (bucket - 1) * 32768
+                yield pa.record_batch([pa.array(np.full(len(dst), src), pa.int64()), pa.array(dst, pa.int64())], names=["src", "dst"])
+
+    return rows.select("src", "bucket", "bits").mapInArrow(unpack, EDGE_DDL)
 
 
 def save_bucketed(df: DataFrame, name: str, n: int, *keys: str) -> DataFrame:
