@@ -11,8 +11,10 @@ from reachlab.llm import decontaminate, language, near_dup, packing, pii
 from reachlab.llm.common import shared_folder, small_batches, table
 from reachlab.llm.queries import PII_KEY
 
-#: A text is rejected where no learned language reaches this score. Clean texts of a few words score 0.25 and more.
-MIN_LANGUAGE_SCORE = 0.15
+#: A text is rejected where its language's score is lower. Measured on sf0.1, 600 texts learned per language: the other 7,600
+#: score 0.355 and more (110 of under 60 characters among them), random letters (40 and more) 0.167 and less, Russian, Chinese,
+#: Finnish, Hungarian, Polish and Turkish sentences 0.178 and less. Of random strings of 10 and 20 letters some score more.
+MIN_LANGUAGE_SCORE = 0.2
 
 
 def keep_known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

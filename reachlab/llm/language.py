@@ -2,7 +2,8 @@
 
 Texts become frequencies of hashed letter trigrams (square root, unit length). Linear support vector machines, one per
 family against the rest, choose the family; within it one machine for each pair of languages votes. The machines are
-trained here, on a sample of labelled rows whose size has a documented bound.
+trained here, on a sample of labelled rows whose size has a documented bound. They only weigh the learned languages
+against each other, so the score is another measure: how well the text's trigrams fit the chosen language's texts.
 """
 
 from __future__ import annotations
@@ -34,6 +35,8 @@ FAMILIES = {
     "turkic": ("tr", "az", "kk", "uz", "ky", "tk"),
     "indic": ("hi", "mr", "ne", "bn", "gu", "pa", "ur"),
 }
+#: Share of a language's trigrams that may be any: no trigram, however rare, costs a text more than its 6 bits.
+ANY_SHARE = 1 / 64
 _LETTER = regex.compile(r"\p{L}")
 _SPACE = bytes(c if c >= 128 or chr(c).isalpha() else 32 for c in range(256))
 _AT_ONCE = 1 << 22
@@ -74,14 +77,24 @@ def _machine(x: np.ndarray, y: np.ndarray, c: float = 20.0, rounds: int = 150) -
     return w
 
 
+def _gains(x: np.ndarray, n: int) -> np.ndarray:
+    """Bits by which each trigram is likelier in texts like x (n trigrams in all) than by chance. Half a trigram more in
+    every bucket: what few texts don't have says little."""
+    size = x.shape[1]
+    likely = (n * (x * x).mean(axis=0) + 0.5) / (n + 0.5 * size)
+    return np.log2((1 - ANY_SHARE) * size * likely + ANY_SHARE).astype(np.float32)
+
+
 @dataclass
 class Discriminator:
-    """families[k] has languages[k]; one column of `weights` per family, then per pair of languages within a family."""
+    """families[k] has languages[k]; one column of `weights` per family, then per pair of languages within a family. One
+    column of `gains` per language, in the order of the families."""
 
     families: list[str]
     languages: list[list[str]]
     pairs: list[tuple[int, int, int]]
     weights: np.ndarray
+    gains: np.ndarray
 
     @classmethod
     def fit(cls, texts: list[str], langs: list[str]) -> Discriminator:
@@ -97,15 +110,21 @@ class Discriminator:
                 rows = (lang == own[a]) | (lang == own[b])
                 columns.append(_machine(x[rows], np.where(lang[rows] == own[a], 1, -1).astype(np.float32)))
                 pairs.append((k, a, b))
-        return cls(families, languages, pairs, np.stack(columns, axis=1) if columns else np.zeros((x.shape[1] + 1, 0), np.float32))
+        weights = np.stack(columns, axis=1) if columns else np.zeros((x.shape[1] + 1, 0), np.float32)
+        length = np.asarray([len(t) for t in texts])
+        gains = [_gains(x[lang == v], int(length[lang == v].sum())) for own in languages for v in own]
+        return cls(families, languages, pairs, weights, np.stack(gains, axis=1))
 
     def predict(self, texts: list[str]) -> tuple[list[str], list[float]]:
+        """The language of each text, and its score: with r the mean (geometric) of how many times likelier than by chance
+        its trigrams are in that language, r / (1 + r). It does not depend on what other languages there are."""
         x = features(texts)
         margins = x @ self.weights[:-1] + self.weights[-1]
         near = 1 / (1 + np.exp(-4 * np.clip(margins, -20, 20)))
-        n = len(self.families)
+        fit = 1 / (1 + np.exp2(-((x * x) @ self.gains).astype(np.float64)))
+        n, first = len(self.families), np.cumsum([0, *map(len, self.languages)])
         names, scores = [], []
-        for m in near:
+        for m, close in zip(near, fit, strict=True):
             k = int(m[:n].argmax())
             own = self.languages[k]
             votes = np.zeros(len(own))
@@ -115,7 +134,7 @@ class Discriminator:
                     votes[b] += 1 - p
             best = int(votes.argmax())
             names.append(own[best])
-            scores.append(float((m[k] if n > 1 else 1) * (votes[best] / (len(own) - 1) if len(own) > 1 else 1)))
+            scores.append(float(close[first[k] + best]))
         return names, scores
 
 

@@ -28,3 +28,16 @@ def test_stages(spark, tmp_path):
     assert {r.doc_id for r in out} == {d for d, *_ in want} and sum(r.length for r in out) == sum(n for _, _, n, _ in want)
     assert [n for n, _ in corpus_pipeline.STAGES] == ["language ID", "near-duplicates", "benchmark decontamination", "PII", "packing"]
     assert all(hasattr(m, a) for m, a in ((language, "train"), (decontaminate, "contaminated"), (pii, "pseudonymize")))
+
+
+def test_language_stage_rejects_what_no_language_claims(spark, texts):
+    schema = "doc_id bigint, text string, lang string"
+    known = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang")
+    foreign = ["Быстрая коричневая лиса прыгает через ленивую собаку", "敏捷的棕色狐狸跳过了懒狗", "Szybki brązowy lis przeskakuje nad leniwym psem"]
+    junk = ["xkq zzpw qqrt vbnm lkjh wwxz ptkq", "qzjx wvkp xxgh jjqz kvwx pqzz hhjk zxqv bbkq"]
+    short = [r.text for r in known.where("length(text) between 12 and 60 and text rlike '^[A-Za-z .,]+$'").orderBy("doc_id").limit(20).collect()]
+    rows = [(1_000_000 + k, t, None) for k, t in enumerate(foreign + junk + short)]
+    kept = corpus_pipeline.keep_known_language(spark, known.unionByName(texts(rows, schema)), "")
+    new = {r.doc_id - 1_000_000 for r in kept.where("doc_id >= 1000000").collect()}
+    assert len(short) >= 3 and new == set(range(5, 5 + len(short)))
+    assert kept.where("doc_id < 1000000").count() == known.where(r"text rlike '\\p{L}'").count()
