@@ -190,16 +190,17 @@ add("path_witness_len", on(graphs.LINE12, lambda e: pathalg.path_witness(e).sele
 add("bom_levels", on(graphs.LINE12, lambda e: pathalg.bom_levels(e, 1990)), f"WITH RECURSIVE e AS ({plain(graphs.LINE12)}), x(level, src, dst) AS (SELECT 1, src, dst FROM e WHERE src = 1990 UNION SELECT level + 1, e.src, e.dst FROM x JOIN e ON x.dst = e.src) SELECT level, src, dst FROM x")
 
 
-def _ids(spark: SparkSession, where: str, n: int = 2000) -> DataFrame:
-    return spark.range(n).where(where).select(F.col("id").alias("node"))
+def _ids(spark: SparkSession, sf_dir: str, where: str) -> DataFrame:
+    """The graph's own nodes that a predicate on `node` selects; a node without arcs is in no pair."""
+    return relation.nodes_of(graph(spark, sf_dir, graphs.LINE12)).where(where)
 
 
-add("where_used", lambda s, d: pathalg.where_used(graph(s, d, graphs.LINE12), _ids(s, "id % 50 = 7")), with_closure(graphs.LINE12, "SELECT src AS node, dst AS part FROM tc WHERE dst % 50 = 7"))
-add("where_used_top", lambda s, d: pathalg.where_used(graph(s, d, graphs.LINE12), _ids(s, "id % 50 = 7")).groupBy("part").agg(F.count("*").alias("n_used")).orderBy(F.desc("n_used"), "part").limit(10), with_closure(graphs.LINE12, "SELECT dst AS part, count(*) AS n_used FROM tc WHERE dst % 50 = 7 GROUP BY dst ORDER BY n_used DESC, part LIMIT 10"))
-add("closure_from", lambda s, d: selection.closure_from(graph(s, d, graphs.LINE12), _ids(s, "id % 40 = 3")), with_closure(graphs.LINE12, "SELECT src, dst FROM tc WHERE src % 40 = 3"))
-add("closure_to", lambda s, d: selection.closure_to(graph(s, d, graphs.LINE12), _ids(s, "id % 40 = 3")), with_closure(graphs.LINE12, "SELECT src, dst FROM tc WHERE dst % 40 = 3"))
-add("closure_between", lambda s, d: selection.closure_between(graph(s, d, graphs.LINE12), _ids(s, "id % 4 = 3"), _ids(s, "id % 8 = 5")), with_closure(graphs.LINE12, "SELECT src, dst FROM tc WHERE src % 4 = 3 AND dst % 8 = 5"))
-add("closure_of_region", lambda s, d: selection.closure_of_region(graph(s, d, graphs.LINE12), _ids(s, "id % 40 = 3")), with_closure(graphs.LINE12, "SELECT src, dst FROM tc WHERE src % 40 = 3"))
+add("where_used", lambda s, d: pathalg.where_used(graph(s, d, graphs.LINE12), _ids(s, d, "node % 50 = 7")), with_closure(graphs.LINE12, "SELECT src AS node, dst AS part FROM tc WHERE dst % 50 = 7"))
+add("where_used_top", lambda s, d: pathalg.where_used(graph(s, d, graphs.LINE12), _ids(s, d, "node % 50 = 7")).groupBy("part").agg(F.count("*").alias("n_used")).orderBy(F.desc("n_used"), "part").limit(10), with_closure(graphs.LINE12, "SELECT dst AS part, count(*) AS n_used FROM tc WHERE dst % 50 = 7 GROUP BY dst ORDER BY n_used DESC, part LIMIT 10"))
+add("closure_from", lambda s, d: selection.closure_from(graph(s, d, graphs.LINE12), _ids(s, d, "node % 40 = 3")), with_closure(graphs.LINE12, "SELECT src, dst FROM tc WHERE src % 40 = 3"))
+add("closure_to", lambda s, d: selection.closure_to(graph(s, d, graphs.LINE12), _ids(s, d, "node % 40 = 3")), with_closure(graphs.LINE12, "SELECT src, dst FROM tc WHERE dst % 40 = 3"))
+add("closure_between", lambda s, d: selection.closure_between(graph(s, d, graphs.LINE12), _ids(s, d, "node % 4 = 3"), _ids(s, d, "node % 8 = 5")), with_closure(graphs.LINE12, "SELECT src, dst FROM tc WHERE src % 4 = 3 AND dst % 8 = 5"))
+add("closure_of_region", lambda s, d: selection.closure_of_region(graph(s, d, graphs.LINE12), _ids(s, d, "node % 40 = 3")), with_closure(graphs.LINE12, "SELECT src, dst FROM tc WHERE src % 40 = 3"))
 add("reaches", lambda s, d: selection.reaches(graph(s, d, graphs.LINE12), s.range(300).select((F.col("id") * 6 + 199).alias("src"), (F.col("id") * 3 + 1).alias("dst"))), with_closure(graphs.LINE12, "SELECT q.src, q.dst, EXISTS (SELECT 1 FROM tc WHERE tc.src = q.src AND tc.dst = q.dst) AS reachable FROM (SELECT i * 6 + 199 AS src, i * 3 + 1 AS dst FROM range(0, 300) t(i)) q"))
 add("toxic_reach", lambda s, d: selection.closure_to(graph(s, d, graphs.COPY_RING), load_table(s, d, "labels").where("toxic = 1").select(F.col("doc_id").alias("node"))), with_closure(graphs.COPY_RING, "SELECT src, dst FROM tc WHERE dst IN (SELECT doc_id FROM labels WHERE toxic = 1)"))
 

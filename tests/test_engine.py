@@ -9,6 +9,7 @@ from reachlab.operators import condense, hybrid, iterative, kernels, matrix, pat
 from reachlab.plans import blocking, experiments, iocost, simulate
 from reachlab.schemas import CyclicGraph, GraphError, TooLarge, require
 from reachlab.session import materialize
+from reachlab.queries import queries
 from reachlab.sources import files
 from reachlab.streaming import arcs as streaming
 
@@ -200,3 +201,12 @@ def test_experiment_runs_are_exact_and_ordered(spark):
     out = {r.algo: r for r in experiments.normalised(experiments.sweep(spark, {"g": (60, 5, edges(spark, random_graph(5, 60, 0.15, True)))}, [("g", a, 400, {}) for a in ("hybrid", "blocked_row", "grid", "grid_triangular", "dfs", "blocked_row_two_pass")])).collect()}
     assert out["hybrid"].relative == 1 and out["blocked_row"].relative >= 1 and out["grid"].relative > 1
     assert out["blocked_row_two_pass"].total >= out["blocked_row"].total
+
+
+def test_selected_nodes_have_no_upper_bound(spark, tmp_path):
+    """Part keys beyond 2,000: arcs 9083 -> 8007 and 8007 -> 3."""
+    lines = [(0, 1, 9083), (0, 2, 8007), (1, 1, 8007), (1, 2, 3)]
+    spark.createDataFrame(lines, "l_orderkey bigint, l_linenumber int, l_partkey bigint").write.parquet(f"{tmp_path}/lineitem.parquet")
+    q = queries()
+    assert {tuple(r) for r in q["closure_from"](spark, str(tmp_path)).collect()} == {(9083, 8007), (9083, 3)}
+    assert {tuple(r) for r in q["where_used"](spark, str(tmp_path)).collect()} == {(9083, 8007)}
