@@ -75,6 +75,30 @@ def _run(spark: SparkSession, df: DataFrame, mode: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(out)
 
 
+def late_counts(spark: SparkSession, events: DataFrame, held: str, n: int = 3) -> DataFrame:
+    """(counted, dropped, windows): the events in n files in order of time, and as the last file those that are held back,
+    one file to a batch. Held-back events whose window the watermark has closed by then are dropped; all others count.
+    A file source takes files by their time of writing, so they are written one after the other."""
+    path, out = fresh_path(spark, "late"), fresh_path(spark, "stream")
+    events = events.withColumn("__held", F.coalesce(F.expr(held), F.lit(False))).withColumn("__at", F.unix_timestamp(F.col("ts").cast("timestamp")))
+    bounds = events.where("NOT __held").approxQuantile("__at", [k / n for k in range(1, n)], 0.0)
+    piece = sum(((F.col("__at") > b).cast("int") for b in bounds), F.lit(0))
+    events = events.withColumn("__piece", F.when(F.col("__held"), n).otherwise(piece))
+    for k in range(n + 1):
+        events.where(F.col("__piece") == k).drop("__held", "__at", "__piece").coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema(EVENT_DDL).option("maxFilesPerTrigger", 1).parquet(path)
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/batch={number}")
+
+    counts = windowed_edges(stream, "tumbling")
+    counts.writeStream.foreachBatch(keep).option("checkpointLocation", fresh_path(spark, "mark")).outputMode("update").trigger(availableNow=True).start().awaitTermination()
+    # a window's count only grows, so its largest is its last
+    last = spark.read.schema(counts.schema).parquet(f"{out}/batch=*").groupBy("w", "user_id").agg(F.max("n").alias("n"))
+    total = events.count()
+    return last.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("counted"), F.count("*").alias("windows")).select("counted", (F.lit(total) - F.col("counted")).alias("dropped"), "windows")
+
+
 def entries() -> dict[str, tuple[Callable, str | None]]:
     out: dict[str, tuple[Callable, str | None]] = {}
 
@@ -106,13 +130,8 @@ def entries() -> dict[str, tuple[Callable, str | None]]:
     out["stream_insert"] = (insert, f"WITH RECURSIVE e AS ({plain(LINE12)}), tc(src, dst) AS (SELECT src, dst FROM e UNION SELECT tc.src, e.dst FROM tc JOIN e ON tc.dst = e.src) SELECT src, dst FROM tc")
 
     def late(spark: SparkSession, sf_dir: str) -> DataFrame:
-        """Every 97th event comes with the last file; windows that the watermark has closed by then don't count it."""
-        path = fresh_path(spark, "late")
-        t = load_table(spark, sf_dir, "events")
-        t.where("event_id % 97 <> 0").repartitionByRange(3, "ts").write.parquet(path)
-        stream = spark.readStream.schema(EVENT_DDL).parquet(path)
-        found = _run(spark, windowed_edges(stream, "tumbling"), "append")
-        return found.agg(F.sum("n").alias("counted"), F.count("*").alias("windows"))
+        """Every 97th event comes with the last file."""
+        return late_counts(spark, load_table(spark, sf_dir, "events"), "event_id % 97 = 0")
 
     out["stream_late"] = (late, None)
     return out

@@ -210,3 +210,16 @@ def test_selected_nodes_have_no_upper_bound(spark, tmp_path):
     q = queries()
     assert {tuple(r) for r in q["closure_from"](spark, str(tmp_path)).collect()} == {(9083, 8007), (9083, 3)}
     assert {tuple(r) for r in q["where_used"](spark, str(tmp_path)).collect()} == {(9083, 8007)}
+
+
+def test_late_events_are_counted_or_dropped(spark):
+    """600 hours, an event of one of 5 users in each. Held back: ids under 40 (windows long closed) and over 590 (still open)."""
+    from datetime import datetime, timedelta
+
+    hours = [(k, datetime(2024, 1, 1) + timedelta(hours=k), k % 5) for k in range(600)]
+    events = spark.createDataFrame([(*r, "view", 1.0, "{}") for r in hours], streaming.EVENT_DDL)
+    held = "event_id in (0, 13, 39, 591, 597)"
+    found = streaming.late_counts(spark, events, held).first()
+    batch = {(k // 6, user) for k, _, user in hours if k not in (0, 13, 39)}
+    assert (found.counted, found.dropped, found.windows) == (597, 3, len(batch))
+    assert streaming.late_counts(spark, events, "event_id = 597").first().dropped == 0
