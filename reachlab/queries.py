@@ -64,7 +64,7 @@ def oracle_sql() -> dict[str, str]:
 
 
 # --- first pass -------------------------------------------------------------------------------------------------
-_RAW = "SELECT l_partkey AS src, l_suppkey AS dst, CAST(l_quantity AS BIGINT) AS w FROM {lineitem} WHERE l_partkey < 300"
+_RAW = "SELECT l_partkey AS src, l_suppkey AS dst, CAST(l_quantity AS BIGINT) AS w FROM {lineitem}"
 add("normalize_edges", on(_RAW, lambda e: relation.normalize_edges(e, w="w")), f"SELECT src, dst, CAST(sum(w) AS BIGINT) AS w FROM ({plain(_RAW)}) GROUP BY src, dst")
 add("self_loops", on(_RAW, relation.self_loops), f"SELECT DISTINCT src AS node FROM ({plain(_RAW)}) WHERE src = dst")
 
@@ -122,8 +122,10 @@ closure("closure_blocked_squaring", SMALL, lambda e: strips_of(e, 30, local_limi
 closure("closure_blocked_dynamic", G, lambda e: hybrid.hybrid_closure(e, memory=4000, load_fraction=0.15))
 closure("closure_blocked_buffered", G, lambda e: strips_of(e, 200, buffer_previous=True))
 closure("closure_global_mark", G, lambda e: strips_of(e, 250, marking="global"))
-for _name, _g in (("cyclic_random", CYCLIC), ("nation", graphs.NATION_TRADE), ("users", graphs.USER_HANDOFF), ("copies", graphs.COPY_RING), ("line12", graphs.LINE12), ("turns", graphs.TURN_CHAIN), ("events_day", graphs.EVENT_DAY), ("order_bom", graphs.ORDER_BOM), ("containment", graphs.CONTAINMENT), ("doc_benchmark", graphs.DOC_BENCHMARK)):
+for _name, _g in (("cyclic_random", CYCLIC), ("nation", graphs.NATION_TRADE), ("users", graphs.USER_HANDOFF), ("copies", graphs.COPY_RING), ("line12", graphs.LINE12), ("turns", graphs.TURN_CHAIN), ("events_day", graphs.EVENT_CHAIN), ("containment", graphs.CONTAINMENT), ("doc_benchmark", graphs.DOC_BENCHMARK)):
     closure(f"closure_{_name}", _g, hybrid.hybrid_closure)
+# no SQL: over all parts the closure has too many pairs for a recursive query
+add("closure_order_bom", on(graphs.ORDER_BOM, hybrid.hybrid_closure))
 add("closure_reflexive", on(graphs.LINE12, lambda e: hybrid.hybrid_closure(e, reflexive=True)), with_closure(graphs.LINE12, "SELECT src, dst FROM tc UNION SELECT src, src FROM e UNION SELECT dst, dst FROM e"))
 
 

@@ -24,14 +24,14 @@ def random_digraph_sql(n: int, degree: int) -> str:
     return f"SELECT DISTINCT src, dst FROM (SELECT l_partkey AS src, l_orderkey % {n} AS dst, row_number() OVER (PARTITION BY l_partkey ORDER BY {_LINES}) AS k FROM {{lineitem}} WHERE l_partkey >= 1 AND l_partkey < {n}) x WHERE k <= {degree} AND src <> dst"
 
 
-ORDER_BOM = "SELECT DISTINCT src, dst FROM (SELECT l_partkey AS src, lead(l_partkey) OVER (PARTITION BY l_orderkey ORDER BY l_partkey DESC) AS dst FROM (SELECT DISTINCT l_orderkey, l_partkey FROM {lineitem} WHERE l_partkey < 300) y) x WHERE dst IS NOT NULL"
+ORDER_BOM = "SELECT DISTINCT src, dst FROM (SELECT l_partkey AS src, lead(l_partkey) OVER (PARTITION BY l_orderkey ORDER BY l_partkey DESC) AS dst FROM (SELECT DISTINCT l_orderkey, l_partkey FROM {lineitem}) y) x WHERE dst IS NOT NULL"
 LINE12 = "SELECT DISTINCT greatest(a.l_partkey, b.l_partkey) AS src, least(a.l_partkey, b.l_partkey) AS dst FROM {lineitem} a JOIN {lineitem} b ON a.l_orderkey = b.l_orderkey WHERE a.l_linenumber = 1 AND b.l_linenumber = 2 AND a.l_partkey <> b.l_partkey"
 NATION_TRADE = "SELECT DISTINCT CAST(s_nationkey AS BIGINT) AS src, CAST(c_nationkey AS BIGINT) AS dst FROM {lineitem} JOIN {orders} ON l_orderkey = o_orderkey JOIN {customer} ON o_custkey = c_custkey JOIN {supplier} ON l_suppkey = s_suppkey WHERE l_discount BETWEEN 0.095 AND 0.105 AND l_quantity >= 49"
 USER_HANDOFF = "SELECT DISTINCT src, dst FROM (SELECT user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst FROM {events} WHERE event_type = 'purchase') x WHERE dst IS NOT NULL AND src <> dst"
-EVENT_DAY = "SELECT src, dst FROM (SELECT event_id AS src, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS dst FROM {events} WHERE CAST(ts AS DATE) = DATE '2024-01-01') x WHERE dst IS NOT NULL"
+EVENT_CHAIN = "SELECT src, dst FROM (SELECT event_id AS src, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS dst FROM {events}) x WHERE dst IS NOT NULL"
 TURN_CHAIN = "SELECT a.conv_id * 100 + a.turn AS src, b.conv_id * 100 + b.turn AS dst FROM {conversations} a JOIN {conversations} b ON a.conv_id = b.conv_id AND a.turn = b.turn + 1"
 COPY_RING = "SELECT src, dst FROM (SELECT doc_id AS src, coalesce(lead(doc_id) OVER (PARTITION BY text ORDER BY doc_id), min(doc_id) OVER (PARTITION BY text)) AS dst FROM {documents}) x WHERE src <> dst"
-CONTAINMENT = "SELECT CAST(r_regionkey AS BIGINT) + 1 AS src, CAST(n_nationkey AS BIGINT) + 100 AS dst FROM {nation} JOIN {region} ON n_regionkey = r_regionkey UNION ALL SELECT CAST(c_nationkey AS BIGINT) + 100, c_custkey + 1000 FROM {customer} WHERE c_custkey < 200 UNION ALL SELECT o_custkey + 1000, o_orderkey + 10000000 FROM {orders} WHERE o_custkey < 200"
+CONTAINMENT = "SELECT CAST(r_regionkey AS BIGINT) + 1 AS src, CAST(n_nationkey AS BIGINT) + 100 AS dst FROM {nation} JOIN {region} ON n_regionkey = r_regionkey UNION ALL SELECT CAST(c_nationkey AS BIGINT) + 100, c_custkey + 1000 FROM {customer} UNION ALL SELECT o_custkey + 1000, o_orderkey + 10000000 FROM {orders} UNION ALL SELECT DISTINCT l_orderkey + 10000000, -1 - l_partkey FROM {lineitem}"
 DOC_BENCHMARK = "SELECT doc_id AS src, -1 - item_id AS dst FROM {documents} d JOIN {benchmark} b ON length(b.text) > 0 AND position(b.text IN d.text) > 0"
 _PATH = "regexp_replace(regexp_replace(url, '^[a-z]+://', ''), '[?#].*$|/$', '')"
 URL_TREE = f"SELECT DISTINCT p AS src, regexp_replace(p, '/[^/]*$', '') AS dst FROM (SELECT {_PATH} AS p FROM {{pages}} UNION SELECT regexp_replace({_PATH}, '/[^/]*$', '') FROM {{pages}}) x WHERE p LIKE '%/%'"

@@ -223,3 +223,28 @@ def test_late_events_are_counted_or_dropped(spark):
     batch = {(k // 6, user) for k, _, user in hours if k not in (0, 13, 39)}
     assert (found.counted, found.dropped, found.windows) == (597, 3, len(batch))
     assert streaming.late_counts(spark, events, "event_id = 597").first().dropped == 0
+
+
+def test_graphs_take_whole_tables(spark, tmp_path):
+    """Part keys over 300, customers over 200, events of two days, and the parts of orders."""
+    from datetime import datetime
+
+    def write(name, data, schema):
+        spark.createDataFrame(data, schema).write.parquet(f"{tmp_path}/{name}.parquet")
+
+    write("lineitem", [(7, 900, 900, 1.0), (7, 400, 2, 2.0), (7, 400, 2, 3.0), (8, 400, 5, 1.0), (8, 350, 350, 1.0)], "l_orderkey bigint, l_partkey bigint, l_suppkey bigint, l_quantity double")
+    write("events", [(1, datetime(2024, 1, 1), 5), (2, datetime(2024, 1, 2), 5), (3, datetime(2024, 1, 9), 5)], "event_id bigint, ts timestamp_ntz, user_id bigint")
+    write("region", [(0,)], "r_regionkey int")
+    write("nation", [(3, 0)], "n_nationkey int, n_regionkey int")
+    write("customer", [(555, 3)], "c_custkey bigint, c_nationkey int")
+    write("orders", [(7, 555), (8, 555)], "o_orderkey bigint, o_custkey bigint")
+    q = queries()
+
+    def run(name):
+        return {tuple(r) for r in q[name](spark, str(tmp_path)).collect()}
+
+    assert run("normalize_edges") == {(900, 900, 1), (400, 2, 5), (400, 5, 1), (350, 350, 1)} and run("self_loops") == {(900,), (350,)}
+    assert run("closure_order_bom") == close([(900, 400), (400, 350)])
+    assert run("closure_events_day") == close([(3, 2), (2, 1)])
+    tree = [(1, 103), (103, 1555), (1555, 10000007), (1555, 10000008), (10000007, -901), (10000007, -401), (10000008, -401), (10000008, -351)]
+    assert run("closure_containment") == close(tree) and run("containment_rollup") == {(1, 2), (2, 3)}
