@@ -148,7 +148,7 @@ def train(df: DataFrame, text_col: str = "text", lang_col: str = "lang", usable:
     rows = df.where(F.col(lang_col).isNotNull() & F.col(text_col).rlike(r"\p{L}"))
     rows = rows.where(usable) if usable is not None else rows
     draw = F.pmod(F.xxhash64(F.col(order), F.lit("language sample")), F.lit(1 << 30)) / float(1 << 30)
-    known = df.where(F.col(lang_col).isNotNull()).groupBy(lang_col).count().collect()
+    known = rows.groupBy(lang_col).count().collect()
     share = F.create_map(*[x for r in known for x in (F.lit(r[0]), F.lit(min(1.0, 2.0 * per_language / r[1])))]) if known else None
     if share is None:
         return None

@@ -110,6 +110,15 @@ def test_language_edges(spark, texts):
     assert language.keep_identified(texts(EDGE), model, 0.0).count() == 5
 
 
+def test_language_sample_depends_on_training_rows_alone(texts):
+    schema = "doc_id bigint, text string, lang string"
+    train = [(k, f"the house of word{k}", "en") for k in range(8)] + [(100 + k, f"la maison de mot{k}", "fr") for k in range(8)]
+    junk = [(1000 + k, "12 34", "en") for k in range(400)] + [(2000 + k, "held out text", "fr") for k in range(400)]
+    models = [language.train(texts(rows, schema), usable=F.col("doc_id") < 2000, per_language=5) for rows in (train, train + junk)]
+    assert models[0].languages == models[1].languages == [["en"], ["fr"]]
+    assert (models[0].weights == models[1].weights).all()
+
+
 # --- 4 packing
 def test_packing_is_whole_and_gapless(spark, texts):
     rng = random.Random(5)
