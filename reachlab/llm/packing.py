@@ -2,9 +2,9 @@
 
 A document's ids are cut into whole windows and a remainder. A remainder goes to the open window whose fill level makes
 the sum, over all levels, of the squared number of windows at that level smallest; the counts are kept in an array
-indexed by level. What is still open at the end of a partition (or when too many windows are open) is run together,
-cut freely, and closed as full windows; the very last rest of a partition becomes sequences whose lengths are powers
-of two, which need no padding. Each partition packs what it has read: no shuffle, and memory bounded by the open windows.
+indexed by level. Windows close when they are full, at any time. The few that are open at the end of a partition are run
+together, and the very last rest becomes sequences whose lengths are powers of two, so nothing is padded. Each
+partition packs what it has read: no shuffle, and memory bounded by the open windows.
 """
 
 from __future__ import annotations
@@ -25,7 +25,8 @@ from reachlab.llm.common import release
 
 WINDOW = 4096
 END_ID = 2
-MAX_OPEN = 512
+#: Fill levels of a window, and what cutting a piece counts in the sum of squares.
+LEVELS, SPLIT = 64, 4
 ROWS_AT_ONCE = 300
 #: Words and stretches that an encoder knows before it starts anew; about 250 bytes each.
 MAX_WORDS = 600_000
@@ -59,10 +60,11 @@ class WordEncoder:
         self.max_words = max_words
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
         vocabulary = self.tokenizer.get_vocab()
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends[[i for w, i in vocabulary.items() if w.endswith("</w>")]] = True
+        #: Strings that the tokenizer takes out of a text before anything else.
+        self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.known: dict[str, bytes] = {}
 
     def _whole(self, text: str) -> np.ndarray:
@@ -93,7 +95,7 @@ class WordEncoder:
     def encode_all(self, texts: list[str]) -> list[bytes]:
         """Ids of each text; what is new in any of them is learned at once."""
         low = [t.lower() for t in texts]
-        split = [t.split() if self._plain.fullmatch(t) else None for t in low]
+        split = [x.split() if self._plain.fullmatch(x) and not any(m in t for m in self.special) else None for t, x in zip(texts, low, strict=True)]
         found: set[str] = set()
         for xs in split:
             found.update(xs or ())
@@ -118,50 +120,85 @@ def encoder(path: str, max_words: int = MAX_WORDS) -> WordEncoder:
 
 
 class SumOfSquares:
-    """Open windows by fill level. Pieces are (row, start, ids as bytes, number of ids of the row)."""
-
-    def __init__(self, window: int = WINDOW, max_open: int = MAX_OPEN):
-        self.window, self.max_open = window, max_open
-        self.count = np.zeros(window + 1, np.int64)
-        self.at_level: list[list[list]] = [[] for _ in range(window + 1)]
-        self.n_open = 0
-
-    def level_for(self, size: int) -> int:
-        """The level (0: a new window) whose use adds least to the sum of squares; among equals the fullest."""
-        grown, old = self.count[size:], self.count[: self.window + 1 - size]
-        change = 2 * (grown - old) + 2
-        change[0] = 2 * grown[0] + 1
-        change[-1] = 1 - 2 * old[-1] if size < self.window else 0
-        change[1:][old[1:] == 0] = np.iinfo(np.int64).max
-        return int(len(change) - 1 - change[::-1].argmin())
+    """Open windows by fill level, and the number of windows at each level in an array.
+
+    A level is a LEVELS-th of the window. A piece goes where the sum of the squared numbers grows least: to a window it
+    fits in, to a new one, or, cut, to one that it fills, the rest of it to a window of its own; a cut counts SPLIT more,
+    so pieces are cut only where windows of one level pile up. With it no level holds more than a few windows, whatever
+    the sizes. A window whose room is at most the slack is topped up by the head of the next piece that is longer.
+    Pieces are (row, start, ids as bytes, number of ids of the row).
+    """
+
+    def __init__(self, window: int = WINDOW, levels: int = LEVELS, split: int = SPLIT):
+        self.window, self.split = window, split
+        self.grain, self.slack = max(1, window // levels), window // 16
+        self.count = np.zeros(window // self.grain + 1, np.int64)
+        self.at_level: list[list[list]] = [[] for _ in self.count]
+        #: Windows (fill, pieces) nearly full, the one with the least room last.
+        self.nearly: list[tuple[int, list]] = []
+
+    @property
+    def n_open(self) -> int:
+        return int(self.count.sum()) + len(self.nearly)
+
+    def choose(self, size: int) -> tuple[int, int]:
+        """(level, change of the sum of squares) of the best place; level -1 is a new window. Among equals the fullest."""
+        nearly = self.window - self.slack  # from this fill on a window is at no level
+        grown = lambda fill, level: 0 if fill >= nearly else 2 * int(self.count[fill // self.grain] - (fill // self.grain == level)) + 1
+        best, where = grown(size, -1), -1
+        for level in np.flatnonzero(self.count).tolist():
+            fill = min(w[0] for w in self.at_level[level]) + size
+            change = 1 - 2 * int(self.count[level])
+            if fill <= self.window:
+                change += grown(fill, level)
+            else:
+                change += grown(fill - self.window, level) + self.split
+            if change <= best:
+                best, where = change, level
+        return where, best
 
     def place(self, piece: tuple) -> list[list]:
         """Windows that are full now."""
-        size = len(piece[2]) // 4
-        level = self.level_for(size)
-        window = self.at_level[level].pop() if level else []
-        window.append(piece)
-        self.count[level] -= level > 0
-        if level + size == self.window:
-            self.n_open -= level > 0
-            return [window]
-        self.at_level[level + size].append(window)
-        self.count[level + size] += 1
-        self.n_open += level == 0
-        return self.drain() if self.n_open > self.max_open else []
-
-    def drain(self, end: bool = False) -> list[list]:
-        """Run the open windows together, the fullest first, into full ones; the rest stays open or, at the end, is cut into powers of two."""
-        pieces = [p for level in range(self.window, 0, -1) for w in self.at_level[level] for p in w]
-        total = sum(len(p[2]) for p in pieces) // 4
-        self.count[:] = 0
-        self.at_level = [[] for _ in range(self.window + 1)]
-        sizes = [self.window] * (total // self.window)
-        rest = total % self.window
-        binary = [1 << b for b in range(rest.bit_length() - 1, -1, -1) if rest >> b & 1] if end else [rest] * (rest > 0)
+        row, start, ids, n = piece
+        full: list[list] = []
+        while self.nearly and len(ids) // 4 >= self.window - self.nearly[-1][0]:
+            fill, pieces = self.nearly.pop()
+            room = self.window - fill
+            full.append([*pieces, (row, start, ids[: 4 * room], n)])
+            start, ids = start + room, ids[4 * room :]
+            if not ids:
+                return full
+        size = len(ids) // 4
+        level, _ = self.choose(size)
+        fill, pieces = 0, []
+        if level >= 0:
+            at = min(range(len(self.at_level[level])), key=lambda k: self.at_level[level][k][0])
+            fill, pieces = self.at_level[level].pop(at)
+            self.count[level] -= 1
+        if fill + size > self.window:
+            room = self.window - fill
+            full.append([*pieces, (row, start, ids[: 4 * room], n)])
+            fill, pieces, start, ids = 0, [], start + room, ids[4 * room :]
+        fill, pieces = fill + len(ids) // 4, [*pieces, (row, start, ids, n)]
+        if fill == self.window:
+            full.append(pieces)
+        elif fill >= self.window - self.slack:
+            self.nearly.append((fill, pieces))
+            self.nearly.sort(key=lambda w: w[0])
+        else:
+            self.at_level[fill // self.grain].append([fill, pieces])
+            self.count[fill // self.grain] += 1
+        return full
+
+    def finish(self) -> list[list]:
+        """What is open at the end, a few windows: run together, the fullest first, into full ones; the last rest is cut
+        into powers of two."""
+        left = sorted([*self.nearly, *(w for level in self.at_level for w in level)], key=lambda w: -w[0])
+        pieces = [p for _, own in left for p in own][::-1]
+        whole, rest = divmod(sum(w[0] for w in left), self.window)
+        sizes = [self.window] * whole + [1 << b for b in range(rest.bit_length() - 1, -1, -1) if rest >> b & 1]
         out: list[list] = []
-        left, pieces = [], pieces[::-1]
-        for room in sizes + binary:
+        for room in sizes:
             window: list = []
             while room:
                 row, start, ids, n = pieces.pop()
@@ -171,15 +208,11 @@ class SumOfSquares:
                 if len(part) < len(ids):
                     pieces.append((row, start + len(part) // 4, ids[len(part) :], n))
             out.append(window)
-        if binary and not end:
-            left = [out.pop()]
-            self.at_level[rest] = left
-            self.count[rest] = 1
-        self.n_open = len(left)
+        self.__init__(self.window, len(self.count) - 1, self.split)
         return out
 
 
-def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",), tokenizer_path: str | None = None, window: int = WINDOW, end_id: int = END_ID, max_open: int = MAX_OPEN, max_words: int = MAX_WORDS, keep_ids: bool = False) -> DataFrame:
+def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",), tokenizer_path: str | None = None, window: int = WINDOW, end_id: int = END_ID, levels: int = LEVELS, max_words: int = MAX_WORDS, keep_ids: bool = False) -> DataFrame:
     """One row per piece: where its ids lie in the document and in which sequence, at which offset.
 
     Null text counts as empty: a document of the end id alone. Every id lies in exactly one piece, offsets in a sequence
@@ -195,7 +228,7 @@ def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...]
     arrow = pa_schema(schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, open_windows = encoder(path, max_words), SumOfSquares(window, max_open)
+        encode, open_windows = encoder(path, max_words), SumOfSquares(window, levels)
         end, first, made = np.asarray([end_id], "<u4").tobytes(), TaskContext.get().partitionId() << 36, 0
 
         def rows_of(windows: list[list]) -> pa.RecordBatch:
@@ -225,7 +258,7 @@ def pack_sequences(df: DataFrame, text_col: str = "text", keep: tuple[str, ...]
                     if whole < n:
                         full += open_windows.place((row, whole, ids[4 * whole :], n))
                 yield rows_of(full)
-        yield rows_of(open_windows.drain(end=True))
+        yield rows_of(open_windows.finish())
         release()
 
     return df.select(*keep, df[text_col].alias("__text")).mapInArrow(run, schema)

@@ -129,7 +129,6 @@ def test_packing_is_whole_and_gapless(spark, texts):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
-    t.encode_special_tokens = True
     for d, text in rows:
         ids = [*t.encode(text or "", add_special_tokens=False).ids, 2]
         own = sorted((p for p in pieces if p.doc_id == d), key=lambda p: p.start)
@@ -145,11 +144,71 @@ def test_packing_is_whole_and_gapless(spark, texts):
     assert packing.pack_sequences(texts([])).count() == 0
 
 
+def test_packing_takes_special_strings_and_repeats(spark, texts):
+    """Ids are those of the plain call of the tokenizer; repeated rows are documents of their own."""
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
+    rows = [(1, "a <|startoftext|> b"), (2, "<|ENDOFTEXT|> c<|endoftext|>"), (3, "one two"), (3, "one two"), (None, "<|endoftext|>")]
+    pieces = packing.pack_sequences(texts(rows).coalesce(1), keep_ids=True).collect()
+    got = sorted(((p.doc_id or 0, p.start, tuple(p.ids)) for p in pieces))
+    whole = {}
+    for d, _, ids in got:
+        whole.setdefault(d, []).extend(ids)
+    for d, text in rows[:2] + rows[4:]:
+        assert whole[d or 0] == [*t.encode(text, add_special_tokens=False).ids, 2]
+    assert whole[3] == 2 * [*t.encode("one two", add_special_tokens=False).ids, 2]
+
+
+def sum_of_squares_by_hand(s, size):
+    """The least sum over all places a piece may go to, each tried on a copy of the array."""
+    total = lambda c: int((c * c).sum())
+    out = []
+    for level in [-1, *np.flatnonzero(s.count)]:
+        c, extra = s.count.copy(), 0
+        fill = min(w[0] for w in s.at_level[level]) if level >= 0 else 0
+        if level >= 0:
+            c[level] -= 1
+        end = fill + size
+        if end > s.window:
+            end, extra = end - s.window, s.split
+        if end < s.window - s.slack:
+            c[end // s.grain] += 1
+        out.append(total(c) + extra - total(s.count))
+    return min(out)
+
+
 def test_sum_of_squares_level():
-    s = packing.SumOfSquares(window=10)
-    s.count[4], s.count[7] = 2, 1
-    costs = {0: 2 * s.count[3] + 1, 4: 2 * (s.count[7] - s.count[4]) + 2, 7: 1 - 2 * s.count[7]}
-    assert costs[s.level_for(3)] == min(costs.values())
+    rng = random.Random(3)
+    s = packing.SumOfSquares(window=1024)
+    most = 0
+    for k in range(3000):
+        size = rng.choice([rng.randint(1, 1023), 600, 513])
+        topped = sum(s.window - f for f, _ in s.nearly if s.window - f <= size)
+        if not topped:
+            assert s.choose(size)[1] == sum_of_squares_by_hand(s, size)
+        s.place(((k,), 0, bytes(4 * size), size))
+        assert [len(x) for x in s.at_level] == s.count.tolist()
+        most = max(most, s.n_open)
+    assert most < 64
+    same = packing.SumOfSquares(window=1024)
+    for k in range(2000):
+        same.place(((k,), 0, bytes(4 * 600), 600))
+    assert same.n_open < 20
+
+
+def test_windows_close_by_the_rule(spark):
+    """At 32 partitions nine in ten of the remainders' ids lie in windows that the rule closed, and nothing is padded."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("doc_id", "text")
+    rng, by_rule, drained = np.random.default_rng(1), 0, 0
+    sizes = rng.permutation(np.asarray([r.n for r in docs.select((F.length(F.coalesce("text", F.lit(""))) / 4 + 1).cast("int").alias("n")).collect()]) % packing.WINDOW)
+    for part in np.array_split(sizes[sizes > 0], 32):
+        s = packing.SumOfSquares()
+        by_rule += packing.WINDOW * sum(len(s.place(((k,), 0, bytes(4 * int(n)), int(n)))) for k, n in enumerate(part))
+        rest = s.finish()
+        drained += sum(len(p[2]) // 4 for w in rest for p in w)
+        assert all(sum(len(p[2]) // 4 for p in w) in (packing.WINDOW, *(1 << b for b in range(12))) for w in rest)
+    assert by_rule + drained == sizes.sum() and by_rule >= 0.9 * (by_rule + drained)
 
 
 # --- 5 decontamination
