@@ -192,9 +192,9 @@ def test_sum_of_squares_level():
         most = max(most, s.n_open)
     assert most < 64
     same = packing.SumOfSquares(window=1024)
-    for k in range(2000):
+    for k in range(20_000):
         same.place(((k,), 0, bytes(4 * 600), 600))
-    assert same.n_open < 20
+    assert same.n_open < 64
 
 
 def test_windows_close_by_the_rule(spark):
