@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import re
 import zlib
+from bisect import insort
 from collections.abc import Iterator
 
 import numpy as np
@@ -132,27 +133,32 @@ class SumOfSquares:
     def __init__(self, window: int = WINDOW, levels: int = LEVELS, split: int = SPLIT):
         self.window, self.split = window, split
         self.grain, self.slack = max(1, window // levels), window // 16
-        self.count = np.zeros(window // self.grain + 1, np.int64)
-        self.at_level: list[list[list]] = [[] for _ in self.count]
-        #: Windows (fill, pieces) nearly full, the one with the least room last.
-        self.nearly: list[tuple[int, list]] = []
+        self.count = [0] * (window // self.grain + 1)
+        #: Windows (fill, number, pieces) of each level, the emptiest first, and the levels that have any.
+        self.at_level: list[list[tuple]] = [[] for _ in self.count]
+        self.levels: list[int] = []
+        self.made = 0
+        #: Windows nearly full, the one with the least room last.
+        self.nearly: list[tuple] = []
 
     @property
     def n_open(self) -> int:
-        return int(self.count.sum()) + len(self.nearly)
+        return sum(self.count) + len(self.nearly)
 
     def choose(self, size: int) -> tuple[int, int]:
         """(level, change of the sum of squares) of the best place; level -1 is a new window. Among equals the fullest."""
-        nearly = self.window - self.slack  # from this fill on a window is at no level
-        grown = lambda fill, level: 0 if fill >= nearly else 2 * int(self.count[fill // self.grain] - (fill // self.grain == level)) + 1
-        best, where = grown(size, -1), -1
-        for level in np.flatnonzero(self.count).tolist():
-            fill = min(w[0] for w in self.at_level[level]) + size
-            change = 1 - 2 * int(self.count[level])
-            if fill <= self.window:
-                change += grown(fill, level)
-            else:
-                change += grown(fill - self.window, level) + self.split
+        count, grain, window, at_level = self.count, self.grain, self.window, self.at_level
+        nearly = window - self.slack  # from this fill on a window is at no level
+        best, where = 0 if size >= nearly else 2 * count[size // grain] + 1, -1
+        for level in self.levels:
+            fill = at_level[level][0][0] + size
+            change = 1 - 2 * count[level]
+            if fill > window:
+                fill -= window
+                change += self.split
+            if fill < nearly:
+                to = fill // grain
+                change += 2 * count[to] + 1 - 2 * (to == level)
             if change <= best:
                 best, where = change, level
         return where, best
@@ -161,40 +167,46 @@ class SumOfSquares:
         """Windows that are full now."""
         row, start, ids, n = piece
         full: list[list] = []
-        while self.nearly and len(ids) // 4 >= self.window - self.nearly[-1][0]:
-            fill, pieces = self.nearly.pop()
+        while self.nearly and len(ids) >= 4 * (self.window - self.nearly[-1][0]):
+            fill, _, pieces = self.nearly.pop()
             room = self.window - fill
-            full.append([*pieces, (row, start, ids[: 4 * room], n)])
+            pieces.append((row, start, ids[: 4 * room], n))
+            full.append(pieces)
             start, ids = start + room, ids[4 * room :]
             if not ids:
                 return full
-        size = len(ids) // 4
-        level, _ = self.choose(size)
+        level, _ = self.choose(len(ids) // 4)
         fill, pieces = 0, []
         if level >= 0:
-            at = min(range(len(self.at_level[level])), key=lambda k: self.at_level[level][k][0])
-            fill, pieces = self.at_level[level].pop(at)
+            fill, _, pieces = self.at_level[level].pop(0)
             self.count[level] -= 1
-        if fill + size > self.window:
+            if not self.count[level]:
+                self.levels.remove(level)
+        if fill + len(ids) // 4 > self.window:
             room = self.window - fill
-            full.append([*pieces, (row, start, ids[: 4 * room], n)])
+            pieces.append((row, start, ids[: 4 * room], n))
+            full.append(pieces)
             fill, pieces, start, ids = 0, [], start + room, ids[4 * room :]
-        fill, pieces = fill + len(ids) // 4, [*pieces, (row, start, ids, n)]
+        fill += len(ids) // 4
+        pieces.append((row, start, ids, n))
+        self.made += 1
         if fill == self.window:
             full.append(pieces)
         elif fill >= self.window - self.slack:
-            self.nearly.append((fill, pieces))
-            self.nearly.sort(key=lambda w: w[0])
+            insort(self.nearly, (fill, self.made, pieces))
         else:
-            self.at_level[fill // self.grain].append([fill, pieces])
-            self.count[fill // self.grain] += 1
+            to = fill // self.grain
+            insort(self.at_level[to], (fill, self.made, pieces))
+            self.count[to] += 1
+            if self.count[to] == 1:
+                insort(self.levels, to)
         return full
 
     def finish(self) -> list[list]:
         """What is open at the end, a few windows: run together, the fullest first, into full ones; the last rest is cut
         into powers of two."""
         left = sorted([*self.nearly, *(w for level in self.at_level for w in level)], key=lambda w: -w[0])
-        pieces = [p for _, own in left for p in own][::-1]
+        pieces = [p for w in left for p in w[2]][::-1]
         whole, rest = divmod(sum(w[0] for w in left), self.window)
         sizes = [self.window] * whole + [1 << b for b in range(rest.bit_length() - 1, -1, -1) if rest >> b & 1]
         out: list[list] = []

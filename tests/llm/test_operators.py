@@ -165,7 +165,7 @@ def sum_of_squares_by_hand(s, size):
     total = lambda c: int((c * c).sum())
     out = []
     for level in [-1, *np.flatnonzero(s.count)]:
-        c, extra = s.count.copy(), 0
+        c, extra = np.asarray(s.count), 0
         fill = min(w[0] for w in s.at_level[level]) if level >= 0 else 0
         if level >= 0:
             c[level] -= 1
@@ -174,7 +174,7 @@ def sum_of_squares_by_hand(s, size):
             end, extra = end - s.window, s.split
         if end < s.window - s.slack:
             c[end // s.grain] += 1
-        out.append(total(c) + extra - total(s.count))
+        out.append(total(c) + extra - total(np.asarray(s.count)))
     return min(out)
 
 
@@ -184,11 +184,11 @@ def test_sum_of_squares_level():
     most = 0
     for k in range(3000):
         size = rng.choice([rng.randint(1, 1023), 600, 513])
-        topped = sum(s.window - f for f, _ in s.nearly if s.window - f <= size)
+        topped = sum(s.window - f for f, *_ in s.nearly if s.window - f <= size)
         if not topped:
             assert s.choose(size)[1] == sum_of_squares_by_hand(s, size)
         s.place(((k,), 0, bytes(4 * size), size))
-        assert [len(x) for x in s.at_level] == s.count.tolist()
+        assert [len(x) for x in s.at_level] == s.count and s.levels == np.flatnonzero(s.count).tolist()
         most = max(most, s.n_open)
     assert most < 64
     same = packing.SumOfSquares(window=1024)
