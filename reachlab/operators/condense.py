@@ -8,20 +8,26 @@ from pyspark.sql import functions as F
 
 from reachlab.operators import kernels
 from reachlab.operators.relation import nodes_of, numbered, reversed_edges
-from reachlab.schemas import COMPS, CyclicGraph
+from reachlab.schemas import COMPS, CyclicGraph, TooLarge
 from reachlab.session import materialize
 
 
-def _local_components(ids, succ) -> pa.Table:
-    node, comp, size, cyclic = [], [], [], []
-    for c in kernels.components(succ):
-        least = int(ids[min(c)])
-        for v in c:
-            node.append(int(ids[v]))
-            comp.append(least)
-            size.append(len(c))
-            cyclic.append(len(c) > 1 or v in succ[v])
-    return pa.table([pa.array(node, pa.int64()), pa.array(comp, pa.int64()), pa.array(size, pa.int64()), pa.array(cyclic, pa.bool_())], names=["node", "comp", "comp_size", "cyclic"])
+PLACED = f"{COMPS}, layer int, rank bigint"
+
+
+def first_pass(edges: DataFrame, order: str = "layer", local_limit: int = kernels.LOCAL_LIMIT, written: bool = False) -> DataFrame:
+    """(node, comp, comp_size, cyclic, layer, rank): components, and layer and number of each in the condensation, whose
+    arcs go from higher to lower numbers. Below the limit all of it is one walk in one task. order: layer, id (only
+    checked: components' ids are such an order already), or dfs, the order in which a walk leaves them, below the limit.
+    written: the arcs are distinct and written down already."""
+    edges = edges if written else materialize(edges.select("src", "dst").distinct())
+    if order != "id" and edges.limit(local_limit + 1).count() <= local_limit:
+        return materialize(kernels.in_one_task(edges, lambda ids, succ: kernels.first_pass(ids, succ, order), PLACED, None))
+    comps = scc(edges, local_limit)
+    dag = materialize(condense(edges, comps))
+    alone = comps.select(F.col("comp").alias("node")).distinct().join(nodes_of(dag), "node", "left_anti")
+    ranks = topo_rank(dag, order, local_limit, alone)
+    return materialize(comps.join(ranks.withColumnRenamed("node", "comp"), "comp").select("node", "comp", "comp_size", "cyclic", F.col("layer").cast("int"), "rank"))
 
 
 def _trim(edges: DataFrame) -> DataFrame:
@@ -62,7 +68,7 @@ def scc(edges: DataFrame, local_limit: int = kernels.LOCAL_LIMIT) -> DataFrame:
     rest = rest if small else _trim(rest)
     while not rest.isEmpty():
         if small or rest.limit(local_limit + 1).count() <= local_limit:
-            part = materialize(kernels.in_one_task(rest, _local_components, COMPS, None).select("node", "comp"))
+            part = materialize(kernels.in_one_task(rest, lambda ids, succ: kernels.first_pass(ids, succ, "dfs"), PLACED, None).select("node", "comp"))
             rest = rest.limit(0)
         else:
             colors = _spread(rest, nodes_of(rest).withColumn("color", F.col("node")))
@@ -106,14 +112,25 @@ def layers(dag: DataFrame, local_limit: int = kernels.LOCAL_LIMIT) -> DataFrame:
     return materialize(out) if out is not None else waiting.withColumn("layer", F.lit(0))
 
 
-def topo_rank(dag: DataFrame, order: str = "layer", local_limit: int = kernels.LOCAL_LIMIT) -> DataFrame:
-    """(node, layer, rank): 1..n so that every arc goes from a higher to a lower rank. order: layer, or id, which only
-    checks that the node ids are such an order already."""
+def topo_rank(dag: DataFrame, order: str = "layer", local_limit: int = kernels.LOCAL_LIMIT, alone: DataFrame | None = None) -> DataFrame:
+    """(node, layer, rank): 1..n so that every arc goes from a higher to a lower rank. order: layer; dfs, as a depth-first
+    walk leaves the nodes (one task, up to local_limit arcs); or id, which only checks that the node ids are such an
+    order already. alone: (node) without arcs, which are numbered too."""
+    if order == "dfs":
+        if dag.limit(local_limit + 1).count() > local_limit:
+            raise TooLarge(f"a depth-first order of more than {local_limit} arcs")
+        found = first_pass(dag, "dfs", local_limit)
+        if not found.where("cyclic").isEmpty():
+            raise CyclicGraph("an order needs an acyclic graph")
+        return found.select("node", "layer", "rank")
+    more = alone.select("node").withColumn("layer", F.lit(0)) if alone is not None else None
     if order == "id":
         if dag.where("src <= dst").limit(1).count():
             raise CyclicGraph("an arc goes from a lower to a higher id")
-        return numbered(nodes_of(dag).withColumn("layer", F.lit(None).cast("int")), "node")
-    return numbered(layers(dag, local_limit), "layer", "node")
+        found = nodes_of(dag).withColumn("layer", F.lit(None).cast("int"))
+        return numbered(found if more is None else found.unionByName(more), "node")
+    found = layers(dag, local_limit)
+    return numbered(found if more is None else found.unionByName(more), "layer", "node")
 
 
 def upward_arcs(edges: DataFrame, ranks: DataFrame) -> DataFrame:
@@ -127,9 +144,13 @@ def is_lower_triangular(edges: DataFrame, ranks: DataFrame) -> bool:
 
 
 def expand_components(comp_tc: DataFrame, comps: DataFrame) -> DataFrame:
-    """Pairs of nodes for pairs of components, and all pairs within each cyclic component."""
-    a, b = comps.select(F.col("node").alias("a"), F.col("comp").alias("ca")), comps.select(F.col("node").alias("b"), F.col("comp").alias("cb"))
-    across = comp_tc.join(a, comp_tc["src"] == a["ca"]).join(b, comp_tc["dst"] == b["cb"]).select(F.col("a").alias("src"), F.col("b").alias("dst"))
-    own = comps.where("cyclic")
+    """Pairs of nodes for pairs of components, and all pairs within each cyclic component. A component of one node has
+    its number, so only the others are looked up, and nothing is joined where there is none."""
+    own = comps.where("cyclic").select("node", "comp", "comp_size")
+    several = own.where("comp_size > 1").select("node", "comp")
+    if own.isEmpty():
+        return comp_tc.select("src", "dst")
     inside = own.select(F.col("node").alias("src"), "comp").join(own.select(F.col("node").alias("dst"), "comp"), "comp").select("src", "dst")
+    a, b = several.select(F.col("node").alias("a"), F.col("comp").alias("src")), several.select(F.col("node").alias("b"), F.col("comp").alias("dst"))
+    across = comp_tc.select("src", "dst").join(a, "src", "left").join(b, "dst", "left").select(F.coalesce("a", "src").alias("src"), F.coalesce("b", "dst").alias("dst"))
     return across.unionByName(inside)

@@ -2,39 +2,54 @@
 
 Three savings of work. Only original arcs cause a union (immediate successors). An arc whose target another immediate
 successor reaches already is skipped (marking). A strip of rows takes each successor set from outside once (blocking).
-As sets, for a strip with in-block arcs I and off-block arcs O: D is the closure of I, P = O and what O's unmarked arcs
-lead to in earlier strips, and the strip's closure is P, D, and D composed with P. Each strip is written once; later ones
-read the strips below only.
+
+A strip is closed in two steps, as its rows are read: first what its off-block arcs fetch from earlier strips, then the
+rows of the strip itself in their order, each adding the sets of the rows below it. Marking works in both, separately.
+The fetched pairs are dealt out by columns, not by rows: any part of the columns can be closed without the others, so a
+strip is as many independent tasks as its bits need, and each fetched pair is moved once. Strips are written once, and
+later ones read the strips below only.
 """
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from reachlab.operators import condense, iterative, kernels
 from reachlab.operators.relation import nodes_of
 from reachlab.plans import blocking
-from reachlab.schemas import CyclicGraph, GraphError
-from reachlab.session import fresh_path, materialize
+from reachlab.schemas import PAIRS, CyclicGraph, GraphError
+from reachlab.session import Growing, fresh_path, materialize
+
+#: Rows and arcs of a strip, at most: its diagonal is marked in one task, and its targets are broadcast (8 bytes each).
+STRIP_ROWS, STRIP_ARCS = 32_768, 1_000_000
+#: Strips where their number is not given, unless the graph needs more of them.
+STRIPS = 2
+#: Bytes of bit sets in a task that closes a part of a strip's columns.
+PART_BYTES = 1 << 20
+
 
-#: Sibling pairs of one node that marking looks up, at most; a node of more arcs is not marked, which is always right.
-MARK_PAIR_LIMIT = 10_000
+def marked(arcs: DataFrame, closure: DataFrame) -> DataFrame:
+    """Arcs (i, k) whose k another given arc (i, j) reaches through the closure; some of them more than once.
 
+    Only the closure's pairs from a target to a target are looked at, so no successor set is fetched to find out that it
+    need not be. What is joined is at most what unions without marking would add, whatever the degrees."""
+    arcs = arcs.select("src", "dst")
+    targets = arcs.select("dst").distinct()
+    between = closure.join(targets, "dst", "left_semi").join(targets.select(F.col("dst").alias("src")), "src", "left_semi")
+    return iterative._compose(arcs, between).join(arcs, ["src", "dst"], "left_semi")
 
-def unmarked(arcs: DataFrame, closure: DataFrame, mark_pair_limit: int = MARK_PAIR_LIMIT) -> DataFrame:
-    """Arcs (i, k) whose k no other given arc (i, j) reaches through the closure. Looks pairs of siblings up in the
-    closure by both ends, so no successor set is fetched to find out that it need not be."""
-    degree = arcs.groupBy("src").agg(F.count("*").alias("__n")).where(F.col("__n").between(2, int(mark_pair_limit**0.5)))
-    some = arcs.join(degree, "src").select("src", "dst")
-    siblings = some.select("src", F.col("dst").alias("__j")).join(some.select("src", F.col("dst").alias("__k")), "src").where("__j != __k")
-    reached = siblings.join(closure.select(F.col("src").alias("__j"), F.col("dst").alias("__k")), ["__j", "__k"], "left_semi").select("src", F.col("__k").alias("dst")).distinct()
-    return arcs.select("src", "dst").join(reached, ["src", "dst"], "left_anti")
+
+def unmarked(arcs: DataFrame, closure: DataFrame) -> DataFrame:
+    """Arcs that marking leaves: no other given arc's target reaches theirs."""
+    return arcs.select("src", "dst").join(marked(arcs, closure), ["src", "dst"], "left_anti")
 
 
 def transitive_reduction(dag: DataFrame, closure: DataFrame) -> DataFrame:
     """Arcs that no path through another immediate successor replaces: what basic marking leaves."""
-    return unmarked(dag, closure, mark_pair_limit=1 << 62)
+    return unmarked(dag, closure)
 
 
 def basic_hybrid(dag: DataFrame, immediate: bool = True, marking: bool = True, local_limit: int = kernels.LOCAL_LIMIT) -> DataFrame:
@@ -46,121 +61,148 @@ def basic_hybrid(dag: DataFrame, immediate: bool = True, marking: bool = True, l
     placed = condense.layers(dag, local_limit)
     depth = placed.agg(F.max("layer")).first()[0] or 0
     arcs = materialize(dag.join(placed.select(F.col("node").alias("src"), "layer"), "src"))
-    total = None
+    total = Growing(dag.sparkSession, "layers")
     for layer in range(1, depth + 1):
         own = arcs.where(F.col("layer") == layer).select("src", "dst")
-        if total is None:
-            total = materialize(own)
+        if not total.parts:
+            total.add(own)
             continue
+        below = total.all()
         if immediate:
-            made = own.union(iterative._compose(unmarked(own, total) if marking else own, total)).distinct()
-        else:
-            made = materialize(own)
-            while True:
-                step = materialize(made.union(iterative._compose(made, total)).distinct())
-                if step.count() == made.count():
-                    break
-                made = step
-        total = materialize(total.union(made))
-    return total if total is not None else dag
-
-
-def blocked_hybrid(dag: DataFrame, blocks: DataFrame, marking: str = "split", immediate: bool = True, buffer_previous: bool = False, local_limit: int = kernels.LOCAL_LIMIT, trace: list[dict] | None = None) -> DataFrame:
-    """Closure of an acyclic graph by strips; blocks (node, block) with arcs going to the same or a lower block.
-
-    marking: split (as the strips are read, separately among off-block arcs), none, or global (on a reduced graph, for
-    repeated runs). buffer_previous keeps the last strip in executor storage for the next one. local_limit: in-block
-    arcs up to which a strip's own closure is computed in one task; beyond it by squaring.
+            total.add(own.union(iterative._compose(unmarked(own, below) if marking else own, below)).distinct())
+            continue
+        made = Growing(dag.sparkSession, "row-order")
+        delta = made.add(own)
+        while not delta.isEmpty():
+            delta = made.add(iterative._compose(delta, below).distinct().join(made.all(), ["src", "dst"], "left_anti"))
+        total.add(made.all())
+    return total.all() if total.parts else dag
+
+
+def _marked_strips(arcs: DataFrame, marking: bool, immediate: bool) -> DataFrame:
+    """In-block arcs of all strips at once, a task for each strip: (src, dst, b, kind, place)."""
+
+    def run(table: pa.Table) -> pa.Table:
+        src, dst, union, place = kernels.mark_inside(table["src"].to_numpy(), table["dst"].to_numpy(), marking, immediate)
+        kind = np.where(union, kernels.INSIDE, kernels.PAIR)
+        return pa.table([pa.array(src, pa.int64()), pa.array(dst, pa.int64()), pa.array(np.full(len(src), table["b"][0].as_py()), pa.int32()), pa.array(kind, pa.int32()), pa.array(place, pa.int64())], names=["src", "dst", "b", "kind", "place"])
+
+    return arcs.where("b = c").select("src", "dst", "b").groupBy("b").applyInArrow(run, "src bigint, dst bigint, b int, kind int, place bigint")
+
+
+def _close(elements: DataFrame, fetched: DataFrame | None, parts: int) -> DataFrame:
+    """The strip's rows from its elements (src, dst, kind, place) and the fetched pairs, a task for each part of the columns."""
+    part_of = lambda c: F.pmod(F.xxhash64(c), F.lit(parts)).cast("int")
+    elements = elements.withColumn("own", part_of("dst"))
+    elements = elements.withColumn("p", F.explode(F.when(F.col("kind") == kernels.PAIR, F.array("own")).otherwise(F.sequence(F.lit(0), F.lit(parts - 1)))))
+
+    def run(table: pa.Table, pairs: pa.Table | None = None) -> pa.Table:
+        src, dst, kind, own, place, p = (table[c].to_numpy() for c in ("src", "dst", "kind", "own", "place", "p"))
+        empty = np.empty(0, np.int64)
+        taken = (pairs["j"].to_numpy(), pairs["x"].to_numpy()) if pairs is not None and len(pairs) else (empty, empty)
+        return kernels.close_strip(src, dst, kind, own == p, place, taken)
+
+    elements = elements.select("src", "dst", "kind", "own", "place", "p")
+    if fetched is None:
+        return elements.groupBy("p").applyInArrow(lambda t: run(t), PAIRS)
+    pairs = fetched.select(F.col("src").alias("j"), F.col("dst").alias("x"), part_of("dst").alias("p"))
+    return elements.groupBy("p").cogroup(pairs.groupBy("p")).applyInArrow(lambda t, f: run(t, f), PAIRS)
+
+
+def blocked_hybrid(dag: DataFrame, blocks: DataFrame, marking: str = "split", immediate: bool = True, buffer_previous: bool = False, strip_rows: int = STRIP_ROWS, strip_arcs: int = STRIP_ARCS, part_bytes: int = PART_BYTES, trace: list[dict] | None = None, distinct: bool = False) -> DataFrame:
+    """Closure of an acyclic graph by strips; blocks (node, rank, block) with arcs going to the same or a lower block.
+
+    marking: split (as the strips are read, separately among off-block and in-block arcs), none, or global (on a reduced
+    graph, for repeated runs). buffer_previous keeps the last strip in executor storage for the next one. Strips of
+    more than strip_rows rows or strip_arcs arcs give their last rows to further strips. trace gets, for each strip, its
+    arcs inside and outside, how many of either cause a union, and the number of sets fetched. distinct: the arcs are.
     """
     if marking not in ("split", "none", "global"):
         raise GraphError("marking is split, none or global")
     spark = dag.sparkSession
-    folder = fresh_path(spark, "closure")
-    placed = blocks.select("node", "block")
-    arcs = dag.select("src", "dst").distinct().join(placed.select(F.col("node").alias("src"), F.col("block").alias("b")), "src").join(placed.select(F.col("node").alias("dst"), F.col("block").alias("c")), "dst")
-    arcs = materialize(arcs.select("src", "dst", "b", "c"))
-    if arcs.where("c > b").limit(1).count():
-        raise CyclicGraph("an arc goes to a later block")
-    counts = {r["b"]: (r["inside"], r["outside"]) for r in arcs.groupBy("b").agg(F.sum((F.col("b") == F.col("c")).cast("int")).alias("inside"), F.sum((F.col("b") != F.col("c")).cast("int")).alias("outside")).collect()}
+    dag = dag.select("src", "dst") if distinct else dag.select("src", "dst").distinct()
     if marking == "global":
         # the reduced graph has the same closure; arcs that were dropped are in it
-        full = blocked_hybrid(dag, blocks, "none", immediate, False, local_limit)
-        kept = materialize(transitive_reduction(dag, full))
-        arcs = materialize(arcs.join(kept, ["src", "dst"], "left_semi"))
-    written: list[int] = []
+        dag = materialize(dag)
+        full = blocked_hybrid(dag, blocks, "none", immediate, False, strip_rows, strip_arcs, part_bytes)
+        dag = materialize(transitive_reduction(dag, full))
+        marking = "none"
+    while True:
+        of = lambda end, name: blocks.select(F.col("node").alias(end), F.col("block").cast("int").alias(name))
+        arcs = materialize(dag.join(of("src", "b"), "src").join(of("dst", "c"), "dst").select("src", "dst", "b", "c"))
+        found = arcs.groupBy("b").agg(F.max("c").alias("c"), F.count_if(F.col("b") == F.col("c")).alias("inside"), F.count_if(F.col("b") > F.col("c")).alias("outside"), F.approx_count_distinct("src").alias("rows"), F.approx_count_distinct(F.when(F.col("b") > F.col("c"), F.col("dst"))).alias("targets")).collect()
+        if all(r["inside"] + r["outside"] <= strip_arcs and r["rows"] <= strip_rows or r["rows"] == 1 for r in found):
+            break
+        smaller = blocking.smaller_blocks(blocks, dag, int(0.8 * strip_rows) or 1, strip_arcs)
+        if smaller is blocks:
+            break
+        blocks = smaller
+    strips = {r["b"]: r for r in sorted(found)}
+    if any(r["c"] > b for b, r in strips.items()):
+        raise CyclicGraph("an arc goes to a later block")
+    if not strips:
+        return dag
+    split = marking == "split"
+    folder = fresh_path(spark, "elements")
+    outside = arcs.where("b > c").select("src", "dst", "b", F.lit(kernels.FETCH).alias("kind"), F.lit(0).cast("bigint").alias("place"))
+    elements = _marked_strips(arcs, split, immediate).unionByName(outside) if any(r["inside"] for r in found) else outside
+    elements.repartition("b").write.partitionBy("b").parquet(folder)
+    closed = Growing(spark, "closure")
     held: DataFrame | None = None
-
-    def lower() -> DataFrame | None:
-        """What earlier strips wrote: pruned by partition, the last one from storage if it is held."""
-        found = spark.read.schema("src bigint, dst bigint").parquet(*[f"{folder}/block={w}" for w in (written[:-1] if held is not None else written)]) if len(written) > (held is not None) else None
-        if held is None:
-            return found
-        return held if found is None else found.unionByName(held)
-
-    for b in sorted(counts):
-        inside, outside = counts[b]
-        own = arcs.where((F.col("b") == b) & (F.col("c") == b)).select("src", "dst")
-        off = arcs.where((F.col("b") == b) & (F.col("c") < b)).select("src", "dst")
-        below = lower() if outside else None
-        parts = []
-        through = None
-        if outside:
-            through = off
-            if below is not None:
-                fetch = unmarked(off, below) if marking == "split" else off
-                through = off.union(iterative._compose(fetch, below)).distinct()
-                if not immediate:
-                    through = off.union(iterative._compose(off.union(iterative._compose(off, below)).distinct(), below)).distinct().union(through).distinct()
-            through = materialize(through)
-            parts.append(through)
-        if inside:
-            diagonal = kernels.close_in_one_task(own, None, acyclic=True) if inside <= local_limit else iterative.logarithmic_closure(own)
-            diagonal = materialize(diagonal) if through is not None else diagonal
-            parts.append(diagonal)
-            if through is not None:
-                parts.append(iterative._compose(diagonal, through))
-        strip = parts[0]
-        for p in parts[1:]:
-            strip = strip.union(p)
-        strip = strip.distinct() if len(parts) > 1 else strip
-        strip.write.parquet(f"{folder}/block={b}")
-        written.append(b)
+    columns = 0
+    for b, counts in strips.items():
+        columns += counts["rows"] + counts["targets"]
+        own = spark.read.schema("src bigint, dst bigint, kind int, place bigint").parquet(f"{folder}/b={b}")
+        fetched = None
+        if counts["outside"] and closed.parts:
+            below = closed.all() if held is None else held if len(closed.parts) == 1 else spark.read.schema(PAIRS).parquet(*closed.parts[:-1]).unionByName(held)
+            off, rest = own.where(F.col("kind") == kernels.FETCH), own.where(F.col("kind") != kernels.FETCH)
+            if not immediate:
+                more = off.select("src", "dst")
+                off = more.union(iterative._compose(more, below)).distinct().select("src", "dst", F.lit(kernels.FETCH).alias("kind"), F.lit(0).cast("bigint").alias("place"))
+            elif split:
+                gone = marked(off, below).distinct().withColumn("gone", F.lit(True))
+                off = off.join(gone, ["src", "dst"], "left").select("src", "dst", F.when(F.col("gone"), kernels.PAIR).otherwise(F.col("kind")).alias("kind"), "place")
+            own = rest.unionByName(off)
+            if trace is not None:
+                own = materialize(own)
+            targets = (own if trace is not None else off).where(F.col("kind") == kernels.FETCH).select(F.col("dst").alias("src")).distinct()
+            # their number is bounded by the arcs of a strip, but for a single row of more
+            small = counts["outside"] <= strip_arcs and immediate
+            fetched = below.join(F.broadcast(targets) if small else targets, "src", "left_semi")
+        if trace is not None:
+            tally = {r["kind"]: (r["n"], r["sets"]) for r in own.groupBy("kind").agg(F.count("*").alias("n"), F.count_distinct("dst").alias("sets")).collect()}
+            trace.append({"block": b, "inside": counts["inside"], "outside": counts["outside"], "unions_inside": tally.get(kernels.INSIDE, (0, 0))[0], "unions_outside": tally.get(kernels.FETCH, (0, 0))[0], "fetched": tally.get(kernels.FETCH, (0, 0))[1]})
+        parts = max(1, -(-max(counts["rows"], counts["targets"]) * columns // (8 * part_bytes)))
+        done = closed.add(_close(own, fetched, parts))
         if held is not None:
             held.unpersist()
-        held = spark.read.schema("src bigint, dst bigint").parquet(f"{folder}/block={b}").persist() if buffer_previous else None
-        if trace is not None:
-            trace.append({"block": b, "inside": inside, "outside": outside})
-    if not written:
-        return dag.select("src", "dst").limit(0)
-    return spark.read.schema("src bigint, dst bigint, block int").option("basePath", folder).parquet(*[f"{folder}/block={w}" for w in written]).select("src", "dst")
-
-
-#: Arcs of a strip, where the number of strips is not given: enough work for a round, little enough to redo.
-STRIP_ARCS = 20_000_000
+        held = done.persist() if buffer_previous else None
+    return closed.all()
 
 
 def hybrid_closure(edges: DataFrame, strips: int | None = None, marking: str = "split", order: str = "layer", memory: int | None = None, load_fraction: float = 0.1, reflexive: bool = False, lazy: bool = False, local_limit: int = kernels.LOCAL_LIMIT, **options) -> DataFrame:
     """Closure of any graph: condense, number topologically, close by strips, expand components.
 
-    strips: number of strips of equally many components (by default from the number of arcs), unless memory asks for
-    blocks cut by load. lazy leaves the
-    closure over components (src, dst as component ids) for later expansion.
+    strips: number of strips of equally many components (STRIPS where it is not given, and more where they would be too
+    large), unless memory asks for blocks cut by load. order: layer, dfs or id, see condense.first_pass(). lazy leaves
+    the closure over components (src, dst as component ids) for later expansion.
     """
     edges = materialize(edges.select("src", "dst").distinct())
-    comps = condense.scc(edges, local_limit)
-    dag = materialize(condense.condense(edges, comps))
-    if dag.isEmpty():
+    placed = condense.first_pass(edges, order, local_limit, written=True)
+    most, largest, cyclic = placed.agg(F.max("rank"), F.max("comp_size"), F.max("cyclic")).first()
+    if largest is not None and largest > 1:
+        dag = materialize(condense.condense(edges, placed))
+    else:
+        dag = edges.where("src != dst")
+    if not most:
         total = dag
     else:
-        ranks = materialize(condense.topo_rank(dag, order, local_limit))
-        if memory:
-            blocks = blocking.dynamic_blocks(ranks, dag, memory, load_fraction)
-        else:
-            n = ranks.count()
-            blocks = blocking.fixed_blocks(ranks, max(1, -(-n // (strips or -(-dag.count() // STRIP_ARCS)))))
-        total = blocked_hybrid(dag, materialize(blocks), marking=marking, local_limit=local_limit, **options)
-    if not lazy:
-        total = condense.expand_components(total, comps)
+        ranks = placed.where("node = comp").select("node", "rank")
+        blocks = materialize(blocking.dynamic_blocks(ranks, dag, memory, load_fraction)) if memory else blocking.fixed_blocks(ranks, max(1, -(-most // (strips or STRIPS))))
+        total = blocked_hybrid(dag, blocks, marking=marking, distinct=True, **options)
+    if cyclic and not lazy:
+        total = condense.expand_components(total, placed)
     if reflexive:
         total = total.union(nodes_of(edges).select(F.col("node").alias("src"), F.col("node").alias("dst"))).distinct()
     return total

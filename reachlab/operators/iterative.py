@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from reachlab.operators import condense
 from reachlab.schemas import CyclicGraph, GraphError
-from reachlab.session import materialize
+from reachlab.session import Growing, materialize
 
 MAX_ROUNDS = 10_000
 
@@ -17,8 +17,15 @@ def _compose(left: DataFrame, right: DataFrame) -> DataFrame:
     return left.select("src", F.col("dst").alias("__mid")).join(right.select(F.col("src").alias("__mid"), "dst"), "__mid").select("src", "dst")
 
 
+def _distinct(made: DataFrame, trace: list[dict] | None) -> DataFrame:
+    """Distinct pairs; with a trace in one pass with the count of how often each was made."""
+    if trace is None:
+        return made.distinct()
+    return materialize(made.groupBy("src", "dst").agg(F.count("*").alias("__n")))
+
+
 def naive_closure(edges: DataFrame, trace: list[dict] | None = None, max_rounds: int = MAX_ROUNDS) -> DataFrame:
-    """All pairs are joined with the arcs in every round."""
+    """All pairs are joined with the arcs in every round: what was found is found again, and written again."""
     edges = materialize(edges.select("src", "dst").distinct())
     total, size = edges, edges.count()
     for k in range(1, max_rounds + 1):
@@ -32,34 +39,31 @@ def naive_closure(edges: DataFrame, trace: list[dict] | None = None, max_rounds:
     raise GraphError(f"not closed after {max_rounds} rounds")
 
 
-def semi_naive_closure(edges: DataFrame, direction: str = "right", trace: list[dict] | None = None, max_rounds: int = MAX_ROUNDS) -> DataFrame:
-    """Only pairs that are new join again: with the arcs to their right, or to their left."""
-    edges = materialize(edges.select("src", "dst").distinct())
-    total = delta = edges
+def _rounds(edges: DataFrame, step, trace: list[dict] | None, max_rounds: int) -> DataFrame:
+    """total grows by what step(total, delta) makes that is new, until that is nothing. Every pair is written once; the
+    trace counts pairs made, new ones, and duplicates (made more than once, or there already)."""
+    total = Growing(edges.sparkSession, "rounds")
+    delta = total.add(edges.select("src", "dst").distinct())
     for k in range(1, max_rounds + 1):
-        made = _compose(delta, edges) if direction == "right" else _compose(edges, delta)
-        delta = materialize(made.distinct().join(total, ["src", "dst"], "left_anti"))
+        made = _distinct(step(total.all(), delta), trace)
+        delta = total.add(made.join(total.all(), ["src", "dst"], "left_anti").select("src", "dst"))
         if trace is not None:
-            trace.append({"round": k, "produced": made.count(), "new": delta.count()})
+            produced, new = made.agg(F.coalesce(F.sum("__n"), F.lit(0))).first()[0], delta.count()
+            trace.append({"round": k, "produced": produced, "new": new, "duplicates": produced - new})
         if delta.isEmpty():
-            return total
-        total = materialize(total.union(delta))
+            return total.all()
     raise GraphError(f"not closed after {max_rounds} rounds")
 
 
+def semi_naive_closure(edges: DataFrame, direction: str = "right", trace: list[dict] | None = None, max_rounds: int = MAX_ROUNDS) -> DataFrame:
+    """Only pairs that are new join again: with the arcs to their right, or to their left."""
+    edges = materialize(edges.select("src", "dst").distinct())
+    return _rounds(edges, lambda total, delta: _compose(delta, edges) if direction == "right" else _compose(edges, delta), trace, max_rounds)
+
+
 def logarithmic_closure(edges: DataFrame, trace: list[dict] | None = None, max_rounds: int = 64) -> DataFrame:
     """Squaring: after round k all paths of up to 2^k arcs are there."""
-    total = materialize(edges.select("src", "dst").distinct())
-    size = total.count()
-    for k in range(1, max_rounds + 1):
-        total = materialize(total.union(_compose(total, total)).distinct())
-        new = total.count()
-        if trace is not None:
-            trace.append({"round": k, "total": new, "new": new - size})
-        if new == size:
-            return total
-        size = new
-    raise GraphError(f"not closed after {max_rounds} rounds")
+    return _rounds(edges, lambda total, delta: _compose(total, total), trace, max_rounds)
 
 
 def recursive_sql_closure(edges: DataFrame) -> DataFrame:
@@ -81,10 +85,10 @@ def recursive_sql_closure(edges: DataFrame) -> DataFrame:
 def hops(edges: DataFrame, max_rounds: int = MAX_ROUNDS) -> DataFrame:
     """(src, dst, hops): the fewest arcs from one to the other."""
     edges = materialize(edges.select("src", "dst").distinct())
-    total = delta = materialize(edges.withColumn("hops", F.lit(1).cast("bigint")))
+    total = Growing(edges.sparkSession, "hops")
+    delta = total.add(edges.withColumn("hops", F.lit(1).cast("bigint")))
     for k in range(2, max_rounds + 1):
-        delta = materialize(_compose(delta, edges).distinct().join(total, ["src", "dst"], "left_anti").withColumn("hops", F.lit(k).cast("bigint")))
+        delta = total.add(_compose(delta, edges).distinct().join(total.all(), ["src", "dst"], "left_anti").withColumn("hops", F.lit(k).cast("bigint")))
         if delta.isEmpty():
-            return total
-        total = materialize(total.unionByName(delta))
+            return total.all()
     raise GraphError(f"not closed after {max_rounds} rounds")

@@ -5,17 +5,20 @@ Successor sets are Python integers used as bit sets; node numbers are places in
 
 from __future__ import annotations
 
-from collections.abc import Callable, Sequence
+from collections.abc import Callable, Iterable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from reachlab.schemas import CyclicGraph, TooLarge
 
-#: Arcs up to which a graph, or the part of it inside a strip, is closed in one task.
+#: Arcs up to which a graph is walked in one task.
 LOCAL_LIMIT = 200_000
+#: Bytes that the bit sets of one task may take at most, were all pairs in the closure.
+SET_BYTES = 256 << 20
+#: Rows of a record batch that a task gives back.
+BATCH_ROWS = 1 << 20
 
 
 def indexed(src: np.ndarray, dst: np.ndarray) -> tuple[np.ndarray, list[list[int]]]:
@@ -92,29 +95,44 @@ def members(bits: int) -> np.ndarray:
     return np.flatnonzero(np.unpackbits(raw, bitorder="little"))
 
 
-def pairs_table(ids: np.ndarray, sets: Sequence[int]) -> pa.Table:
+def pairs_table(ids: np.ndarray, sets: Sequence[int], at: int = 0) -> pa.Table:
+    """Pairs of the sets of nodes at, at + 1, ..."""
     found = [members(s) for s in sets]
     sizes = [len(f) for f in found]
     dst = ids[np.concatenate(found)] if found else np.empty(0, np.int64)
-    return pa.table({"src": pa.array(np.repeat(ids, sizes), pa.int64()), "dst": pa.array(dst, pa.int64())})
+    return pa.table({"src": pa.array(np.repeat(ids[at : at + len(sizes)], sizes), pa.int64()), "dst": pa.array(dst, pa.int64())})
 
 
-def in_one_task(edges: DataFrame, algorithm: Callable[[np.ndarray, list[list[int]]], pa.Table], schema: str, limit: int | None = LOCAL_LIMIT) -> DataFrame:
-    """algorithm(ids, successors) on the whole graph in one task; refused beyond the limit."""
+def in_one_task(edges: DataFrame, algorithm: Callable[[np.ndarray, list[list[int]]], Iterable[pa.Table] | pa.Table], schema: str, limit: int | None = LOCAL_LIMIT) -> DataFrame:
+    """algorithm(ids, successors) on the whole graph in one task, its result in one table or several; refused beyond the limit."""
     if limit is not None and (n := edges.limit(limit + 1).count()) > limit:
         raise TooLarge(f"more than {limit} arcs ({n} counted) for a one-task algorithm")
 
-    def run(table: pa.Table) -> pa.Table:
-        return algorithm(*indexed(table["src"].to_numpy(), table["dst"].to_numpy()))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        read = [[b.column(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in (0, 1)] for b in batches]
+        src, dst = (np.concatenate([np.empty(0, np.int64), *(r[k] for r in read)]) for k in (0, 1))
+        if not len(src):
+            return
+        out = algorithm(*indexed(src, dst))
+        for table in [out] if isinstance(out, pa.Table) else out:
+            yield from table.to_batches(max_chunksize=BATCH_ROWS)
 
-    return edges.select("src", "dst").groupBy().applyInArrow(run, schema)
+    return edges.select("src", "dst").repartition(1).mapInArrow(run, schema)
 
 
 def close_in_one_task(edges: DataFrame, limit: int | None = LOCAL_LIMIT, acyclic: bool = False) -> DataFrame:
-    def run(ids: np.ndarray, succ: list[list[int]]) -> pa.Table:
+    """The closure by bit sets. Besides the arcs the sets are bounded: as many nodes as SET_BYTES hold bits for all pairs;
+    the pairs leave in pieces, so that a long chain's many pairs are never in one table."""
+
+    def run(ids: np.ndarray, succ: list[list[int]]) -> Iterator[pa.Table]:
+        if len(ids) ** 2 // 8 > SET_BYTES:
+            raise TooLarge(f"{len(ids)} nodes may have sets of more than {SET_BYTES} bytes")
         if acyclic:
             layers_of(succ)
-        return pairs_table(ids, closure_sets(succ))
+        sets = closure_sets(succ)
+        step = max(1, BATCH_ROWS * 16 // max(1, len(ids)))
+        for at in range(0, len(ids), step):
+            yield pairs_table(ids, sets[at : at + step], at)
 
     return in_one_task(edges, run, "src bigint, dst bigint", limit)
 
@@ -179,9 +197,58 @@ def element_order(n: int, kind: str, strip: int = 1) -> list[tuple[int, int]]:
     return out
 
 
-def depth_first_closure(succ: Sequence[Sequence[int]]) -> list[int]:
-    """Components and successor sets in a single walk: a finished component takes over what its arcs lead to."""
-    return closure_sets(succ)
+def depth_first_closure(succ: Sequence[Sequence[int]], fetched: list[int] | None = None) -> list[int]:
+    """Components and successor sets in a single walk: sets grow while nodes are still on the stack.
+
+    A node takes over the set of each target that is finished as the walk comes back from it; a target still on the
+    stack is of its own component or passes its set on when that one is popped. `fetched` gets the finished sets taken
+    over, in order; a target that the set already holds is not fetched (marking, as far as the order of targets allows).
+    """
+    n = len(succ)
+    number, low = [-1] * n, [0] * n
+    grown, owner = [0] * n, [-1] * n
+    open_nodes: list[int] = []
+    clock = 0
+    for root in range(n):
+        if number[root] >= 0:
+            continue
+        path = [(root, iter(succ[root]))]
+        number[root] = low[root] = clock
+        clock += 1
+        open_nodes.append(root)
+        while path:
+            v, todo = path[-1]
+            for u in todo:
+                if number[u] < 0:
+                    number[u] = low[u] = clock
+                    clock += 1
+                    open_nodes.append(u)
+                    path.append((u, iter(succ[u])))
+                    break
+                if owner[u] < 0:
+                    low[v] = min(low[v], number[u])
+                elif not grown[v] >> u & 1:
+                    grown[v] |= grown[owner[u]]
+                    if fetched is not None:
+                        fetched.append(u)
+                grown[v] |= 1 << u
+            else:
+                path.pop()
+                if low[v] == number[v]:
+                    u = -1
+                    while u != v:
+                        u = open_nodes.pop()
+                        owner[u] = v
+                        grown[v] |= grown[u]
+                if path:
+                    above = path[-1][0]
+                    low[above] = min(low[above], low[v])
+                    if owner[v] >= 0:
+                        if fetched is not None and not grown[above] >> v & 1:
+                            fetched.append(v)
+                        grown[above] |= grown[v]
+                    grown[above] |= 1 << v
+    return [grown[owner[v]] for v in range(n)]
 
 
 def basic_hybrid(succ: Sequence[Sequence[int]], immediate: bool = True, marking: bool = True, trace: list[tuple[int, int]] | None = None) -> list[int]:
@@ -205,3 +272,102 @@ def basic_hybrid(succ: Sequence[Sequence[int]], immediate: bool = True, marking:
                 pending |= new
         sets.append(result)
     return sets
+
+
+# --- strips -----------------------------------------------------------------------------------------------------
+def first_pass(ids: np.ndarray, succ: list[list[int]], order: str) -> pa.Table:
+    """Components, layers and numbers of the condensation in one walk. order: layer, or dfs, as the walk leaves them."""
+    comp_of = np.empty(len(ids), np.int64)
+    found = components(succ)
+    for c, nodes in enumerate(found):
+        comp_of[nodes] = c
+    layer = np.zeros(len(found), np.int64)
+    for c, nodes in enumerate(found):  # what a component reaches comes before it
+        below = [comp_of[u] for v in nodes for u in succ[v] if comp_of[u] != c]
+        layer[c] = 1 + max((layer[d] for d in below), default=-1)
+    least = np.asarray([ids[min(nodes)] for nodes in found])
+    sizes = np.asarray([len(nodes) for nodes in found])
+    cyclic = np.asarray([len(nodes) > 1 or nodes[0] in succ[nodes[0]] for nodes in found])
+    place = np.empty(len(found), np.int64)
+    place[np.lexsort((least, layer)) if order == "layer" else np.arange(len(found))] = np.arange(1, len(found) + 1)
+    return pa.table({"node": pa.array(ids, pa.int64()), "comp": least[comp_of], "comp_size": sizes[comp_of], "cyclic": cyclic[comp_of], "layer": pa.array(layer[comp_of], pa.int32()), "rank": place[comp_of]})
+
+
+def mark_inside(src: np.ndarray, dst: np.ndarray, marking: bool, immediate: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """The diagonal of a strip: (src, dst, union, place) of its in-block arcs. union tells whether dst's set is added to
+    src, which marking leaves out where another target of src reaches dst; place is src's in a topological order.
+    Without `immediate` every pair of the strip's own closure is such an element."""
+    ids, succ = indexed(src, dst)
+    walk = components(succ)
+    if any(len(c) > 1 or c[0] in succ[c[0]] for c in walk):
+        raise CyclicGraph("an acyclic graph is asked for")
+    place = np.empty(len(ids), np.int64)
+    place[[c[0] for c in walk]] = np.arange(len(ids))
+    at = place.tolist()
+    sets = [0] * len(ids)
+    out: list[tuple[int, int, bool]] = []
+    for (v,) in walk:
+        own, reached, below = sum(1 << u for u in succ[v]), 0, 0
+        for u in sorted(succ[v], key=lambda u: -at[u]):  # from right to left: no later target reaches an earlier one
+            if not (marking and reached >> u & 1):
+                below |= sets[u]
+                if marking:
+                    reached |= sets[u]
+            out.append((v, u, not (marking and reached >> u & 1)))
+        sets[v] = own | below
+        if not immediate:
+            out += [(v, int(u), True) for u in members(sets[v] & ~own)]
+    v, u, union = (np.asarray(x) for x in zip(*out, strict=True))
+    return ids[v], ids[u], union.astype(bool), place[v]
+
+
+#: Kinds of a strip's elements: only a pair of the closure, or also one whose target's set is added: of the strip, or fetched.
+PAIR, INSIDE, FETCH = 0, 1, 2
+
+
+def close_strip(src: np.ndarray, dst: np.ndarray, kind: np.ndarray, here: np.ndarray, place: np.ndarray, fetched: tuple[np.ndarray, np.ndarray]) -> pa.Table:
+    """The rows of a strip, for one part of the columns. Elements (src, dst, kind); `here` marks dst in this part, `place`
+    is src's in the strip's order. fetched: pairs of the fetched sets, columns of this part only."""
+    rows = np.unique(src)
+    columns = np.unique(np.concatenate([dst[here], fetched[1]]))
+    n, m = len(rows), len(columns)
+    if not m:
+        return pa.table({"src": pa.array([], pa.int64()), "dst": pa.array([], pa.int64())})
+    width = -(-m // 8)
+    at_once = max(1, (32 << 20) // max(1, m))
+
+    def packed(keys: np.ndarray, i: np.ndarray, x: np.ndarray) -> np.ndarray:
+        out = np.zeros((len(keys), width), np.uint8)
+        order = np.argsort(i, kind="stable")
+        r, c = np.searchsorted(keys, i[order]), np.searchsorted(columns, x[order])
+        for low in range(0, len(keys), at_once):
+            a, b = np.searchsorted(r, [low, low + at_once])
+            flat = np.zeros((min(at_once, len(keys) - low), m), bool)
+            flat[r[a:b] - low, c[a:b]] = True
+            out[low : low + at_once] = np.packbits(flat, axis=1, bitorder="little")
+        return out
+
+    sets = packed(rows, src[here], dst[here])
+    below = np.unique(fetched[0])
+    if len(below):
+        taken = packed(below, *fetched)
+        use = np.flatnonzero((kind == FETCH) & np.isin(dst, below))
+        use = use[np.argsort(src[use], kind="stable")]
+        r, j = np.searchsorted(rows, src[use]), np.searchsorted(below, dst[use])
+        step = max(1, (32 << 20) // width)
+        for low in range(0, len(use), step):
+            own, first = np.unique(r[low : low + step], return_index=True)
+            sets[own] |= np.bitwise_or.reduceat(taken[j[low : low + step]], first, axis=0)
+    use = np.flatnonzero((kind == INSIDE) & np.isin(dst, rows))
+    use = use[np.argsort(place[use], kind="stable")]
+    if len(use):
+        r, j = np.searchsorted(rows, src[use]), np.searchsorted(rows, dst[use])
+        first = np.flatnonzero(np.concatenate(([True], r[1:] != r[:-1])))
+        for a, b in zip(first.tolist(), [*first[1:].tolist(), len(r)], strict=True):
+            sets[r[a]] |= np.bitwise_or.reduce(sets[j[a:b]], axis=0)
+    left, right = [], []
+    for low in range(0, n, at_once):
+        i, x = np.nonzero(np.unpackbits(sets[low : low + at_once], axis=1, count=m, bitorder="little"))
+        left.append(rows[i + low])
+        right.append(columns[x])
+    return pa.table({"src": pa.array(np.concatenate(left), pa.int64()), "dst": pa.array(np.concatenate(right), pa.int64())})

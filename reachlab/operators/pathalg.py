@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from reachlab.operators import condense
 from reachlab.operators.relation import reversed_edges
 from reachlab.schemas import GraphError
-from reachlab.session import materialize
+from reachlab.session import Growing, materialize
 
 
 @dataclass(frozen=True)
@@ -51,15 +51,15 @@ def path_values(arcs: DataFrame, algebra: Algebra, value: str = "w", marking: bo
     placed = condense.layers(arcs)
     depth = placed.agg(F.max("layer")).first()[0]
     arcs = materialize(arcs.join(placed.select(F.col("node").alias("src"), "layer"), "src"))
-    total = None
+    total = Growing(arcs.sparkSession, "values")
     for k in range(1, depth + 1):
         own = arcs.where(F.col("layer") == k)
         made = own.select("src", "dst", F.col("w").alias("val"))
-        if total is not None:
-            longer = own.select("src", F.col("dst").alias("mid"), "w").join(total.select(F.col("src").alias("mid"), "dst", "val"), "mid")
+        if total.parts:
+            longer = own.select("src", F.col("dst").alias("mid"), "w").join(total.all().select(F.col("src").alias("mid"), "dst", "val"), "mid")
             made = made.unionByName(longer.select("src", "dst", algebra.times(F.col("w"), F.col("val")).cast(kind).alias("val"))).groupBy("src", "dst").agg(algebra.plus(F.col("val")).cast(kind).alias("val"))
-        total = materialize(made if total is None else total.unionByName(made))
-    return total
+        total.add(made)  # rows of one layer have all their values now
+    return total.all()
 
 
 def _relax(arcs: DataFrame, algebra: Algebra, kind: str, max_rounds: int) -> DataFrame:
@@ -95,15 +95,23 @@ def path_counts(edges: DataFrame) -> DataFrame:
 
 
 def bom_levels(edges: DataFrame, root: int, max_levels: int = 1000) -> DataFrame:
-    """(level, src, dst): the indented explosion of one assembly; an arc appears on each level it is used at."""
+    """(level, src, dst): the indented explosion of one assembly; an arc appears on each level it is used at. Raises where
+    there are more levels than max_levels, as on a cycle."""
     edges = materialize(edges.select("src", "dst").distinct())
-    out, front = None, materialize(edges.where(F.col("src") == root).withColumn("level", F.lit(1)))
-    for k in range(2, max_levels + 1):
+    out = Growing(edges.sparkSession, "levels")
+    front = out.add(edges.where(F.col("src") == root).select(F.lit(1).alias("level"), "src", "dst"))
+    for k in range(2, max_levels + 2):
         if front.isEmpty():
+            return out.all()
+        if k > max_levels + 1:
             break
-        out = front if out is None else out.unionByName(front)
-        front = materialize(edges.join(front.select(F.col("dst").alias("src")).distinct(), "src", "left_semi").select("src", "dst").withColumn("level", F.lit(k)))
-    return (out if out is not None else front).select("level", "src", "dst")
+        below = edges.join(front.select(F.col("dst").alias("src")).distinct(), "src", "left_semi")
+        if k == max_levels + 1:
+            if not below.isEmpty():
+                break
+            return out.all()
+        front = out.add(below.select(F.lit(k).alias("level"), "src", "dst"))
+    raise GraphError(f"more than {max_levels} levels below {root}; a cycle has no last one")
 
 
 def path_witness(edges: DataFrame) -> DataFrame:

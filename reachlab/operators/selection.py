@@ -7,29 +7,29 @@ from pyspark.sql import functions as F
 
 from reachlab.operators.hybrid import hybrid_closure
 from reachlab.operators.relation import reversed_edges
-from reachlab.session import materialize
+from reachlab.session import Growing, materialize
 
 
 def region(edges: DataFrame, sources: DataFrame) -> DataFrame:
     """Arcs on paths from the sources (node): a frontier that grows until nothing new is met."""
     edges = materialize(edges.select("src", "dst").distinct())
-    seen = front = materialize(sources.select("node").distinct())
+    seen = Growing(edges.sparkSession, "seen")
+    front = seen.add(sources.select("node").distinct())
     while not front.isEmpty():
         met = edges.join(front.withColumnRenamed("node", "src"), "src", "left_semi").select(F.col("dst").alias("node")).distinct()
-        front = materialize(met.join(seen, "node", "left_anti"))
-        seen = materialize(seen.unionByName(front))
-    return materialize(edges.join(seen.withColumnRenamed("node", "src"), "src", "left_semi").select("src", "dst"))
+        front = seen.add(met.join(seen.all(), "node", "left_anti"))
+    return materialize(edges.join(seen.all().withColumnRenamed("node", "src"), "src", "left_semi").select("src", "dst"))
 
 
 def closure_from(edges: DataFrame, sources: DataFrame, **options) -> DataFrame:
     """Pairs whose source is one of the given nodes, found by a frontier for each of them within their region."""
     part = region(edges, sources)
-    total = delta = materialize(part.join(sources.select(F.col("node").alias("src")).distinct(), "src", "left_semi").select("src", "dst"))
+    total = Growing(edges.sparkSession, "from")
+    delta = total.add(part.join(sources.select(F.col("node").alias("src")).distinct(), "src", "left_semi").select("src", "dst"))
     while not delta.isEmpty():
         step = delta.select("src", F.col("dst").alias("mid")).join(part.select(F.col("src").alias("mid"), "dst"), "mid").select("src", "dst").distinct()
-        delta = materialize(step.join(total, ["src", "dst"], "left_anti").select("src", "dst"))
-        total = materialize(total.unionByName(delta))
-    return total
+        delta = total.add(step.join(total.all(), ["src", "dst"], "left_anti").select("src", "dst"))
+    return total.all()
 
 
 def closure_to(edges: DataFrame, targets: DataFrame, **options) -> DataFrame:

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from reachlab.schemas import GraphError
+from reachlab.session import materialize
 
 
 def fixed_blocks(ranks: DataFrame, rows: int) -> DataFrame:
@@ -26,29 +28,53 @@ def greedy_cuts(sizes: list[int], room: float) -> list[int]:
     return out
 
 
-def dynamic_blocks(ranks: DataFrame, arcs: DataFrame, memory: int, load_fraction: float = 0.1, row_cost: int = 2, exact_limit: int = 5_000_000) -> DataFrame:
+def dynamic_blocks(ranks: DataFrame, arcs: DataFrame, memory: int, load_fraction: float = 0.1, row_cost: int = 2) -> DataFrame:
     """(node, rank, block): the loading area takes rows in order while it has room; a row costs its arcs times row_cost.
 
-    Up to exact_limit nodes the greedy cut itself runs, over numbers only, in one task. Beyond it loads are summed over
-    ranges of ranks first and the running total is cut at multiples of the room, which needs no single task over all rows.
+    The greedy cut is one pass over numbers in rank order, at every size alike: (rank, load) of the rows that have arcs
+    stream through one task in order, which holds one batch. What is joined back are the cuts, one row per block.
     """
     if not 0 < load_fraction <= 1:
         raise GraphError("load_fraction is a share of the memory")
     room = memory * load_fraction
-    loads = ranks.join(arcs.groupBy(F.col("src").alias("node")).agg(F.count("*").alias("n")), "node", "left").select("node", "rank", (F.coalesce("n", F.lit(0)) * row_cost).alias("load"))
-    n = ranks.count()
-    if n <= exact_limit:
-
-        def run(table: pa.Table) -> pa.Table:
-            table = table.sort_by("rank")
-            return pa.table([table["node"], table["rank"], pa.array(greedy_cuts(table["load"].to_pylist(), room), pa.int32())], names=["node", "rank", "block"])
-
-        return loads.groupBy().applyInArrow(run, "node bigint, rank bigint, block int")
-    coarse = F.floor((F.col("rank") - 1) / 65_536)
-    sums = loads.groupBy(coarse.alias("range")).agg(F.sum("load").alias("total"))
-    before = sums.select("range", (F.sum("total").over(W.orderBy("range")) - F.col("total")).alias("before"))  # a row for each 65,536 ranks
-    within = F.sum("load").over(W.partitionBy("range").orderBy("rank"))
-    return loads.withColumn("range", coarse).join(before, "range").select("node", "rank", F.floor((F.col("before") + within) / room).cast("int").alias("block"))
+    loads = arcs.groupBy(F.col("src").alias("node")).agg(F.count("*").alias("n")).join(ranks, "node").select("rank", (F.col("n") * row_cost).alias("load"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        block, load = 0, 0
+        for b in batches:
+            cuts = []
+            for rank, size in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                if load and load + size > room:
+                    block, load = block + 1, 0
+                    cuts.append((block, rank))
+                load += size
+            yield pa.record_batch([pa.array([c[0] for c in cuts], pa.int32()), pa.array([c[1] for c in cuts], pa.int64())], names=["block", "lo"])
+
+    cuts = [(0, 0), *sorted((r["block"], r["lo"]) for r in loads.repartitionByRange(1, "rank").sortWithinPartitions("rank").mapInArrow(run, "block int, lo bigint").collect())]
+    return between_cuts(ranks, [lo for _, lo in cuts])
+
+
+def between_cuts(ranks: DataFrame, lows: list[int]) -> DataFrame:
+    """(node, rank, block) for ranks cut at the given lowest ranks; their number is that of the strips."""
+    spark = ranks.sparkSession
+    bounds = spark.createDataFrame([(k, lo, hi) for k, (lo, hi) in enumerate(zip(lows, [*lows[1:], 1 << 62], strict=True))], "block int, lo bigint, hi bigint")
+    return ranks.select("node", "rank").join(F.broadcast(bounds), (F.col("rank") >= F.col("lo")) & (F.col("rank") < F.col("hi"))).select("node", "rank", "block")
+
+
+def smaller_blocks(blocks: DataFrame, arcs: DataFrame, most_rows: int, most_arcs: int) -> DataFrame:
+    """Blocks of at most so many rows and arcs (a row always fits alone): where one has more, the last rows of it open
+    further blocks. blocks: (node, rank, block)."""
+    while True:
+        per_row = arcs.groupBy(F.col("src").alias("node")).agg(F.count("*").alias("n"))
+        sizes = blocks.join(per_row, "node", "left").groupBy("block").agg(F.min("rank").alias("lo"), F.max("rank").alias("hi"), F.count("*").alias("n_rows"), F.coalesce(F.sum("n"), F.lit(0)).alias("n_arcs")).orderBy("lo").collect()
+        lows: list[int] = []
+        for r in sizes:
+            parts = max(-(-r["n_rows"] // most_rows), -(-r["n_arcs"] // most_arcs), 1)
+            span = r["hi"] - r["lo"] + 1
+            lows += sorted({r["lo"] + span * k // parts for k in range(min(parts, span))})
+        if len(lows) == len(sizes):
+            return blocks
+        blocks = materialize(between_cuts(blocks, lows))
 
 
 def block_table(blocks: DataFrame) -> DataFrame:

@@ -21,7 +21,7 @@ def rj_basic(dag: DataFrame, closure: DataFrame, marking: bool = True) -> int:
 def blocked_fetches(dag: DataFrame, closure: DataFrame, block: Column, block_of_target: Column, marking: bool = True) -> DataFrame:
     """(block, dst): off-block sets that each strip fetches, each once. Columns give the strips of src and dst."""
     off = dag.where(block_of_target < block).select("src", "dst")
-    arcs = unmarked(off, closure, mark_pair_limit=1 << 62) if marking else off
+    arcs = unmarked(off, closure) if marking else off
     return arcs.select(block.alias("block"), "dst").distinct()
 
 

@@ -118,7 +118,9 @@ def strips_of(e: DataFrame, n: int, **options) -> DataFrame:
 
 closure("closure_blocked_fixed", G, lambda e: strips_of(e, 125))
 closure("closure_blocked_nomark", G, lambda e: strips_of(e, 250, marking="none"))
-closure("closure_blocked_squaring", SMALL, lambda e: strips_of(e, 30, local_limit=0))
+closure("closure_blocked_split", G, lambda e: strips_of(e, 500, strip_rows=90, part_bytes=512))
+closure("closure_blocked_row_order", SMALL, lambda e: strips_of(e, 20, immediate=False, marking="none"))
+closure("closure_dfs_order", CYCLIC, lambda e: hybrid.hybrid_closure(e, order="dfs"))
 closure("closure_blocked_dynamic", G, lambda e: hybrid.hybrid_closure(e, memory=4000, load_fraction=0.15))
 closure("closure_blocked_buffered", G, lambda e: strips_of(e, 200, buffer_previous=True))
 closure("closure_global_mark", G, lambda e: strips_of(e, 250, marking="global"))

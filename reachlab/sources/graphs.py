@@ -25,7 +25,8 @@ def random_digraph_sql(n: int, degree: int) -> str:
 
 
 ORDER_BOM = "SELECT DISTINCT src, dst FROM (SELECT l_partkey AS src, lead(l_partkey) OVER (PARTITION BY l_orderkey ORDER BY l_partkey DESC) AS dst FROM (SELECT DISTINCT l_orderkey, l_partkey FROM {lineitem}) y) x WHERE dst IS NOT NULL"
-LINE12 = "SELECT DISTINCT greatest(a.l_partkey, b.l_partkey) AS src, least(a.l_partkey, b.l_partkey) AS dst FROM {lineitem} a JOIN {lineitem} b ON a.l_orderkey = b.l_orderkey WHERE a.l_linenumber = 1 AND b.l_linenumber = 2 AND a.l_partkey <> b.l_partkey"
+#: From the part of an order's line 1 to that of its line 2, where the first has the larger key.
+LINE12 = "SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst FROM {lineitem} a JOIN {lineitem} b ON a.l_orderkey = b.l_orderkey WHERE a.l_linenumber = 1 AND b.l_linenumber = 2 AND a.l_partkey > b.l_partkey"
 NATION_TRADE = "SELECT DISTINCT CAST(s_nationkey AS BIGINT) AS src, CAST(c_nationkey AS BIGINT) AS dst FROM {lineitem} JOIN {orders} ON l_orderkey = o_orderkey JOIN {customer} ON o_custkey = c_custkey JOIN {supplier} ON l_suppkey = s_suppkey WHERE l_discount BETWEEN 0.095 AND 0.105 AND l_quantity >= 49"
 USER_HANDOFF = "SELECT DISTINCT src, dst FROM (SELECT user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst FROM {events} WHERE event_type = 'purchase') x WHERE dst IS NOT NULL AND src <> dst"
 EVENT_CHAIN = "SELECT src, dst FROM (SELECT event_id AS src, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS dst FROM {events}) x WHERE dst IS NOT NULL"

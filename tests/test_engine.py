@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from reachlab.operators import condense, hybrid, iterative, kernels, matrix, pathalg, relation, selection
 from reachlab.plans import blocking, experiments, iocost, simulate
 from reachlab.schemas import CyclicGraph, GraphError, TooLarge, require
-from reachlab.session import materialize
+from reachlab.session import Growing, materialize
 from reachlab.queries import queries
 from reachlab.sources import files
 from reachlab.streaming import arcs as streaming
@@ -58,6 +58,15 @@ def test_kernels_and_simulators(seed):
         assert c.closure == truth and c.r_i == n_arcs and c.w_i == n_closure and c.sort_reads + c.sort_writes == 2 * n_arcs
     for c in (simulate.depth_first(dag, memory, b, m, o, d) for b in (True, False) for m in (True, False) for o in ("asc", "desc", "arrival") for d in (True, False)):
         assert c.closure == truth and c.excess_reads >= 0 and c.excess_writes >= 0
+    for g in (dag, any_graph):
+        order = list(range(n))
+        rng.shuffle(order)
+        mixed = [[] for _ in range(n)]
+        for v in range(n):
+            mixed[order[v]] = [order[u] for u in g[v]]
+        walk = []
+        assert kernels.depth_first_closure(mixed, walk) == kernels.closure_sets(mixed)
+        assert len(walk) <= sum(map(len, mixed))
     two, basic = [], []
     kernels.two_pass_rows(dag, two)
     assert kernels.basic_hybrid(dag, trace=basic) == truth and set(basic) <= set(two)
@@ -105,6 +114,120 @@ def test_all_closures_agree(spark, seed):
         assert rows(found) == truth
 
 
+def test_strips_mark_on_both_sides(spark):
+    """Three strips of four rows: which arcs cause unions follows from the closure, separately inside and outside."""
+    for seed in range(4):
+        pairs = random_graph(seed, 12, 0.45, True)
+        truth = close(pairs)
+        e = materialize(edges(spark, pairs))
+        ranks = spark.createDataFrame([(v, v + 1) for v in range(12)], "node bigint, rank bigint")
+        for marking in ("split", "none"):
+            trace = []
+            found = hybrid.blocked_hybrid(e, blocking.fixed_blocks(ranks, 4), marking=marking, part_bytes=2, trace=trace)
+            assert rows(found) == truth
+            for t in trace:
+                own = {(i, k) for i, k in pairs if i // 4 == t["block"]}
+                for side, arcs in (("inside", {a for a in own if a[1] // 4 == t["block"]}), ("outside", {a for a in own if a[1] // 4 < t["block"]})):
+                    kept = {(i, k) for i, k in arcs if marking == "none" or not any((j, k) in truth for x, j in arcs if x == i)}
+                    assert (t[side], t[f"unions_{side}"]) == (len(arcs), len(kept))
+                    if side == "outside":
+                        assert t["fetched"] == len({k for _, k in kept})
+            assert sum(t["inside"] > 0 for t in trace) >= 2 and sum(t["outside"] > 0 for t in trace) >= 2
+
+
+def test_default_has_several_strips_and_large_ones_are_split(spark):
+    pairs = random_graph(7, 40, 0.2, True)
+    e, truth = materialize(edges(spark, pairs)), close(pairs)
+    trace = []
+    assert rows(hybrid.hybrid_closure(e, trace=trace)) == truth
+    assert len(trace) >= 2 and trace[-1]["unions_outside"] < trace[-1]["outside"] and trace[0]["unions_inside"] < trace[0]["inside"]
+    for options in ({"strip_rows": 5}, {"strip_arcs": 12}, {"strip_rows": 7, "part_bytes": 4, "buffer_previous": True}, {"strip_rows": 7, "immediate": False, "marking": "none"}, {"strip_rows": 9, "marking": "global"}):
+        trace = []
+        assert rows(hybrid.hybrid_closure(e, trace=trace, **options)) == truth
+        assert len(trace) >= 40 // 10
+    hub = [(500, j) for j in range(300)] + [(j, j - 1) for j in range(1, 300, 2)]
+    assert rows(hybrid.hybrid_closure(materialize(edges(spark, hub)), strip_arcs=50)) == close(hub)
+
+
+def written(spark, folder):
+    from pathlib import Path
+
+    return {p: spark.read.parquet(str(p)).count() for p in Path(folder).iterdir()}
+
+
+def test_loops_write_each_pair_once(spark, monkeypatch):
+    made = []
+
+    class Kept(Growing):
+        def __init__(self, *a):
+            super().__init__(*a)
+            made.append(self)
+
+    pairs = random_graph(11, 25, 0.12, True)
+    e, truth = materialize(edges(spark, pairs)), close(pairs)
+    some = spark.createDataFrame([(v,) for v in range(25)], "node bigint")
+    for module, run, size in (
+        (iterative, lambda: iterative.semi_naive_closure(e), len(truth)),
+        (iterative, lambda: iterative.logarithmic_closure(e), len(truth)),
+        (iterative, lambda: iterative.hops(e), len(truth)),
+        (pathalg, lambda: pathalg.path_counts(e), len(truth)),
+        (hybrid, lambda: hybrid.basic_hybrid(e), len(truth)),
+        (hybrid, lambda: hybrid.hybrid_closure(e, strips=3), len(truth)),
+        (matrix, lambda: matrix.pivot_closure(e, 6), len(truth)),
+        (matrix, lambda: matrix.grid_closure(e, 6), len(truth)),
+    ):
+        monkeypatch.setattr(module, "Growing", Kept)
+        made.clear()
+        assert rows(run()) == truth
+        assert sum(spark.read.parquet(p).count() for g in made for p in g.parts) == size
+    monkeypatch.setattr(selection, "Growing", Kept)
+    made.clear()
+    assert rows(selection.closure_from(e, some)) == truth
+    assert sum(spark.read.parquet(p).count() for g in made for p in g.parts) <= len(truth) + 25
+
+
+def test_long_chains_in_one_task_are_bounded(spark):
+    """A long chain's pairs leave in pieces, and more nodes than the sets may have are refused."""
+    chain = materialize(spark.range(1, 3001).select(F.col("id").alias("src"), (F.col("id") - 1).alias("dst")))
+    assert kernels.close_in_one_task(chain).count() == 3000 * 3001 // 2
+    with pytest.raises(Exception, match="may have sets"):
+        kernels.close_in_one_task(spark.range(1, 60_001).select(F.col("id").alias("src"), (F.col("id") - 1).alias("dst"))).count()
+    assert hybrid.hybrid_closure(chain, strip_rows=700).count() == 3000 * 3001 // 2
+
+
+def test_orders_of_the_first_pass(spark):
+    e = materialize(edges(spark, random_graph(5, 15, 0.15, False)))
+    found = {}
+    for order in ("layer", "dfs"):
+        placed = condense.first_pass(e, order)
+        found[order] = {(r.node, r.comp) for r in placed.collect()}
+        dag = condense.condense(e, placed)
+        ranks = placed.where("node = comp").select("node", "rank")
+        assert condense.is_lower_triangular(dag, ranks)
+        assert sorted(r.rank for r in ranks.collect()) == list(range(1, ranks.count() + 1))
+    assert found["layer"] == found["dfs"] == {(r.node, r.comp) for r in condense.first_pass(e, "layer", 0).collect()}
+    with pytest.raises(TooLarge):
+        condense.first_pass(edges(spark, random_graph(5, 15, 0.15, True)), "dfs", 3)
+
+
+def test_given_orders(spark):
+    e, truth = materialize(edges(spark, random_graph(3, 9, 0.2, False))), close(random_graph(3, 9, 0.2, False))
+    order = lambda pairs: spark.createDataFrame([(p, i, j) for p, (i, j) in enumerate(pairs)], "pos int, i int, j int")
+    assert rows(matrix.in_given_order(e, order(kernels.element_order(9, "blocked_column", 4)))) == truth
+    with pytest.raises(GraphError):
+        matrix.in_given_order(e, order(kernels.element_order(9, "hybrid")))
+
+
+def test_levels_have_a_last_one(spark):
+    chain = edges(spark, [(k + 1, k) for k in range(6)])
+    assert pathalg.bom_levels(chain, 6).count() == 6 == pathalg.bom_levels(chain, 6, max_levels=6).count()
+    with pytest.raises(GraphError, match="levels"):
+        pathalg.bom_levels(chain, 6, max_levels=3)
+    with pytest.raises(GraphError, match="levels"):
+        pathalg.bom_levels(edges(spark, [(1, 2), (2, 1)]), 1, max_levels=20)
+    assert pathalg.bom_levels(chain, 99).count() == 0
+
+
 def test_components_without_the_local_kernel(spark):
     e = materialize(edges(spark, TWO_CYCLES))
     found = {(r.node, r.comp, r.comp_size, r.cyclic) for r in condense.scc(e, local_limit=0).collect()}
