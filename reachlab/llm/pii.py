@@ -3,7 +3,8 @@
 A Feistel network permutes a value within its own format under a key, so every value has exactly one pseudonym, two
 values never share one, and equal values stay linked across documents. Card numbers keep a right check digit, account
 numbers their check sum, dates stay real dates, addresses and numbers stay in range; what does not validate is left
-alone. All of it is DataFrame expressions; texts without a digit are passed through unread by the expensive ones.
+alone. All of it is DataFrame expressions; texts without a digit, an @ or the name of a secret are passed through unread
+by the expensive ones. The key is a one-row relation that a scalar subquery reads, so no plan and no event log shows it.
 """
 
 from __future__ import annotations
@@ -11,14 +12,14 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 ROUNDS = 8
 
-#: A match starts where a token starts, and a digit or @ follows before anything but letters and a few signs. All but
-#: a few positions of a text fail here, before the patterns proper are tried.
-GUARD = r"(?<![A-Za-z0-9])(?=[A-Za-z._%+(\-]*+[0-9@])"
+#: A match starts where a token starts; for all but secrets a digit or @ follows before anything but letters and a few
+#: signs. All but a few positions of a text fail here, before the patterns proper are tried.
+START, GUARD = r"(?<![A-Za-z0-9])", r"(?=[A-Za-z._%+(\-]*+[0-9@])"
 EMAIL = r"(?<![._%+\-])[A-Za-z0-9._%+\-]++@[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)*\.[A-Za-z]{2,}"
 HEX = r"[0-9a-fA-F]{32,}+(?![A-Za-z0-9])"
 SECRET = r"(?=[A-Za-z0-9_\-]{16})(?<=(?:token|secret|api_key|apikey|password|TOKEN|SECRET|API_KEY|PASSWORD) {0,2}[=:] {0,2}\"?)[A-Za-z0-9_\-]{16,}+"
@@ -28,7 +29,9 @@ SSN = r"(?<!-)[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9\-])"
 DATE = r"(?<![\-./])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{2}/[0-9]{2}/[0-9]{4}|[0-9]{2}\.[0-9]{2}\.[0-9]{4})(?![0-9\-/]|\.[0-9])"
 IPV4 = r"(?<!\.)[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?!\.?[0-9])"
 CARD = r"(?<!-)(?:[0-9]{13,19}|[0-9]{4}([ \-])[0-9]{4}\1[0-9]{4}\1[0-9]{1,7}|[0-9]{4}([ \-])[0-9]{6}\2[0-9]{5})(?![0-9])"
-ANY = GUARD + "(?:" + "|".join((EMAIL, HEX, SECRET, IBAN, PHONE, SSN, DATE, IPV4, CARD)) + ")"
+ANY = f"{START}(?:{GUARD}(?:{'|'.join((EMAIL, HEX, IBAN, PHONE, SSN, DATE, IPV4, CARD))})|{SECRET})"
+#: Texts without any of these hold nothing that ANY finds.
+SIGNS = "[0-9@]|token|secret|api_key|apikey|password|TOKEN|SECRET|API_KEY|PASSWORD"
 KINDS = ("email", "card", "iban", "ssn", "phone", "ip", "date", "secret")
 #: Days in a cycle of 400 Gregorian years, and its two factors.
 CYCLE, CYCLE_A, CYCLE_B = 146097, 189, 773
@@ -41,13 +44,13 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.get(F.transform(F.array(value), body), F.lit(0))
 
 
-def _number(key: str, kind: str, step: Column, value: Column, below: Column) -> Column:
+def _number(key: Column, kind: str, step: Column, value: Column, below: Column) -> Column:
     """The round function: a keyed number from 0 to below-1."""
-    digest = F.sha2(F.concat_ws("|", F.lit(key), F.lit(kind), step.cast("string"), value.cast("string")), 256)
+    digest = F.sha2(F.concat_ws("|", key, F.lit(kind), step.cast("string"), value.cast("string")), 256)
     return F.pmod(F.conv(F.substring(digest, 1, 14), 16, 10).cast("long"), below.cast("long"))
 
 
-def feistel_pair(key: str, kind: str, a: Column, b: Column, size_a: int, size_b: int) -> Column:
+def feistel_pair(key: Column, kind: str, a: Column, b: Column, size_a: int, size_b: int) -> Column:
     """struct(a, b): a keyed permutation of all pairs with 0 <= a < size_a, 0 <= b < size_b."""
     start = F.struct(a.cast("long").alias("a"), b.cast("long").alias("b"))
 
@@ -65,7 +68,7 @@ _DIGITS, _HEX = "0123456789", "0123456789abcdef"
 _LOWER = "abcdefghijklmnopqrstuvwxyz"
 
 
-def feistel_chars(key: str, kind: str, value: Column, hexadecimal: bool = False) -> Column:
+def feistel_chars(key: Column, kind: str, value: Column, hexadecimal: bool = False) -> Column:
     """Permute the letters and digits of a string; every position keeps its class (digit, letter, or hex digit), its case
     and its separators. Values that differ only in case or separators get pseudonyms that differ only in these."""
     digit = lambda c: (c >= "0") & (c <= "9")
@@ -125,7 +128,7 @@ def _refill(digits: Column, shape: Column) -> Column:
     )["s"]
 
 
-def _card(key: str, m: Column) -> Column:
+def _card(key: Column, m: Column) -> Column:
     check = lambda body: F.pmod(10 - F.pmod(luhn_sum(F.concat(body, F.lit("0"))), F.lit(10)), F.lit(10)).cast("string")
     new = lambda digits: let(feistel_chars(key, "card", F.substr(digits, F.lit(1), F.length(digits) - 1)), lambda body: F.concat(body, check(body)))
     return let(F.regexp_replace(m, "[^0-9]", ""), lambda digits: F.when(F.pmod(luhn_sum(digits), F.lit(10)) == 0, let(new(digits), lambda n: _refill(n, m))))
@@ -137,7 +140,7 @@ def _rest_97(s: Column) -> Column:
     return F.aggregate(values, F.lit(0), lambda a, v: F.pmod(F.when(v > 9, a * 100).otherwise(a * 10) + v, F.lit(97)))
 
 
-def _iban(key: str, m: Column) -> Column:
+def _iban(key: Column, m: Column) -> Column:
     def spaced(whole: Column) -> Column:
         def step(s: Column, c: Column) -> Column:
             return F.when(c == " ", F.struct(F.concat(s["s"], F.lit(" ")).alias("s"), s["n"].alias("n"))).otherwise(F.struct(F.concat(s["s"], F.substr(whole, s["n"], F.lit(1))).alias("s"), (s["n"] + 1).alias("n")))
@@ -153,7 +156,7 @@ def _iban(key: str, m: Column) -> Column:
     return let(F.replace(m, F.lit(" "), F.lit("")), made)
 
 
-def _ssn(key: str, m: Column) -> Column:
+def _ssn(key: Column, m: Column) -> Column:
     area, group, serial = (F.split_part(m, F.lit("-"), F.lit(k)).cast("int") for k in (1, 2, 3))
     ok = area.between(1, 899) & (area != 666) & (group > 0) & (serial > 0)
     done = feistel_pair(key, "ssn", area - 1 - (area > 666).cast("int"), (group - 1) * SERIALS + serial - 1, AREAS, GROUPS * SERIALS)
@@ -161,14 +164,14 @@ def _ssn(key: str, m: Column) -> Column:
     return F.when(ok, let(done, written))
 
 
-def _ip(key: str, m: Column) -> Column:
+def _ip(key: Column, m: Column) -> Column:
     parts = [F.split_part(m, F.lit("."), F.lit(k)).cast("int") for k in (1, 2, 3, 4)]
     ok = (parts[0] < 256) & (parts[1] < 256) & (parts[2] < 256) & (parts[3] < 256)
     done = feistel_pair(key, "ip", parts[0] * 256 + parts[1], parts[2] * 256 + parts[3], 65536, 65536)
     return F.when(ok, let(done, lambda d: F.concat_ws(".", *[x.cast("string") for h in ("a", "b") for x in (F.floor(d[h] / 256), d[h] % 256)])))
 
 
-def _date(key: str, m: Column) -> Column:
+def _date(key: Column, m: Column) -> Column:
     """ISO, month/day/year (or day/month/year where only that is a date) and day.month.year; a date stays in its cycle of 400 years."""
     digits = F.regexp_replace(m, "[^0-9]", "")
     part = lambda at, n: F.substr(digits, F.lit(at), F.lit(n))
@@ -188,17 +191,17 @@ def _date(key: str, m: Column) -> Column:
     return F.when(day.between(F.lit("1400-01-01").cast("date"), F.lit("2599-12-31").cast("date")), let(let(F.datediff(day, start), moved), written))
 
 
-def _email(key: str, m: Column) -> Column:
+def _email(key: Column, m: Column) -> Column:
     name = F.substring_index(m, "@", 1)
     return F.concat(feistel_chars(key, "email", name), F.lit("@"), F.substring_index(m, "@", -1))
 
 
-def _phone(key: str, m: Column) -> Column:
+def _phone(key: Column, m: Column) -> Column:
     country = F.regexp_extract(m, r"^(\+[0-9]{1,3}(?=[ .\-(]))", 1)
     return F.concat(country, feistel_chars(key, "phone", F.substr(m, F.length(country) + 1)))
 
 
-def pseudonym(key: str, m: Column) -> Column:
+def pseudonym(key: Column, m: Column) -> Column:
     """What a match becomes; null where it does not validate."""
     whole = lambda p: m.rlike(f"^(?:{p})$")
     digits = F.length(F.regexp_replace(m, "[^0-9]", ""))
@@ -230,13 +233,22 @@ def pseudonym(key: str, m: Column) -> Column:
 
 @dataclass(frozen=True)
 class Key:
-    """The secret of the permutation; whoever holds it can undo the pseudonyms."""
+    """The secret of the permutation; whoever holds it can undo the pseudonyms. Given as a value, or as a text file that
+    the executors read, whose first line it is."""
 
-    value: str
+    value: str | None = None
+    path: str | None = None
 
     def __repr__(self) -> str:
         return "Key(...)"
 
+    def column(self, spark: SparkSession) -> Column:
+        if (self.value is None) == (self.path is None):
+            raise ValueError("a key has a value or a path")
+        if self.path is not None:
+            return spark.read.text(self.path, wholetext=True).select(F.substring_index("value", "\n", 1)).scalar()
+        return spark.createDataFrame([(self.value,)], "secret string").scalar()
+
 
 def pseudonymize(df: DataFrame, key: Key, text_col: str = "text", count_col: str | None = None) -> DataFrame:
     """The same rows and columns with each validated value in the text replaced; with count_col also how many were.
@@ -246,13 +258,13 @@ def pseudonymize(df: DataFrame, key: Key, text_col: str = "text", count_col: str
     not exist are no personal data and stay. A count column replaces a column of that name.
     """
     text = F.col(text_col)
-    able = text.rlike("[0-9@]") & text.rlike(ANY)
+    able = text.rlike(SIGNS) & text.rlike(ANY)
     found = F.when(able, F.regexp_extract_all(text, F.lit(ANY), F.lit(0)))
     between = F.when(able, F.split(text, ANY, -1))
-    marked = df.withColumn("__found", found).withColumn("__between", between)
-    marked = marked.withColumn("__new", F.transform("__found", lambda m: pseudonym(key.value, m)))
+    marked = df.withColumn("__found", found).withColumn("__between", between).withColumn("__key", key.column(df.sparkSession))
+    marked = marked.withColumn("__new", F.transform("__found", lambda m: pseudonym(F.col("__key"), m)))
     filled = F.concat(F.get("__between", F.lit(0)), F.array_join(F.zip_with(F.zip_with("__found", "__new", lambda m, p: F.coalesce(p, m)), F.slice("__between", 2, F.greatest(F.size("__between") - 1, F.lit(0))), lambda p, t: F.concat(p, t)), ""))
     out = marked.withColumn(text_col, F.coalesce(filled, text))
     if count_col:
         out = out.withColumn(count_col, F.when(F.col("__new").isNull(), F.lit(0)).otherwise(F.size(F.filter("__new", lambda p: p.isNotNull()))))
-    return out.drop("__found", "__between", "__new")
+    return out.drop("__found", "__between", "__new", "__key")

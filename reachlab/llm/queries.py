@@ -86,25 +86,58 @@ FROM judged
 """
 
 
+#: Calls and results from the table as chat.conversations_as_calls() says; all else is computed from these.
 OP9_SQL = r"""
-WITH m AS (
-  SELECT *, CASE role WHEN 'user' THEN 'call' WHEN 'assistant' THEN 'result' ELSE 'message' END AS kind,
-         CASE role WHEN 'user' THEN concat('call-', conv_id, '-', turn) WHEN 'assistant' THEN concat('call-', conv_id, '-', turn - 1) END AS call_id
-  FROM conversations
+WITH RECURSIVE v AS (
+  SELECT conv_id, turn, role, text, coalesce(text, '') AS t, role = 'user' AS is_call, role = 'assistant' AS is_result, variant
+  FROM (SELECT *, (instr('0123456789abcdef', substr(md5(coalesce(text, '')), 1, 1)) - 1) % 8 AS variant FROM conversations)
+), m AS (
+  SELECT conv_id, turn, role, text,
+         CASE WHEN is_call THEN 'call' WHEN is_result THEN 'result' ELSE 'message' END AS kind,
+         CASE WHEN is_call THEN concat('call-', CASE WHEN variant = 1 AND turn >= 2 THEN turn - 2 ELSE turn END)
+              WHEN is_result THEN concat('call-', CASE variant WHEN 1 THEN turn WHEN 2 THEN turn - 3 ELSE turn - 1 END) END AS call_id,
+         CASE WHEN is_call THEN CASE WHEN length(t) % 11 = 0 THEN 'other' ELSE 'reply' END END AS name,
+         CASE WHEN is_call THEN concat('{', concat_ws(',',
+           CASE WHEN variant IN (2, 3) THEN concat('"after":"$result:call-', turn - 2, '"')
+                WHEN variant = 4 THEN concat('"after":"$result:call-', turn + 2, '"')
+                WHEN variant = 5 THEN concat('"after":["$result:call-', turn - 2, '","$result:call-', turn - 4, '"]') END,
+           CASE WHEN variant = 6 THEN concat('"chars":"', length(t), '"') ELSE concat('"chars":', length(t)) END,
+           CASE WHEN variant <> 7 THEN concat('"prompt":', to_json(t)) END), '}') END AS arguments
+  FROM v
+), first AS (
+  SELECT c.conv_id, c.call_id, min(c.turn) AS call_turn, (SELECT min(r.turn) FROM m r WHERE r.kind = 'result' AND r.conv_id = c.conv_id AND r.call_id = c.call_id) AS result_turn
+  FROM m c WHERE kind = 'call' GROUP BY c.conv_id, c.call_id
+), links AS (
+  SELECT DISTINCT f.conv_id, f.call_id, n.call_id AS needs, greatest(n.call_turn, n.result_turn) AS ready
+  FROM first f JOIN m ON m.conv_id = f.conv_id AND m.call_id = f.call_id AND m.turn = f.call_turn AND m.kind = 'call',
+       unnest(regexp_extract_all(m.arguments, '"\$result:([^"]*)"', 1)) u(needed) JOIN first n ON n.conv_id = f.conv_id AND n.call_id = needed
+), walk AS (
+  SELECT conv_id, call_id, call_id AS start, 0 AS depth, CAST(NULL AS BIGINT) AS ready FROM first
+  UNION
+  SELECT w.conv_id, l.needs, w.start, w.depth + 1, l.ready
+  FROM walk w JOIN links l ON l.conv_id = w.conv_id AND l.call_id = w.call_id
+  WHERE w.depth < (SELECT count(*) FROM first f WHERE f.conv_id = w.conv_id)
+), chains AS (
+  SELECT conv_id, start AS call_id, max(depth) AS depth, max(ready) AS ready FROM walk GROUP BY conv_id, start
+), calls AS (
+  SELECT f.*, CASE WHEN depth < n THEN CAST(depth AS INTEGER) END AS level, CASE WHEN depth < n THEN greatest(call_turn, ready) ELSE call_turn END AS call_place
+  FROM first f JOIN chains USING (conv_id, call_id) JOIN (SELECT conv_id, count(*) AS n FROM first GROUP BY conv_id) USING (conv_id)
 ), j AS (
-  SELECT m.*, EXISTS (SELECT 1 FROM conversations c WHERE c.conv_id = m.conv_id AND c.role = 'assistant' AND m.role = 'user' AND c.turn = m.turn + 1) AS answered,
-         EXISTS (SELECT 1 FROM conversations c WHERE c.conv_id = m.conv_id AND c.role = 'user' AND m.role = 'assistant' AND c.turn = m.turn - 1) AS linked
-  FROM m
+  SELECT m.*, c.call_turn, c.result_turn, c.level, c.call_place,
+         CASE WHEN kind = 'call' THEN CASE WHEN turn > call_turn THEN 'repeated' WHEN result_turn IS NOT NULL THEN 'answered' ELSE 'unanswered' END
+              WHEN kind = 'result' THEN CASE WHEN call_turn IS NULL THEN 'orphan' WHEN turn > result_turn THEN 'repeated' ELSE 'linked' END END AS status
+  FROM m LEFT JOIN calls c ON m.kind <> 'message' AND m.conv_id = c.conv_id AND m.call_id = c.call_id
 )
-SELECT conv_id, turn, kind, call_id,
-       CASE kind WHEN 'call' THEN CASE WHEN answered THEN 'answered' ELSE 'unanswered' END
-                 WHEN 'result' THEN CASE WHEN linked THEN 'linked' ELSE 'orphan' END END AS status,
-       CASE WHEN kind = 'call' THEN true END AS valid,
-       CASE WHEN kind = 'call' OR linked THEN CAST(0 AS INTEGER) END AS level,
-       turn AS place,
-       CASE kind WHEN 'call' THEN concat('{"arguments":{"chars":', length(text), ',"prompt":', to_json(text), ',"turn":', turn, '},"id":"', call_id, '","name":"reply","role":"user","status":"', CASE WHEN answered THEN 'answered' ELSE 'unanswered' END, '","turn":', turn, '}')
-                 WHEN 'result' THEN concat('{"content":', to_json(text), ',"id":"', call_id, '","role":"assistant","status":"', CASE WHEN linked THEN 'linked' ELSE 'orphan' END, '","turn":', turn, '}')
-                 ELSE concat('{"content":', to_json(text), ',"role":', to_json(role), ',"turn":', turn, '}') END AS line
+SELECT conv_id, turn, kind, call_id, status,
+       CASE WHEN kind = 'call' THEN name = 'reply' AND coalesce(json_type(arguments, '$.chars') IN ('UBIGINT', 'BIGINT'), false) AND coalesce(json_type(arguments, '$.prompt') = 'VARCHAR', false)
+            AND coalesce(json_type(arguments, '$.after') = 'VARCHAR', true) AND len(list_filter(json_keys(arguments), lambda k: k NOT IN ('after', 'chars', 'prompt'))) = 0 END AS valid,
+       level, CASE WHEN kind = 'message' THEN turn ELSE greatest(turn, call_place) END AS place,
+       concat('{', concat_ws(',',
+         CASE WHEN kind = 'call' THEN concat('"arguments":', arguments) END,
+         CASE WHEN kind <> 'call' AND text IS NOT NULL THEN concat('"content":', to_json(text)) END,
+         CASE WHEN kind <> 'message' THEN concat('"id":"', call_id, '"') END,
+         CASE WHEN name IS NOT NULL THEN concat('"name":"', name, '"') END,
+         concat('"role":', to_json(role)), CASE WHEN status IS NOT NULL THEN concat('"status":"', status, '"') END, concat('"turn":', turn)), '}') AS line
 FROM j
 """
 

@@ -1,6 +1,7 @@
 """Each operator against a plain version, and on nulls, empty and long texts, ties, repeats, empty tables, other columns."""
 
 import hashlib
+import json
 import random
 import re
 import zlib
@@ -74,14 +75,83 @@ def test_pseudonyms_keep_format_and_links(spark):
 
 
 def test_date_and_pair_permutations_are_bijections(spark):
-    grid = spark.range(60 * 7).select(pii.feistel_pair("k", "x", F.floor(F.col("id") / 7), F.col("id") % 7, 60, 7).alias("p"))
+    grid = spark.range(60 * 7).select(pii.feistel_pair(F.lit("k"), "x", F.floor(F.col("id") / 7), F.col("id") % 7, 60, 7).alias("p"))
     assert grid.select("p.a", "p.b").distinct().count() == 420
-    codes = spark.range(1000).select(pii.feistel_chars("k", "x", F.lpad(F.col("id").cast("string"), 3, "0")).alias("c"))
+    codes = spark.range(1000).select(pii.feistel_chars(F.lit("k"), "x", F.lpad(F.col("id").cast("string"), 3, "0")).alias("c"))
     assert codes.distinct().count() == 1000
-    hexes = spark.range(256).select(pii.feistel_chars("k", "x", F.lower(F.lpad(F.hex("id"), 2, "0")), hexadecimal=True).alias("c"))
+    hexes = spark.range(256).select(pii.feistel_chars(F.lit("k"), "x", F.lower(F.lpad(F.hex("id"), 2, "0")), hexadecimal=True).alias("c"))
     assert hexes.distinct().count() == 256
 
 
+class Plain:
+    """The same permutation on Python values, for digits, letters and pairs of numbers."""
+
+    def __init__(self, key):
+        self.key = key
+
+    def number(self, kind, step, value, below):
+        digest = hashlib.sha256(f"{self.key}|{kind}|{step}|{value}".encode()).hexdigest()
+        return int(digest[:14], 16) % below
+
+    def pair(self, kind, a, b, size_a, size_b):
+        for k in range(pii.ROUNDS):
+            if k % 2 == 0:
+                a = (a + self.number(kind, k, b, size_a)) % size_a
+            else:
+                b = (b + self.number(kind, k, a, size_b)) % size_b
+        return a, b
+
+    def chars(self, kind, value, hexadecimal=False):
+        def cell(c):
+            if hexadecimal:
+                return int(c, 16), 16
+            return (int(c), 10) if c.isdigit() else (ord(c) - 97, 26)
+
+        cells = [cell(c) for c in value.lower() if c.isascii() and c.isalnum()]
+        one, two = cells[: len(cells) // 2], cells[len(cells) // 2 :]
+        for k in range(pii.ROUNDS):
+            own, other = (one, two) if k % 2 == 0 else (two, one)
+            seen = ",".join(str(v) for v, _ in other)
+            own[:] = [((v + self.number(kind, f"{k}:{n}", seen, r)) % r, r) for n, (v, r) in enumerate(own)]
+        new = iter("0123456789abcdef"[v] if r == 16 else str(v) if r == 10 else chr(97 + v) for v, r in one + two)
+        upper = hexadecimal and value != value.lower() and value == value.upper()
+        return "".join((c2.upper() if c != c.lower() or upper else c2) if c.isascii() and c.isalnum() and (c2 := next(new)) else c for c in value)
+
+
+def test_pseudonyms_against_plain_python(spark):
+    p = Plain("test key")
+    for name in ("jane.doe7", "A_b-99", "x"):
+        assert one(spark, f"to {name}@mail.example.com now") == f"to {p.chars('email', name)}@mail.example.com now"
+    for secret in ("abcdefghijklmnopqrst", "Abc-DEF_ghi-JKL-mno1", "abcdefghijklmnop"):
+        for head in ("password: ", 'api_key="', "TOKEN=", "secret = "):
+            assert one(spark, f"x {head}{secret} y") == f"x {head}{p.chars('secret', secret)} y"
+    for digest in ("0123456789abcdef" * 2, "0123456789ABCDEF" * 4):
+        assert one(spark, f"id {digest}.") == f"id {p.chars('secret', digest, True)}."
+    ip = p.pair("ip", 10 * 256 + 1, 2 * 256 + 3, 65536, 65536)
+    assert one(spark, "at 10.1.2.3!") == f"at {ip[0] // 256}.{ip[0] % 256}.{ip[1] // 256}.{ip[1] % 256}!"
+    area, rest = p.pair("ssn", 700 - 2, 11 * 9999 + 1233, 898, 99 * 9999)
+    assert one(spark, "ssn 700-12-1234") == f"ssn {area + 1 + (area >= 665):03d}-{rest // 9999 + 1:02d}-{rest % 9999 + 1:04d}"
+    body = p.chars("card", "411111111111111")
+    check = next(c for c in "0123456789" if luhn(body + c))
+    assert one(spark, "4111111111111111") == body + check
+    assert one(spark, "call +1 555 123 4567") == f"call +1{p.chars('phone', ' 555 123 4567')}"
+    for kept in ("no secret here at all", "password: short", "passwords abcdefghijklmnopqrst", "abcdefghijklmnopqrst"):
+        assert one(spark, kept) == kept
+
+
+def test_key_is_in_no_plan(spark, tmp_path):
+    df = spark.createDataFrame([(1, "4111111111111111")], "doc_id bigint, text string")
+    secret = "a very hidden key"
+    found = pii.pseudonymize(df, pii.Key(secret))
+    found.collect()
+    q = found._jdf.queryExecution()
+    assert secret not in q.toString() and secret not in q.executedPlan().toString() and secret not in q.simpleString() and secret not in repr(pii.Key(secret))
+    (tmp_path / "key").write_text(secret + "\n")
+    assert pii.pseudonymize(df, pii.Key(path=str(tmp_path / "key"))).first().text == found.first().text
+    with pytest.raises(ValueError):
+        pii.pseudonymize(df, pii.Key())
+
+
 def test_pii_edges(spark, texts):
     out = pii.pseudonymize(extended(texts(EDGE)), KEY, count_col="n")
     assert sorted((r.doc_id is None, r.doc_id or 0, r.text or "") for r in out.collect()) == sorted((d is None, d or 0, t or "") for d, t in EDGE)
@@ -402,6 +472,67 @@ def test_chat_links_and_orders(spark):
     assert chat.link_calls(df.limit(0), schemas).count() == 0
 
 
+def levels_by_hand(calls):
+    """calls: {id: (turn, result turn or None, ids it refers to)}: {id: (level, place)}."""
+    out, left = {}, dict(calls)
+    while True:
+        ready = [c for c, (_, _, needs) in left.items() if not any(n in left for n in needs if n in calls)]
+        if not ready:
+            break
+        for c in ready:
+            turn, _, needs = left[c]
+            known = [n for n in needs if n in calls]
+            out[c] = (1 + max((out[n][0] for n in known), default=-1), max([turn, *(max(out[n][1], calls[n][1] or 0) for n in known)]))
+        for c in ready:
+            del left[c]
+    return out | {c: (None, t) for c, (t, _, _) in left.items()}
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_chat_order_against_brute_force(spark, seed):
+    rng = random.Random(seed)
+    rows, want = [], {}
+    for conv in range(8):
+        n, calls = rng.randint(2, 9), {}
+        turns = rng.sample(range(100), 2 * n)
+        for k in range(n):
+            needs = rng.sample(range(n + 1), rng.choice([0, 0, 1, 2])) if conv != 3 else [(k + 1) % n]
+            answered = rng.random() < 0.7
+            calls[k] = (turns[2 * k], turns[2 * k + 1] if answered else None, [x for x in needs if x != k])
+            rows.append((conv, turns[2 * k], "assistant", None, str(k), f"tool{k}", json.dumps({"z": [f"$result:{x}" for x in calls[k][2]], "a": k}), None))
+            if answered:
+                rows.append((conv, turns[2 * k + 1], "tool", "x" * rng.choice([0, 5, 50_000]), None, None, None, str(k)))
+        want |= {(conv, str(k)): v for k, v in levels_by_hand(calls).items()}
+    schema = "conv_id bigint, turn bigint, role string, text string, call_id string, call_name string, call_arguments string, result_of string"
+    schemas = {f"tool{k}": {"properties": {"a": "integer", "z": "array"}, "required": ["a"]} for k in range(0, 9, 2)}
+    df = spark.createDataFrame(rows, schema)
+    out = chat.link_calls(df, schemas).collect()
+    assert {(r.conv_id, r.call_id): (r.level, r.place) for r in out if r.kind == "call"} == want
+    for conv in range(8):
+        order = sorted((r for r in out if r.conv_id == conv and r.level is not None), key=lambda r: (r.place, r.level, r.kind == "result", r.turn))
+        seen = set()
+        for r in order:
+            if r.kind == "result":
+                assert ("call", r.call_id) in seen
+            else:
+                args = json.loads(r.line)["arguments"]
+                assert list(args) == ["a", "z"] and r.valid == (int(r.call_id) % 2 == 0)
+                answers = {x.call_id for x in order if x.kind == "result"}
+                assert all(("result" if n[8:] in answers else "call", n[8:]) in seen for n in args["z"] if any(x.call_id == n[8:] for x in order))
+            seen.add((r.kind, r.call_id))
+    many = schemas | {f"other{k}": {} for k in range(300)}
+    assert sorted((r.conv_id, r.turn, str(r.valid), r.line) for r in chat.link_calls(df, many).collect()) == sorted((r.conv_id, r.turn, str(r.valid), r.line) for r in out)
+    twice = chat.link_calls(df.unionByName(df), schemas).collect()
+    assert sorted((r.conv_id, r.turn, r.kind, r.status, str(r.level), r.place, r.line) for r in twice) == sorted(2 * [(r.conv_id, r.turn, r.kind, r.status, str(r.level), r.place, r.line) for r in out])
+
+
+def test_chat_joins_by_hash(spark):
+    df = spark.read.parquet("/root/testdata/sf0.001/conversations.parquet")
+    found = chat.link_calls(chat.conversations_as_calls(df), chat.REPLY_SCHEMA)
+    plan = found._jdf.queryExecution().toString()
+    assert "ShuffledHashJoin" in plan and "SortMergeJoin" not in plan and not re.search("Python|Arrow|Pandas", plan)
+
+
 # --- 10 URLs
 def test_url_rules_against_every_rule(spark):
     urls = ["http://a.Example.NET/en/1?x#y", "https://example.net/de/", "http://example.net", "http://net/", "http://x.org/fr/2", "http://x.org/frx", "http://example.com/de/1", "http://notexample.com/de/1", "http://www.cheap-pills.example.com/en/1", "x", "", None, "http://host.net?q=/en/", "ftp://a://b.net/", "HTTP://SPAM-FARM.example.org", "http://cheap-pillsx.example.com/"]
