@@ -45,11 +45,6 @@ def plan_for(n_bytes: int, hashes_per_byte: float) -> Plan:
     return Plan(max(1, -(-n_bytes // CHUNK_BYTES)), max(0, int(np.ceil(np.log2(max(1.0, hashes / BUCKET_HASHES))))))
 
 
-def with_chunk(df: DataFrame, plan: Plan) -> DataFrame:
-    """Adds `chunk`; rows are numbered as they are read, so that equal rows don't meet in one chunk."""
-    return df.withColumn("chunk", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(plan.chunks)))
-
-
 PACKED = "chunk bigint, ids binary, ends binary, valid binary, texts binary, size bigint"
 _PACKED = pa.schema([("chunk", pa.int64()), ("ids", pa.binary()), ("ends", pa.binary()), ("valid", pa.binary()), ("texts", pa.binary()), ("size", pa.int64())])
 

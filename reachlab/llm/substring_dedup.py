@@ -3,14 +3,18 @@
 Every document is cut into non-overlapping reference blocks of 7 words. Each window of 13 words that occurs twice holds a
 whole reference block of either document, so probing the index of blocks with every rolling window of 7 words finds an
 anchor in every repeat. Blocks and probes meet by their hashes; an anchor counts where its words occur in at least two
-documents and are a block of one. From the anchors hits grow: all windows of 13 words around an anchor are compared by
-their own 64-bit hashes with those of other documents, and runs of windows that repeat are the maximal exact repeats.
-A window is removed where a document with a smaller id holds it too.
+documents and are a block of one. From the anchors hits grow over all windows of 13 words that hold one, as long as
+their words are those of another document's window; runs of such windows are the maximal exact repeats. Words are
+compared by a 128-bit cryptographic digest of the window's own bytes, so that no text goes by an accident of hashing:
+among 10^12 windows the odds of one false match are 10^-15. A window is removed where a document with a smaller id
+holds it too. The texts are dealt into chunks and written down first, so that every step, and a step that runs again,
+sees the same chunks.
 """
 
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -19,13 +23,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from reachlab.llm import exchange as X
-from reachlab.llm.common import text_bytes
+from reachlab.llm.common import cut, release, text_bytes
 from reachlab.llm.words import buffers, from_planes, planes, window_hashes, windows_inside, word_hashes
 
 WINDOW = 13
 #: Words of a block: a window of 2 * 7 - 1 words always holds a whole one.
 BLOCK = 7
-#: Bytes of a block's hash and of a window's, besides the bits that their bucket stands for.
+#: Bytes of a block's hash and of the first half of a window's digest, besides the bits that their bucket stands for.
 PROBE_BYTES, WINDOW_BYTES = 4, 8
 
 
@@ -50,6 +54,21 @@ class _Chunk:
         several = np.maximum.reduceat(doc, self.begins) != np.minimum.reduceat(doc, self.begins)
         return np.logical_or.reduceat(is_block, self.begins) + np.uint8(2) * several
 
+    def digests(self, at: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
+        """Two 64-bit halves of a digest of each window's words, joined by single spaces."""
+        if not len(at):
+            return np.empty(0, np.uint64), np.empty(0, np.uint64)
+        sizes = self.ends - self.starts
+        begin = np.cumsum(sizes + 1) - sizes - 1
+        joined = np.full(int(begin[-1] + sizes[-1] + 1), 32, np.uint8)
+        place = _places(self.starts, sizes)
+        joined[np.repeat(begin - self.starts, sizes) + place] = self.raw[place]
+        data = memoryview(joined.tobytes())
+        low, high = begin[at].tolist(), (begin[at + window - 1] + sizes[at + window - 1]).tolist()
+        made = b"".join([hashlib.blake2b(data[a:b], digest_size=16).digest() for a, b in zip(low, high, strict=True)])
+        halves = np.frombuffer(made, "<u8").reshape(-1, 2)
+        return halves[:, 0].copy(), halves[:, 1].copy()
+
     def around(self, anchors: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
         """Hashes of the windows that hold an anchor (a flag per distinct probe): their first words, their documents."""
         sizes = np.diff(self.begins, append=len(self.order))
@@ -61,6 +80,12 @@ class _Chunk:
         return at[held], doc[held]
 
 
+def _places(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """starts[0], starts[0] + 1, ..., sizes[0] of them, then starts[1], ..."""
+    ends = np.cumsum(sizes)
+    return np.arange(ends[-1]) + np.repeat(starts - ends + sizes, sizes)
+
+
 def _pack_notes(x: np.ndarray) -> bytes:
     return np.packbits(x & 1).tobytes() + np.packbits(x >> 1).tobytes()
 
@@ -73,12 +98,21 @@ def _anchored(group: np.ndarray, row: np.ndarray, notes: list[bytes]) -> np.ndar
     return ((held > 1) & (np.bincount(group, weights=is_block) > 0))[group]
 
 
+def _pack_windows(x: np.ndarray) -> bytes:
+    return planes(np.ascontiguousarray(x[:, 0])) + planes(np.ascontiguousarray(x[:, 1]))
+
+
 def _earlier(group: np.ndarray, row: np.ndarray, notes: list[bytes]) -> np.ndarray:
-    """Whether another chunk holds the window in a document with a smaller id than all in this one."""
-    ids = np.concatenate([from_planes(n, "<i8") for n in notes])
-    least = np.full(group.max() + 1, np.iinfo(np.int64).max)
-    np.minimum.at(least, group, ids)
-    return least[group] < ids
+    """Whether another chunk holds the window in a document with a smaller id than all in this one. Notes hold the ids and
+    the second halves of the digests; group tells the first ones apart."""
+    ids = np.concatenate([from_planes(n[: len(n) // 2], "<i8") for n in notes])
+    second = np.concatenate([from_planes(n[len(n) // 2 :], "<i8") for n in notes])
+    order = np.lexsort((ids, second, group))
+    begins = np.concatenate(([True], (np.diff(group[order]) != 0) | (np.diff(second[order]) != 0)))
+    least = ids[order][np.flatnonzero(begins)][np.cumsum(begins) - 1]
+    out = np.empty(len(ids), bool)
+    out[order] = least < ids[order]
+    return out
 
 
 def dedup_substrings(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, block: int = BLOCK, keep_text: bool = False) -> DataFrame:
@@ -91,46 +125,57 @@ def dedup_substrings(df: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     if 2 * block - 1 > window:
         raise ValueError(f"blocks of {block} words don't anchor windows of {window}")
     plan = X.plan_for(text_bytes(df, text_col), 0.17)
-    docs = X.with_chunk(df.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")), plan)
+    chunks = cut(X.packed_chunks(df.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))))
     last = np.iinfo(np.int64).max
 
     def ids_of(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
         column = table["doc_id"].combine_chunks()
         return np.asarray(column.fill_null(last)), np.asarray(column.is_valid())
 
-    def ask_probes(table: pa.Table) -> pa.Table:
-        c = _Chunk(table, block)
-        return X.ask(table["chunk"][0].as_py(), c.ranked, c.notes(*ids_of(table)), plan, PROBE_BYTES, _pack_notes)
+    def ask_probes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for chunk, table in X.unpacked(batches):
+            c = _Chunk(table, block)
+            yield from X.ask(chunk, c.ranked, c.notes(*ids_of(table)), plan, PROBE_BYTES, _pack_notes).to_batches()
+            del c, table
+        release()
 
     def answer_probes(asked: pa.Table) -> pa.Table:
         return X.answer(asked, PROBE_BYTES, _anchored, X.pack_bits)
 
     def candidates(table: pa.Table, anchors: pa.Table) -> tuple:
+        """The chunk, its windows around anchors, the distinct ones among them, and the smallest id that has each."""
         c = _Chunk(table, block)
         at, doc = c.around(X.read_answers(anchors, c.ranked, plan, X.read_bits, "bool"), window)
-        hashes = window_hashes(c.words, window)[at] if len(at) else np.empty(0, np.uint64)
-        ranked, order, begins = X.distinct(hashes)
+        one, two = c.digests(at, window)
+        order = np.lexsort((two, one))
+        begins = np.flatnonzero(np.concatenate(([True], (np.diff(one[order]) != 0) | (np.diff(two[order]) != 0)))) if len(order) else np.empty(0, np.int64)
         ids = ids_of(table)[0]
-        least = np.minimum.reduceat(ids[doc][order], begins) if len(ranked) else np.empty(0, np.int64)
-        return c, at, doc, ids, ranked, order, begins, least
+        least = np.minimum.reduceat(ids[doc][order], begins) if len(begins) else np.empty(0, np.int64)
+        return c, at, doc, ids, one[order][begins], two[order][begins], order, begins, least
 
-    def ask_windows(table: pa.Table, anchors: pa.Table) -> pa.Table:
-        if not len(table):
-            return X._ASKED.empty_table()
-        _, _, _, _, ranked, _, _, least = candidates(table, anchors)
-        return X.ask(table["chunk"][0].as_py(), ranked, least, plan, WINDOW_BYTES, planes)
+    def ask_windows(packed: pa.Table, anchors: pa.Table) -> pa.Table:
+        out = [X._ASKED.empty_table()]
+        for chunk, table in X.unpacked(packed.to_batches()):
+            *_, one, two, _, _, least = candidates(table, anchors)
+            out.append(X.ask(chunk, one, np.stack([least, two.view(np.int64)], axis=1), plan, WINDOW_BYTES, _pack_windows))
+        release()
+        return pa.concat_tables(out)
 
     def answer_windows(asked: pa.Table) -> pa.Table:
         return X.answer(asked, WINDOW_BYTES, _earlier, X.pack_bits)
 
     out_schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_words", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("kept_sha256", T.StringType())] + [T.StructField("text", T.StringType())] * keep_text)
 
-    def remove(table: pa.Table, answers: pa.Table) -> pa.Table:
-        fields = [("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept_sha256", pa.string())] + [("text", pa.string())] * keep_text
-        if not len(table):
-            return pa.schema(fields).empty_table()
+    fields = [("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept_sha256", pa.string())] + [("text", pa.string())] * keep_text
+
+    def remove(packed: pa.Table, answers: pa.Table) -> pa.Table:
+        out = [pa.schema(fields).empty_table()] + [removed(table, answers) for _, table in X.unpacked(packed.to_batches())]
+        release()
+        return pa.concat_tables(out)
+
+    def removed(table: pa.Table, answers: pa.Table) -> pa.Table:
         second = np.asarray(answers["second"].combine_chunks(), dtype=bool) if len(answers) else np.empty(0, bool)
-        c, at, doc, ids, ranked, order, begins, least = candidates(table, answers.filter(pa.array(~second)))
+        c, at, doc, ids, ranked, _, order, begins, least = candidates(table, answers.filter(pa.array(~second)))
         gone = np.zeros(len(c.words) + 1, np.int64)
         if len(ranked):
             before = X.read_answers(answers.filter(pa.array(second)), ranked, plan, X.read_bits, "bool")
@@ -143,7 +188,7 @@ def dedup_substrings(df: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         stays = np.cumsum(gone)[:-1] == 0
         raw = memoryview(c.raw.tobytes())
         starts, ends = c.starts.tolist(), c.ends.tolist()
-        digests, texts, removed = [], [], []
+        digests, texts, n_removed = [], [], []
         first = c.first.tolist()
         kept_before = np.concatenate(([0], np.cumsum(stays)))
         for k in range(c.n):
@@ -152,12 +197,12 @@ def dedup_substrings(df: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             which = range(low, high) if n_kept == high - low else (np.flatnonzero(stays[low:high]) + low).tolist()
             kept = b" ".join([raw[starts[w] : ends[w]] for w in which])
             digests.append(hashlib.sha256(kept).hexdigest())
-            removed.append(high - low - n_kept)
+            n_removed.append(high - low - n_kept)
             if keep_text:
                 texts.append(kept.decode("utf-8", "replace"))
-        return pa.table([table["doc_id"].combine_chunks(), np.diff(c.first), pa.array(removed, pa.int64()), digests] + [texts] * keep_text, schema=pa.schema(fields))
+        return pa.table([table["doc_id"].combine_chunks(), np.diff(c.first), pa.array(n_removed, pa.int64()), digests] + [texts] * keep_text, schema=pa.schema(fields))
 
-    first = docs.groupBy("chunk").applyInArrow(ask_probes, X.ASKED).groupBy("bucket").applyInArrow(answer_probes, X.ANSWERED)
-    second = docs.groupBy("chunk").cogroup(first.groupBy("chunk")).applyInArrow(ask_windows, X.ASKED).groupBy("bucket").applyInArrow(answer_windows, X.ANSWERED)
+    first = cut(chunks.mapInArrow(ask_probes, X.ASKED).groupBy("bucket").applyInArrow(answer_probes, X.ANSWERED))
+    second = chunks.groupBy("chunk").cogroup(first.groupBy("chunk")).applyInArrow(ask_windows, X.ASKED).groupBy("bucket").applyInArrow(answer_windows, X.ANSWERED)
     both = first.withColumn("second", F.lit(False)).unionByName(second.withColumn("second", F.lit(True)))
-    return docs.groupBy("chunk").cogroup(both.groupBy("chunk")).applyInArrow(remove, out_schema)
+    return chunks.groupBy("chunk").cogroup(both.groupBy("chunk")).applyInArrow(remove, out_schema)

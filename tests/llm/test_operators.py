@@ -354,10 +354,56 @@ def test_token_tree_follows_edits():
 def test_token_count_edges(spark, texts):
     found = token_count.count_edited(token_count.sample_edits(extended(texts(EDGE)))).collect()
     assert len(found) == len(EDGE) and all(r.n_edits == 3 for r in found)
+    assert token_count.count_edited(token_count.sample_edits(texts([]))).count() == 0
     none = texts([(1, "a b"), (2, None)]).withColumn("edits", F.lit(None).cast(token_count.EDITS))
     assert {(r.doc_id, r.tokens_after) for r in token_count.count_edited(none).collect()} == {(1, 2), (2, 0)}
 
 
+def counts_by_hand(text, edits):
+    """Whole texts tokenized before and after, edits applied to a plain string."""
+    whole = lambda t: len(token_count.counter().encoding.encode_ordinary(t))
+    text, new = text or "", text or ""
+    for at, cut, put in edits:
+        at = min(max(at or 0, 0), len(new))
+        cut = min(max(cut or 0, 0), len(new) - at)
+        new = new[:at] + (put or "") + new[at + cut :]
+    return whole(text), whole(new), len(new), new
+
+
+def test_stored_trees_follow_an_edits_table(spark, texts, tmp_path):
+    rng = random.Random(12)
+    words = ["the", "don't", "Über", "x1y2", "...", "日本", "\n\n", "12345"]
+    rows = [(k, " ".join(rng.choice(words) for _ in range(rng.choice([0, 1, 90, 4000])))) for k in range(12)] + [(50, None), (51, "")]
+    token_count.with_trees(extended(texts(rows))).write.parquet(f"{tmp_path}/0")
+    now, schema = dict(rows), "doc_id bigint, seq bigint, at bigint, cut bigint, put string"
+    for step in range(2):
+        edits = {d: [(rng.randint(-3, 9000), rng.choice([0, 5, None, 300]), rng.choice(["", " new ", None, "'s 99"])) for _ in range(rng.randint(1, 4))] for d in [*range(0, 12, 2), 50, 51]}
+        table = spark.createDataFrame([(d, n, *e) for d, es in edits.items() for n, e in enumerate(es)] + [(999, 0, 1, 1, "x")], schema).orderBy(F.rand(3))
+        stored = spark.read.parquet(f"{tmp_path}/{step}")
+        new = token_count.apply_edits(stored, table, keep_text=True)
+        found = {r.doc_id: r for r in new.collect()}
+        assert set(found) == set(edits)
+        for d, es in edits.items():
+            before, after, chars, text = counts_by_hand(now[d], es)
+            r = found[d]
+            assert (r.tokens_before, r.tokens_after, r.chars_after, r.text, r.n_edits) == (before, after, chars, text, len(es))
+            assert sum(r.tree.tokens) == after and sum(r.tree.chars) == chars
+            assert r.chars_reencoded < 6000 * len(es)
+            now[d] = text
+        rest = stored.where(~F.col("doc_id").isin(list(edits))).select("doc_id", "text", "tree")
+        rest.unionByName(new.select("doc_id", "text", "tree")).write.parquet(f"{tmp_path}/{step + 1}")
+    with pytest.raises(Exception, match="another text"):
+        token_count.apply_edits(stored.withColumn("text", F.lit("something else")), table).collect()
+
+
+def test_count_edited_against_brute_force(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    edited = token_count.sample_edits(docs)
+    want = {r.doc_id: counts_by_hand(r.text, [(e["at"], e["cut"], e["put"]) for e in r.edits]) for r in edited.collect()}
+    found = {r.doc_id: (r.tokens_before, r.tokens_after, r.chars_after, r.text) for r in token_count.count_edited(edited, keep_text=True).collect()}
+    assert found == want and len(want) >= 200
+
+
 # --- 7 substrings
 def removed_by_hand(rows):
     words = {d: re.findall(r"[^\x20\x09-\x0D]+", t or "") for d, t in rows}
@@ -404,6 +450,23 @@ def test_substring_edges(spark, texts):
     assert substring_dedup.dedup_substrings(texts([])).count() == 0
 
 
+def test_windows_with_equal_hashes_are_told_apart():
+    """The same first half of a digest does not make two windows one: the second half and the ids decide."""
+    group, row = np.array([0, 1, 0, 0, 1]), np.array([0, 0, 1, 2, 2])
+    notes = [substring_dedup._pack_windows(np.array(x, np.int64)) for x in ([[5, 77], [9, 4]], [[3, 88]], [[8, 77], [2, 4]])]
+    assert substring_dedup._earlier(group, row, notes).tolist() == [False, True, False, True, False]
+
+
+def test_digests_cover_the_words_alone():
+    import pyarrow as pa
+
+    table = pa.table({"text": pa.array(["a  b\tc d", "a b c\n\nd", "ab c d e"], pa.large_string())})
+    c = substring_dedup._Chunk(table, 2)
+    one, two = c.digests(c.first[:-1], 3)
+    want = [hashlib.blake2b(w, digest_size=16).digest() for w in (b"a b c", b"a b c", b"ab c d")]
+    assert [int(a).to_bytes(8, "little") + int(b).to_bytes(8, "little") for a, b in zip(one, two, strict=True)] == want
+
+
 # --- 8 near duplicates
 def test_near_duplicates_against_brute_force(spark, texts, monkeypatch):
     monkeypatch.setattr(exchange, "CHUNK_BYTES", 20_000)
