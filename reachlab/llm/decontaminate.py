@@ -4,7 +4,8 @@ Texts and test items are reduced to lower-case words with single spaces. An item
 a document by k = floor(rate * n) edits; cut into k + 1 pieces, at least one of them must occur unchanged. One
 automaton finds all pieces of all items in a single pass over a text. A hit grows upwards: the stretch for two, four, ...
 neighbouring pieces may have one edit less than it has pieces, and the whole item k edits; each step is verified by
-Myers' bit-parallel distance, here on integers of any length, so that items of any length need no special case.
+Myers' bit-parallel distance, here on integers of any length, so that items of any length need no special case. An item
+without a budget (under 10 characters at the usual rate) must be whole words of the document: `art` is not in `started`.
 """
 
 from __future__ import annotations
@@ -111,6 +112,8 @@ class Matcher:
                 pattern = self.items[number][1]
                 if number in best and best[number][0] == 0:
                     continue
+                if leaf.parent is None and (low[max(0, begin - 1) : begin].strip() or low[last + 1 : last + 2].strip()):
+                    continue  # a part of a word
                 node, ok = leaf, True
                 while (node := node.parent) is not None:
                     shift = begin - (leaf.start - node.start)
@@ -168,7 +171,11 @@ def contaminated(df: DataFrame, benchmark: DataFrame, text_col: str = "text", ke
 
 
 def drop_contaminated(df: DataFrame, benchmark: DataFrame, text_col: str = "text", rate: float = RATE) -> DataFrame:
-    """The rows whose text holds no test item, all columns as they are."""
+    """The rows whose text holds no test item, all columns as they are.
+
+    Null and empty texts stay, and so do rows with null ids; repeated rows stay or go together. An empty benchmark drops
+    nothing, an empty table gives no rows; columns may have any names, as only the text is read.
+    """
     at = df.columns.index(text_col)
 
     def one(df: DataFrame, items: list[tuple[int, str]]) -> DataFrame:

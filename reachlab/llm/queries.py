@@ -14,7 +14,7 @@ from reachlab.llm.common import table
 def op1_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = media.media_columns(table(spark, sf_dir, "documents"))
     feature = F.concat_ws(":", "n_frames", F.size("fingerprint"), F.md5(F.array_join("fingerprint", ",")))
-    return found.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", feature.alias("feature"))
+    return found.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", feature.alias("feature"), "fingerprint")
 
 
 #: Stands for a secret that a real run reads from its own store.

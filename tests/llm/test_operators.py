@@ -36,14 +36,56 @@ def test_media_round_trip(spark, texts):
     assert media.media_columns(texts([])).count() == 0
 
 
-def test_fingerprint_follows_a_tone():
-    t = np.arange(576 * 6)
-    tone = (128 + 100 * np.sin(2 * np.pi * 50 * t / 576)).astype(np.uint8)
-    codes = media.fingerprint(tone)
-    assert {int(c) >> 20 & 0xFFF for c in codes} == {50}
+def test_fingerprint_follows_tones():
+    """Two bursts, bin 50 and then bin 120, three steps apart: their pair is there, at the first one's time."""
+    n, t = media.FRAME * 8, np.arange(media.FRAME * 8)
+    burst = lambda f, at: np.sin(2 * np.pi * f * t / media.FRAME) * np.exp(-(((t - at) / 200.0) ** 2))
+    first, second = media.HOP * 8 + media.FRAME // 2, media.HOP * 11 + media.FRAME // 2
+    codes = media.fingerprint((128 + 60 * burst(50, first) + 60 * burst(120, second)).astype(np.uint8)[:n])
+    assert (8 << 32 | 50 << 20 | 120 << 8 | 3) in codes.tolist()
     assert (np.diff(codes >> 32) >= 0).all()
 
 
+def fingerprint_by_hand(raw):
+    """Frame by frame, bin by bin."""
+    frames = [np.frombuffer(raw[k : k + media.FRAME], np.uint8).astype(np.float32) for k in range(0, len(raw) - media.FRAME + 1, media.HOP)]
+    power = []
+    for x in frames:
+        y = np.fft.rfft(((x - x.mean()) * np.hanning(media.FRAME).astype(np.float32))[None, :], axis=1)[0]
+        power.append((y.real**2 + y.imag**2).tolist())
+    found = []
+    for k, p in enumerate(power):
+        for low, high in media.BANDS:
+            best = max(range(low, high), key=lambda f: p[f])
+            rest = lambda q: max(q[low:high])
+            if p[best] > 1e-3 and p[best] >= p[best - 1] and p[best] >= p[min(best + 1, len(p) - 1)]:
+                if all(p[best] > rest(q) for q in power[max(0, k - media.AROUND) : k]) and all(p[best] >= rest(q) for q in power[k + 1 : k + 1 + media.AROUND]):
+                    found.append((k, best))
+    return sorted(a << 32 | f << 20 | g << 8 | b - a for a, f in found for b, g in found if 1 <= b - a <= media.REACH)
+
+
+def test_fingerprint_against_brute_force():
+    rng = random.Random(9)
+    some = 0
+    for n in (1, 600, 5000, 40_000):
+        raw = media.pad("".join(rng.choice("the quick brown fox é ") for _ in range(n)).encode())
+        found = media.fingerprint(np.frombuffer(raw, np.uint8)).tolist()
+        assert found == fingerprint_by_hand(raw)
+        some += len(found)
+    assert some > 100
+
+
+def test_fingerprint_links_moved_excerpts(spark):
+    """The same text at another offset keeps a good part of its pairs, another text hardly any."""
+    docs = [r.text for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").where("length(text) > 6000").orderBy("doc_id").limit(12).collect()]
+    pairs = lambda raw: set((media.fingerprint(np.frombuffer(media.pad(raw), np.uint8)) & 0xFFFFFFFF).tolist())
+    whole = [pairs(d.encode()) for d in docs]
+    moved = [pairs(b"x" * (37 + 41 * k) + d.encode()) for k, d in enumerate(docs)]
+    same = np.mean([len(a & b) / len(a) for a, b in zip(whole, moved, strict=True)])
+    other = np.mean([len(a & b) / len(a) for a, b in zip(whole, moved[1:] + moved[:1], strict=True)])
+    assert same > 0.3 and other < 0.1 and same > 5 * other, (same, other)
+
+
 # --- 2 pseudonyms
 KEY = pii.Key("test key")
 
@@ -320,7 +362,10 @@ def test_contaminated_against_brute_force(spark, texts):
     for d, t in docs:
         for i, p in items:
             n = decontaminate.normal(p)
-            if n and t and (e := edit_distance_inside(n, decontaminate.normal(t))) <= int(0.1 * len(n)):
+            text = decontaminate.normal(t)
+            if n and len(n) < 10 and f" {n} " not in f" {text} ":
+                continue
+            if n and t and (e := edit_distance_inside(n, text)) <= int(0.1 * len(n)):
                 want[d, i] = e
     assert found == want and len(want) > 20
     kept = decontaminate.drop_contaminated(texts(docs), texts(items, "item_id bigint, text string"))
@@ -329,6 +374,17 @@ def test_contaminated_against_brute_force(spark, texts):
     assert decontaminate.contaminated(texts(docs), texts([], "item_id bigint, text string")).count() == 0
 
 
+def test_short_items_are_whole_words_and_rows_repeat(spark, texts):
+    items = texts([(1, "art"), (2, "a"), (3, "Art"), (4, None)], "item_id bigint, text string")
+    rows = [(1, "it started"), (2, "the art, of"), (2, "the art, of"), (None, "A start"), (3, "x " * 100_000 + "art"), (4, "art"), (5, "partart arts")]
+    df = texts(rows).withColumn("item_id", F.lit(99)).withColumn("edits", F.lit("x")).withColumn("ends", F.lit(0.5))
+    found = sorted((r.doc_id or 0, r.item_id, r.edits) for r in decontaminate.contaminated(df, items).collect())
+    assert found == [(0, 2, 0), (2, 1, 0), (2, 1, 0), (2, 3, 0), (2, 3, 0), (3, 1, 0), (3, 3, 0), (4, 1, 0), (4, 3, 0)]
+    kept = decontaminate.drop_contaminated(df, items)
+    assert kept.columns == df.columns and sorted(r.doc_id for r in kept.collect()) == [1, 5]
+    assert decontaminate.drop_contaminated(df, items.limit(0)).count() == len(rows)
+
+
 # --- 6 token counts
 def test_token_tree_follows_edits():
     count = token_count.counter()
