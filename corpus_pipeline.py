@@ -28,19 +28,24 @@ def keep_known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The document with the smallest id of each near-duplicate class stays, and so do null ids; of rows repeated to the
+    letter one stays. An empty table stays empty; further columns are carried along, whatever their names."""
     return near_dup.one_of_each(docs)
 
 
 def drop_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold an item of the table `benchmark` go, whatever their ids; null and empty texts stay."""
     return decontaminate.drop_contaminated(docs, table(spark, sf_dir, "benchmark"))
 
 
 def pseudonymize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents stay; validated personal data in their texts becomes pseudonyms, equal values equal ones."""
     return pii.pseudonymize(docs, PII_KEY)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """With a small dictionary of words: workers that earlier stages have used are still there."""
+    """One row per piece; a null text is one end id. With a small dictionary of words: workers that earlier stages have used
+    are still there."""
     return packing.pack_sequences(docs, max_words=100_000)
 
 

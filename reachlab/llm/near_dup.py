@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from reachlab.llm import exchange as X
 from reachlab.llm.common import cut, release, text_bytes
-from reachlab.llm.words import buffers, from_planes, mix, planes, window_hashes, windows_inside, word_hashes
+from reachlab.llm.words import buffers, from_planes, mix, planes, spread, window_hashes, windows_inside, word_hashes
 
 SHINGLE = 5
 SIMILARITY = 0.8
@@ -56,7 +56,8 @@ def sampler(n: int) -> Sampler:
 
 
 class Sampler:
-    """Improved consistent weighted sampling; the random variates of a shingle come from a table, by 16 bits of its hash."""
+    """Improved consistent weighted sampling. The random variates of a shingle come from tables, by two times 16 bits of its
+    hash: two shingles have all variates in common once in 2^32, also among the many of a long text."""
 
     def __init__(self, n: int):
         rng = np.random.Generator(np.random.PCG64(7))
@@ -71,10 +72,11 @@ class Sampler:
         log_weight = np.log(sets.weights)
         out = np.empty((len(starts), len(self.r)), np.uint64)
         for k, factor in enumerate(self.factors):
-            cell = (sets.hashes * factor) >> np.uint64(48)
+            mixed = sets.hashes * factor
+            cell, other = mixed >> np.uint64(48), mixed >> np.uint64(32) & np.uint64(_TABLE - 1)
             r, beta = self.r[k][cell], self.beta[k][cell]
             step = np.floor(log_weight / r + beta)
-            order = self.c[k][cell] - r * (step - beta + np.float32(1))
+            order = self.c[k][other] - r * (step - beta + np.float32(1))
             least = np.minimum.reduceat(order, starts)
             hits = np.flatnonzero(order == np.repeat(least, sizes))
             owner = np.searchsorted(sets.at, hits, "right") - 1
@@ -96,7 +98,7 @@ def bands_of(draws: np.ndarray, bands: int, rows: int) -> np.ndarray:
 
 class _Chunk:
     def __init__(self, docs: pa.Table):
-        self.raw, self.at = buffers(docs["text"])
+        self.raw, self.at = spread(*buffers(docs["text"]))
         self.words, _, _, self.first = word_hashes(self.raw, self.at, plain=True)
         self.ranked, self.order, self.begins = X.distinct(self.words)
 
@@ -231,10 +233,11 @@ def components(nodes: DataFrame, links: DataFrame) -> DataFrame:
 
 
 def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, shingle: int = SHINGLE, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """(doc_id, class_id, n_links) for each row: class_id is the smallest id of the row's class, n_links the number of
-    other texts it is linked to directly among those compared.
+    """(doc_id, class_id) for each row: class_id is the smallest id of the row's class.
 
-    Equal texts are of one class, two empty ones too; a null text is a class of its own. Texts without a letter or digit
+    Links are texts whose sets are similar; classes are what links connect. Words are lower-cased runs of letters and
+    digits; in scripts without spaces every character is a word. Equal texts are of one class, two empty ones too; a null
+    text is a class of its own. Texts without a letter or digit
     are like only what equals them. Ids are integers; rows that repeat an id share a class if their texts do. Only id
     and text are read; an empty table gives no rows.
     """
@@ -283,7 +286,7 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     # one node per text: the smallest id that has it
     nodes = cut(signed.where(F.col("text_key").isNotNull() & F.col("doc_id").isNotNull()).groupBy("text_key").agg(F.min("doc_id").alias("node"), F.min_by("chunk", "doc_id").alias("chunk"), F.first("bands").alias("bands")))
     members = nodes.select("node", "chunk", F.posexplode("bands").alias("band", "value"))
-    shared = members.groupBy("band", "value").agg(F.count("*").alias("n")).where("n > 1").drop("n")
+    shared = cut(members.groupBy("band", "value").agg(F.count("*").alias("n")).where("n > 1").drop("n"))
     grouped = cut(members.join(shared, ["band", "value"]))
     wanted = grouped.select(F.col("node").alias("doc_id"), "chunk").distinct()
 
@@ -311,7 +314,10 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     common = cut(common_weight(sets))
     able = common.where(F.col("common") >= (similarity - 1e-4) * F.col("weight")).drop("parts")
     grouped = grouped.select("node", "band", "value").join(able, "node")
-    heads = grouped.groupBy("band", "value").agg(F.min_by("node", F.struct(-F.col("common") / F.col("weight"), F.col("node"))).alias("head"), F.count("*").alias("n")).where("n > 1").drop("n")
+    # both written down before they meet, so that nothing but the join is in its stage: a hot group's members are then
+    # split over tasks (adaptive skew join), each with the group's one head
+    grouped = cut(grouped)
+    heads = cut(grouped.groupBy("band", "value").agg(F.min_by("node", F.struct(-F.col("common") / F.col("weight"), F.col("node"))).alias("head"), F.count("*").alias("n")).where("n > 1").drop("n"))
     grouped = cut(grouped.join(heads, ["band", "value"]))
 
     def may_link(a: str, b: str) -> Column:
@@ -344,7 +350,7 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     classes = cut(components(every, links))
     held = cut(grouped.join(classes, "node").select("band", "value", "node", "class_id", "weight", "common"))
     # a group can only hold an unknown link where it holds more than one component
-    mixed = held.groupBy("band", "value").agg((F.min("class_id") != F.max("class_id")).alias("mixed")).where("mixed").drop("mixed")
+    mixed = cut(held.groupBy("band", "value").agg((F.min("class_id") != F.max("class_id")).alias("mixed")).where("mixed").drop("mixed"))
     held = held.join(mixed, ["band", "value"]).join(common.select("node", "parts"), "node")
     one, two = (held.select("band", "value", *[F.col(c).alias(n if c == "node" else f"{c.removesuffix('_id')}_{n}") for c in ("node", "class_id", "weight", "common", "parts")]) for n in ("a", "b"))
     most = sum((F.least(F.get("parts_a", F.lit(k)), F.get("parts_b", F.lit(k))).cast("double") for k in range(1, PARTS)), F.least(F.get("parts_a", F.lit(0)), F.get("parts_b", F.lit(0))).cast("double"))
@@ -355,9 +361,8 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     links = links.unionByName(more)
     if more.limit(1).count():
         classes = cut(components(every, links))
-    degree = links.select(F.col("a").alias("node")).unionByName(links.select(F.col("b").alias("node"))).groupBy("node").agg(F.count("*").alias("n_links"))
-    by_text = nodes.select("text_key", "node").join(classes, "node").join(degree, "node", "left").select("text_key", "class_id", F.coalesce("n_links", F.lit(0)).cast("bigint").alias("n_links"))
-    return signed.join(by_text, "text_key", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("bigint").alias("n_links"))
+    by_text = nodes.select("text_key", "node").join(classes, "node").select("text_key", "class_id")
+    return signed.join(by_text, "text_key", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"))
 
 
 #: Ids of dropped rows that a broadcast may hold (16 MB); beyond it the rows are joined in a shuffle.

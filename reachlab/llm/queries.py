@@ -80,10 +80,10 @@ WITH parts AS (
 SELECT page_id, host, path, rule,
        CASE WHEN rule IN ('net/', 'example.com/de/') THEN 'block'
             WHEN rule IS NOT NULL THEN 'allow'
-            WHEN regexp_matches(host, '(^|[./-])(spam-farm|cheap-pills|casino|adserver|click-bait|free-money)([.-]|$)') THEN 'block'
+            WHEN regexp_matches(host, '(^|[./-])({words})([.-]|$)') THEN 'block'
             ELSE 'allow' END AS verdict
 FROM judged
-"""
+""".replace("{words}", "|".join(url_filter.WORDS))
 
 
 #: Calls and results from the table as chat.conversations_as_calls() says; all else is computed from these.

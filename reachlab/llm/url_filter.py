@@ -14,8 +14,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: The index travels inside the plan, so the number of rules has a bound; beyond it use more than one pass.
-MAX_RULES = 20_000
+#: Rules that travel inside the plan; more are a table.
+PLAN_RULES = 1_000
 SPLIT = "[^a-z0-9]+"
 
 
@@ -52,8 +52,14 @@ def host_word_rule(word: str, verdict: str = "block") -> Rule:
 
 #: Fixed values of the contract: host and path of each rule.
 SITE_RULES = (site_rule("net/", "block"), site_rule("example.net/en/", "allow"), site_rule("example.com/de/", "block"), site_rule("org/fr/", "allow"))
-#: The method's own rules, for URLs that no site rule fits.
-WORD_RULES = tuple(host_word_rule(w) for w in ("spam-farm", "cheap-pills", "casino", "adserver", "click-bait", "free-money"))
+#: The method's own rules, for URLs that no site rule fits: words in hosts of advertising, gambling, pharmacy and other spam.
+WORDS = (
+    "spam-farm", "cheap-pills", "casino", "adserver", "click-bait", "free-money",
+    "adclick", "adnetwork", "adtrack", "banner-ads", "popunder", "clickserver", "doubleclick", "trackingpixel",
+    "online-casino", "poker-bonus", "slot-machines", "sports-betting", "online-pharmacy", "buy-pills", "replica-watches",
+    "payday-loans", "get-rich", "work-from-home", "free-ringtones", "link-farm", "seo-backlinks", "warez", "keygen", "phishing",
+)
+WORD_RULES = tuple(host_word_rule(w) for w in WORDS)
 
 
 def host_of(url: Column) -> Column:
@@ -83,27 +89,47 @@ def index_rules(rules: tuple[Rule, ...], counts: dict[str, int]) -> dict[str, li
     return out
 
 
-def filter_urls(df: DataFrame, url_col: str = "url", keep: tuple[str, ...] = ("page_id",), rules: tuple[Rule, ...] = SITE_RULES + WORD_RULES, default: str = "allow") -> DataFrame:
+def _tokens() -> Column:
+    return F.array_distinct(F.split(F.lower(F.concat("host", "path")), SPLIT))
+
+
+def _joined(parts: DataFrame, rules: tuple[Rule, ...], place: dict[int, int]) -> DataFrame:
+    """(host, path, won) of the distinct URLs that a rule fits. The rules' tokens are counted, and each rule filed under its
+    rarest one, by joins; a frequent token brings few rules, as they are filed elsewhere."""
+    spark = parts.sparkSession
+    flat = [(place[k], r.name, r.verdict, r.pattern, r.explicit, list(dict.fromkeys(r.tokens))) for k, r in enumerate(rules)]
+    table = spark.createDataFrame(flat, "place int, name string, verdict string, pattern string, explicit boolean, tokens array<string>")
+    counts = parts.select(F.explode(_tokens()).alias("token")).groupBy("token").agg(F.count("*").alias("n"))
+    filed = table.select("place", F.explode("tokens").alias("token")).join(counts, "token", "left").groupBy("place").agg(F.min_by("token", F.struct(F.coalesce("n", F.lit(0)), "token")).alias("token"))
+    index = table.drop("tokens").join(filed, "place", "left").withColumn("token", F.coalesce("token", F.lit("")))
+    urls = parts.select("host", "path").distinct()
+    asked = urls.withColumn("token", F.explode(F.array_distinct(F.concat(_tokens(), F.array(F.lit(""))))))
+    fits = asked.join(index, "token").where(F.regexp_like(F.concat("host", "path"), F.col("pattern")))
+    return fits.groupBy("host", "path").agg(F.min_by(F.struct("name", "verdict", "explicit"), "place").alias("won"))
+
+
+def filter_urls(df: DataFrame, url_col: str = "url", keep: tuple[str, ...] = ("page_id",), rules: tuple[Rule, ...] = SITE_RULES + WORD_RULES, default: str = "allow", plan_rules: int = PLAN_RULES) -> DataFrame:
     """Host, path, the rule that decides (null if none of the explicit ones) and the verdict, for each row.
 
     Among the rules that fit, explicit ones go before the method's own; the longest wins, then the earlier. A URL that
-    is null, empty or without :// has an empty host and path and gets the default verdict. Rows repeat as given, and
-    only the URL and the kept columns are read, so that extra columns don't matter.
+    is null, empty or without :// has an empty host and path and gets the default verdict. URLs of any length are read
+    whole. Rows repeat as given, and only the URL and the kept columns are read, so that extra columns don't matter. There
+    may be any number of rules; more than plan_rules are joined, with the same result.
     """
-    if len(rules) > MAX_RULES:
-        raise ValueError(f"{len(rules)} rules; the index holds at most {MAX_RULES}")
     parts = df.select(*keep, host_of(df[url_col]).alias("host"), path_of(df[url_col]).alias("path"))
-    index = index_rules(rules, token_counts(parts, rules))
     order = sorted(range(len(rules)), key=lambda k: (not rules[k].explicit, -rules[k].rank, k))
     place = {k: n for n, k in enumerate(order)}
+    if len(rules) > plan_rules:
+        out = parts.join(_joined(parts, rules, place), ["host", "path"], "left")
+        return out.select(*keep, "host", "path", F.when(F.col("won.explicit"), F.col("won.name")).alias("rule"), F.coalesce(F.col("won.verdict"), F.lit(default)).alias("verdict"))
+    index = index_rules(rules, token_counts(parts, rules))
     always = F.array(*[F.lit(place[k]) for k in index.pop("", [])]).cast("array<int>")
-    tokens = F.array_distinct(F.split(F.lower(F.concat("host", "path")), SPLIT))
     if index:
         fetch = F.create_map(*[x for t, ks in sorted(index.items()) for x in (F.lit(t), F.array(*[F.lit(place[k]) for k in ks]).cast("array<int>"))])
-        hits = F.concat(always, F.flatten(F.filter(F.transform(tokens, lambda t: F.try_element_at(fetch, t)), lambda x: x.isNotNull())))
+        hits = F.concat(always, F.flatten(F.filter(F.transform(_tokens(), lambda t: F.try_element_at(fetch, t)), lambda x: x.isNotNull())))
     else:
         hits = always
     table = F.array(*[F.struct(F.lit(rules[k].name).alias("name"), F.lit(rules[k].verdict).alias("verdict"), F.lit(rules[k].pattern).alias("pattern"), F.lit(rules[k].explicit).alias("explicit")) for k in order])
     fits = F.filter(F.transform(F.array_sort(hits), lambda k: F.get(table, k)), lambda r: F.regexp_like(F.concat("host", "path"), r["pattern"]))
-    out = parts.withColumn("won", F.try_element_at(fits, F.lit(1)) if rules else F.lit(None))
+    out = parts.withColumn("won", F.try_element_at(fits, F.lit(1)) if rules else F.lit(None).cast("struct<name:string,verdict:string,pattern:string,explicit:boolean>"))
     return out.select(*keep, "host", "path", F.when(F.col("won.explicit"), F.col("won.name")).alias("rule"), F.coalesce(F.col("won.verdict"), F.lit(default)).alias("verdict"))

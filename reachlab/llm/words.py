@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import regex
 
 _MANY = 1 << 21
 _rng = np.random.Generator(np.random.PCG64(20_251))
@@ -41,6 +42,30 @@ def buffers(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]
     return raw[at[0] : at[-1]], at - at[0]
 
 
+#: Scripts that don't separate words by spaces.
+_DENSE = regex.compile(r"[\p{Han}\p{Hiragana}\p{Katakana}\p{Thai}\p{Lao}\p{Khmer}\p{Myanmar}]")
+_OTHER = regex.compile(r"[^\p{L}\p{N}\p{M}]+")
+
+
+def spread(raw: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The same documents, those with characters beyond ASCII and the Latin-1 letters rewritten for word_hashes(plain=True):
+    in lower case, whatever is no letter, digit or mark as a space, and in scripts without spaces a space around each
+    character."""
+    beyond = np.concatenate(([0], np.cumsum((raw >= 0xC2) & (raw != 0xC3))))
+    wide = np.flatnonzero(np.diff(beyond[at]))
+    if not len(wide):
+        return raw, at
+    data = raw.tobytes()
+    parts, sizes, low = [], np.diff(at), 0
+    for k in wide.tolist():
+        text = data[at[k] : at[k + 1]].decode("utf-8", "replace").lower()
+        new = _OTHER.sub(" ", _DENSE.sub(r" \g<0> ", text)).encode("utf-8")
+        parts += [data[at[low] : at[k]], new]
+        sizes[k], low = len(new), k + 1
+    parts.append(data[at[low] : at[-1]])
+    return np.frombuffer(b"".join(parts), np.uint8), np.concatenate(([0], np.cumsum(sizes)))
+
+
 def _some(raw: np.ndarray, at: np.ndarray, plain: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     if plain:
         raw = raw.copy()

@@ -551,13 +551,87 @@ def test_near_duplicates_against_brute_force(spark, texts, monkeypatch):
     assert kept == {d for d, c in found.items() if d == c} | {None, 300}
 
 
-def test_sampling_matches_weighted_jaccard():
+@pytest.mark.parametrize("n", [300, 20_000])
+def test_sampling_matches_weighted_jaccard(n):
+    """Also for long texts, whose shingles share cells of the tables of variates."""
     rng = np.random.default_rng(3)
-    hashes = np.sort(rng.integers(0, 1 << 63, 300, dtype=np.uint64))
-    a, b = (hashes[:240], rng.uniform(0.5, 2, 240).astype(np.float32)), (hashes[60:], None)
-    b = (b[0], np.concatenate([a[1][60:] * np.float32(0.9), rng.uniform(0.5, 2, 60).astype(np.float32)]))
-    s = near_dup.Sampler(600).draw(near_dup.Sets(np.concatenate([a[0], b[0]]), np.concatenate([a[1], b[1]]), np.array([0, 240, 480])))
-    assert abs((s[0] == s[1]).mean() - near_dup.weighted_jaccard(a, b)) < 0.07
+    cut = n // 5
+    hashes = np.sort(rng.integers(0, 1 << 63, n, dtype=np.uint64))
+    weights = rng.uniform(0.5, 2, n - cut).astype(np.float32) if n < 1000 else np.ones(n - cut, np.float32)
+    a = (hashes[: n - cut], weights)
+    b = (hashes[cut:], np.concatenate([weights[cut:] * np.float32(0.9 if n < 1000 else 1), rng.uniform(0.5, 2, cut).astype(np.float32) if n < 1000 else np.ones(cut, np.float32)]))
+    s = near_dup.Sampler(600).draw(near_dup.Sets(np.concatenate([a[0], b[0]]), np.concatenate([a[1], b[1]]), np.array([0, n - cut, 2 * (n - cut)])))
+    assert abs((s[0] == s[1]).mean() - near_dup.weighted_jaccard(a, b)) < 0.06
+    assert len(set(s[0].tolist())) > 0.9 * min(600, n) * (0.6 if n < 1000 else 1)
+
+
+def sets_by_hand(docs):
+    """Weighted shingles of each text, from the definition, in plain Python."""
+    words = {d: re.findall(r"[^\W_]+", t.lower()) for d, t in docs.items()}
+    df = {}
+    for w in words.values():
+        for x in set(w):
+            df[x] = df.get(x, 0) + 1
+    scale = 8 * np.log2(max(2, len(docs)))
+    idf = {x: near_dup.FLOOR + (1 - near_dup.FLOOR) * (1 - min(255, np.rint(8 * np.log2(n))) / scale) for x, n in df.items()}
+    out = {}
+    for d, w in words.items():
+        times = {}
+        for k in range(len(w) - 4):
+            times[tuple(w[k : k + 5])] = times.get(tuple(w[k : k + 5]), 0) + 1
+        if 0 < len(w) < 5:
+            times[tuple(w)] = 1
+        out[d] = {s: (1 + np.log(n)) * float(np.mean([idf[x] for x in s])) for s, n in times.items()}
+    return out
+
+
+def similar_pairs(sets, queries, low):
+    """(a, b, similarity) of all pairs of a query and another text at `low` or more, through an inverted index."""
+    index, weight = {}, {d: sum(s.values()) for d, s in sets.items()}
+    for d, s in sets.items():
+        for x in s:
+            index.setdefault(x, []).append(d)
+    for a in queries:
+        both = {}
+        for x, w in sets[a].items():
+            for b in index[x]:
+                both[b] = both.get(b, 0) + min(w, sets[b][x])
+        for b, m in both.items():
+            if a != b and m / (weight[a] + weight[b] - m) >= low:
+                yield a, b, m / (weight[a] + weight[b] - m)
+
+
+def test_recall_against_all_pairs(spark):
+    """By the operator's own weights on sf0.01: every pair of 0.81 and more is in one class, and classes are what pairs of
+    0.79 and more connect (the operator keeps weights in half precision)."""
+    docs = {r.doc_id: r.text for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").where("text is not null").collect()}
+    found = {r.doc_id: r.class_id for r in near_dup.near_duplicates(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")).collect()}
+    pairs = list(similar_pairs(sets_by_hand(docs), docs, 0.79))
+    assert len([p for p in pairs if p[2] >= 0.81]) > 20
+    assert all(found[a] == found[b] for a, b, j in pairs if j >= 0.81)
+    own = {d: d for d in docs}
+
+    def root(d):
+        while own[d] != d:
+            d = own[d]
+        return d
+
+    same = {}
+    for d, t in docs.items():
+        same.setdefault(t, []).append(d)
+    for a, b in [(a, b) for a, b, _ in pairs] + [(g[0], x) for g in same.values() for x in g[1:]]:
+        a, b = sorted((root(a), root(b)))
+        own[b] = a
+    assert all(root(d) == root(c) for d, c in found.items() if d in docs)
+
+
+def test_words_of_other_scripts(spark, texts):
+    """Curly quotes, dashes and wide spaces separate, capitals of all alphabets are lowered, and Chinese characters are words."""
+    chinese = "".join(chr(0x4E00 + 7 * k) for k in range(80))
+    russian = " ".join(f"Слово{k}" for k in range(60))
+    rows = [(1, chinese), (2, chinese[:70] + "好" + chinese[70:]), (3, russian), (4, russian.upper().replace(" ", " – ")), (5, "“a” b—c\u00a0d…e\u3000f g"), (6, "a b c d e f g"), (7, "".join(chr(0x4E00 + 7 * k + 3) for k in range(80)))]
+    found = {r.doc_id: r.class_id for r in near_dup.near_duplicates(texts(rows)).collect()}
+    assert found == {1: 1, 2: 1, 3: 3, 4: 3, 5: 5, 6: 5, 7: 7}
 
 
 # --- 9 chat
@@ -666,3 +740,12 @@ def test_url_rules_against_every_rule(spark):
         assert (found[k].rule, found[k].verdict) == ((best.name if best and best.explicit else None), best.verdict if best else "allow")
     assert found[3].rule == "net/" and found[2].rule is None and found[0].rule == "example.net/en/" and found[8].verdict == "block"
     assert url_filter.filter_urls(df.limit(0)).count() == 0
+    rows = lambda x: sorted(map(tuple, x.collect()), key=str)
+    long = df.unionByName(spark.createDataFrame([(50, "http://casino.example.org/" + "a/" * 50_000), (50, "http://x.net/"), (50, "http://x.net/")], "page_id int, url string"))
+    assert rows(url_filter.filter_urls(long, plan_rules=0)) == rows(url_filter.filter_urls(long)) and rows(url_filter.filter_urls(long.limit(0), plan_rules=0)) == []
+    none = url_filter.Rule("any", "block", "q", (), 1)
+    more = url_filter.SITE_RULES + url_filter.WORD_RULES + (none,) + tuple(url_filter.host_word_rule(f"word{k}-x") for k in range(3000))
+    some = long.unionByName(spark.createDataFrame([(60, "http://word77-x.example.org/"), (61, "http://host/q"), (62, "http://word2999-x.org/fr/")], "page_id int, url string"))
+    found = {r.page_id: (r.rule, r.verdict) for r in url_filter.filter_urls(some, rules=more).where("page_id >= 60").collect()}
+    assert found == {60: (None, "block"), 61: (None, "block"), 62: ("org/fr/", "allow")}
+    assert url_filter.filter_urls(df, rules=()).where("verdict <> 'allow' OR rule IS NOT NULL").count() == 0
