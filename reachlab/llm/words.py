@@ -51,10 +51,12 @@ def spread(raw: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """The same documents, those with characters beyond ASCII and the Latin-1 letters rewritten for word_hashes(plain=True):
     in lower case, whatever is no letter, digit or mark as a space, and in scripts without spaces a space around each
     character."""
-    beyond = np.concatenate(([0], np.cumsum((raw >= 0xC2) & (raw != 0xC3))))
-    wide = np.flatnonzero(np.diff(beyond[at]))
-    if not len(wide):
+    beyond = raw >= 0xC2
+    beyond &= raw != 0xC3
+    hits = np.flatnonzero(beyond)
+    if not len(hits):
         return raw, at
+    wide = np.unique(np.searchsorted(at, hits, "right") - 1)
     data = raw.tobytes()
     parts, sizes, low = [], np.diff(at), 0
     for k in wide.tolist():
