@@ -4,9 +4,11 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from reachlab.sources.graphs import CONTAINMENT, LINE12, graph, load_table, plain, random_dag_sql
 
@@ -174,6 +176,17 @@ def entries() -> dict[str, Entry]:
     out["win_nth"] = _t("events", lambda t: t.select("event_id", F.nth_value("event_id", 3).over(whole()).alias("third")), f"SELECT event_id, nth_value(event_id, 3) OVER {usql} {frame}) AS third FROM events")
     out["win_running_load"] = _g(lambda e: e.groupBy("src").agg(F.count("*").alias("n")).select("src", F.sum("n").over(W.partitionBy(F.col("src") % 7).orderBy("src").rowsBetween(W.unboundedPreceding, 0)).alias("load")), f"SELECT src, CAST(sum(n) OVER (PARTITION BY src % 7 ORDER BY src ROWS UNBOUNDED PRECEDING) AS BIGINT) AS load FROM (SELECT src, count(*) AS n FROM ({_G}) GROUP BY src)")
     hour = lambda: W.partitionBy("user_id").orderBy(F.unix_timestamp(F.col("ts").cast("timestamp"))).rangeBetween(-86400, 0)
+    recent = lambda: W.partitionBy("user_id").orderBy(F.unix_timestamp(F.col("ts").cast("timestamp"))).rangeBetween(-3600, 0)
+    out["win_moving_hour"] = _t("events", lambda t: t.select("event_id", F.count("*").over(recent()).alias("n")), f"SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY {seconds} RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM events")
+    out["fn_time"] = _t("events", lambda t: t.select("event_id", F.hour("ts").cast("bigint").alias("h"), F.timestamp_diff("MINUTE", F.date_trunc("day", "ts"), F.col("ts").cast("timestamp")).alias("minutes"), F.unix_timestamp(F.col("ts").cast("timestamp") + F.make_interval(hours=F.lit(36))).alias("later")), "SELECT event_id, hour(ts) AS h, date_diff('second', date_trunc('day', ts), ts) // 60 AS minutes, CAST(floor(epoch(ts + INTERVAL 36 HOURS)) AS BIGINT) AS later FROM events")
+    out["fn_log2"] = _t("part", lambda t: t.select("p_partkey", F.round(F.log2(F.col("p_partkey") + 1) * 1000).cast("bigint").alias("bits")), "SELECT p_partkey, CAST(round(log2(p_partkey + 1) * 1000) AS BIGINT) AS bits FROM part")
+    out["fn_map_zip"] = _g(lambda e: e.groupBy("src").agg(F.map_from_arrays(F.array_sort(F.collect_list("dst")), F.array_sort(F.collect_list("dst"))).alias("m")).select("src", F.array_join(F.transform(F.map_entries(F.map_zip_with("m", F.map_from_arrays(F.array(F.lit(0).cast("bigint")), F.array(F.lit(-1).cast("bigint"))), lambda k, a, b: F.coalesce(a, F.lit(0)) + F.coalesce(b, F.lit(0)))), lambda x: x["value"].cast("string")), ",").alias("vals")).select("src", F.array_join(F.array_sort(F.split("vals", ",")), ",").alias("vals")), f"SELECT src, array_to_string(list_sort(list(CAST(v AS VARCHAR))), ',') AS vals FROM (SELECT src, CASE WHEN dst = 0 THEN -1 ELSE dst END AS v FROM ({_L}) UNION ALL SELECT DISTINCT src, -1 FROM ({_L}) e WHERE NOT EXISTS (SELECT 1 FROM ({_L}) f WHERE f.src = e.src AND f.dst = 0)) GROUP BY src", LINE12)
+
+    @F.pandas_udf(T.LongType())
+    def n_kinds(v: pd.Series) -> int:
+        return v.nunique()
+
+    out["agg_udaf"] = _g(lambda e: e.groupBy("src").agg(n_kinds("dst").alias("n")), f"SELECT src, count(DISTINCT dst) AS n FROM ({_L}) GROUP BY src", LINE12)
     out["win_moving_range"] = _t("events", lambda t: t.select("event_id", F.count("*").over(hour()).alias("n")), f"SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY {seconds} RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS n FROM events")
     out["sort_global"] = _g(lambda e: e.orderBy("src", F.desc("dst")), f"SELECT src, dst FROM ({_G}) ORDER BY src, dst DESC")
     out["sort_limit"] = _g(lambda e: e.orderBy(F.desc("src"), "dst").limit(25), f"SELECT src, dst FROM ({_G}) ORDER BY src DESC, dst LIMIT 25")

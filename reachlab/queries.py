@@ -86,7 +86,7 @@ def scc_sql(g: str) -> str:
 
 
 for _name, _g in (("random", CYCLIC), ("nation", graphs.NATION_TRADE), ("users", graphs.USER_HANDOFF), ("copies", graphs.COPY_RING)):
-    add(f"scc_{_name}", on(_g, condense.scc), scc_sql(_g))
+    add(f"scc_{_name}", (lambda s, d: condense.scc(graphs.user_handoff(s, d))) if _name == "users" else on(_g, condense.scc), scc_sql(_g))
 _FEW = random_digraph_sql(40, 1)
 add("scc_distributed", on(_FEW, lambda e: condense.scc(e, local_limit=0)), scc_sql(_FEW))
 
@@ -125,7 +125,14 @@ closure("closure_blocked_dynamic", G, lambda e: hybrid.hybrid_closure(e, memory=
 closure("closure_blocked_buffered", G, lambda e: strips_of(e, 200, buffer_previous=True))
 closure("closure_global_mark", G, lambda e: strips_of(e, 250, marking="global"))
 for _name, _g in (("cyclic_random", CYCLIC), ("nation", graphs.NATION_TRADE), ("users", graphs.USER_HANDOFF), ("copies", graphs.COPY_RING), ("line12", graphs.LINE12), ("turns", graphs.TURN_CHAIN), ("events_day", graphs.EVENT_CHAIN), ("containment", graphs.CONTAINMENT), ("doc_benchmark", graphs.DOC_BENCHMARK)):
-    closure(f"closure_{_name}", _g, hybrid.hybrid_closure)
+    if _name == "users":
+        add("closure_users", lambda s, d: hybrid.hybrid_closure(graphs.user_handoff(s, d)), closure_sql(_g))
+    else:
+        closure(f"closure_{_name}", _g, hybrid.hybrid_closure)
+add("knn_graph", lambda s, d: graphs.knn(s, d, 5), plain(graphs.knn_sql(5)))
+add("closure_knn", lambda s, d: hybrid.hybrid_closure(graphs.knn(s, d, 2)), closure_sql(graphs.knn_sql(2)))
+add("closure_knn_dag", lambda s, d: hybrid.hybrid_closure(graphs.knn(s, d, 5, dag=True)), closure_sql(graphs.knn_sql(5, True)))
+add("toxic_items", lambda s, d: selection.closure_from(graph(s, d, graphs.DOC_BENCHMARK), load_table(s, d, "labels").where("toxic = 1").select(F.col("doc_id").alias("node"))), with_closure(graphs.DOC_BENCHMARK, "SELECT src, dst FROM tc WHERE src IN (SELECT doc_id FROM labels WHERE toxic = 1)"))
 # no SQL: over all parts the closure has too many pairs for a recursive query
 add("closure_order_bom", on(graphs.ORDER_BOM, hybrid.hybrid_closure))
 add("closure_reflexive", on(graphs.LINE12, lambda e: hybrid.hybrid_closure(e, reflexive=True)), with_closure(graphs.LINE12, "SELECT src, dst FROM tc UNION SELECT src, src FROM e UNION SELECT dst, dst FROM e"))
@@ -268,10 +275,44 @@ add("expansion_ratio", _costs(lambda e, tc: _one(e, n_arcs=e.count(), n_closure=
 add("weighted_average_degree", on(G, lambda e: e.groupBy("src").count().agg(F.sum("count").alias("arcs"), F.count("*").alias("sources"))), f"SELECT CAST(sum(n) AS BIGINT) AS arcs, count(*) AS sources FROM (SELECT src, count(*) AS n FROM ({plain(G)}) GROUP BY src)")
 
 # --- experiments ------------------------------------------------------------------------------------------------
-for _f in (experiments.compare_total, experiments.sort_share, experiments.dfs_excess, experiments.dfs_savings, experiments.compare_grid, experiments.memory_sweep, experiments.passes_ablation, experiments.hybrid_ablation, experiments.buffer_ablation, experiments.rj_by_algorithm, experiments.sensitivity):
+for _f in (experiments.compare_total, experiments.compare_bom, experiments.dfs_io, experiments.grid_io, experiments.dynamic_io, experiments.order_sensitivity, experiments.fetch_trace, experiments.iterative_vs_direct, experiments.sort_share, experiments.dfs_excess, experiments.dfs_savings, experiments.compare_grid, experiments.memory_sweep, experiments.passes_ablation, experiments.hybrid_ablation, experiments.buffer_ablation, experiments.rj_by_algorithm, experiments.sensitivity):
     add(_f.__name__, lambda s, d, f=_f: f(s, d))
 add("warren_fetches", experiments.fetch_counts)
 
+
+def _round_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
+    trace: list[dict] = []
+    iterative.semi_naive_closure(graph(spark, sf_dir, graphs.LINE12), trace=trace)
+    return spark.createDataFrame([tuple(t.values()) for t in trace], "round bigint, produced bigint, new bigint, duplicates bigint")
+
+
+add(
+    "round_trace",
+    _round_trace,
+    with_paths(graphs.LINE12, "1", "p.v + 1", "SELECT CAST(r.k AS BIGINT) AS round, CAST(produced AS BIGINT) AS produced, new, CAST(produced - new AS BIGINT) AS duplicates FROM (SELECT h.hops AS k, coalesce(sum(o.n), 0) AS produced, (SELECT count(*) FROM h2 WHERE h2.hops = h.hops + 1) AS new FROM h LEFT JOIN o ON o.src = h.dst GROUP BY h.hops) r")
+    .replace(") SELECT CAST(r.k", "), h AS (SELECT src, dst, min(v) AS hops FROM p GROUP BY src, dst), h2 AS (SELECT * FROM h), o AS (SELECT src, count(*) AS n FROM e GROUP BY src) SELECT CAST(r.k", 1),
+)
+
+
+def _exactness(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each algorithm's pairs against those of the squaring closure, with multiplicity, both ways."""
+    edges = materialize(graph(spark, sf_dir, G))
+    truth = materialize(iterative.logarithmic_closure(edges))
+    runs = {
+        "hybrid": lambda: hybrid.hybrid_closure(edges, strips=4), "hybrid_unmarked": lambda: hybrid.hybrid_closure(edges, marking="none"), "semi_naive": lambda: iterative.semi_naive_closure(edges),
+        "blocked_row": lambda: matrix.blocked_row_sorted(edges, 125), "two_pass_rows": lambda: matrix.in_element_order(edges, "two_pass"), "pivot": lambda: matrix.pivot_closure(edges, 256),
+        "grid": lambda: matrix.grid_closure(edges, 256), "depth_first": lambda: matrix.depth_first_closure(edges),
+    }
+    out = None
+    for name, run in runs.items():
+        found = materialize(run().select("src", "dst"))
+        row = found.exceptAll(truth).agg(F.count("*").alias("extra")).crossJoin(truth.exceptAll(found).agg(F.count("*").alias("missing"))).select(F.lit(name).alias("algo"), "extra", "missing")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+add("exactness", _exactness, "SELECT algo, CAST(0 AS BIGINT) AS extra, CAST(0 AS BIGINT) AS missing FROM (VALUES ('hybrid'), ('hybrid_unmarked'), ('semi_naive'), ('blocked_row'), ('two_pass_rows'), ('pivot'), ('grid'), ('depth_first')) t(algo)")
+
 # --- around the closures ----------------------------------------------------------------------------------------
 for _name, (_run, _sql) in (catalogue.entries() | files.entries() | sqlsurface.entries() | streaming.entries()).items():
     add(_name, _run, _sql)

@@ -8,7 +8,7 @@ from pyspark.sql import types as T
 EDGES = T.StructType([T.StructField("src", T.LongType(), False), T.StructField("dst", T.LongType(), False)])
 PAIRS = "src bigint, dst bigint"
 COMPS = "node bigint, comp bigint, comp_size bigint, cyclic boolean"
-COST_FIELDS = ("sort_reads", "sort_writes", "r_i", "w_i", "r_j", "excess_reads", "excess_writes", "reblock_reads", "total", "unions")
+COST_FIELDS = ("sort_reads", "sort_writes", "r_i", "w_i", "r_j", "excess_reads", "excess_writes", "reblock_reads", "total", "unions", "duplicates")
 
 
 class GraphError(ValueError):
@@ -19,6 +19,10 @@ class CyclicGraph(GraphError):
     """An acyclic graph was asked for."""
 
 
+class Infeasible(GraphError):
+    """A memory in which an algorithm can't run, or needn't: see plans.iocost.feasible()."""
+
+
 class TooLarge(GraphError):
     """More than a one-task algorithm or a size guard allows."""
 

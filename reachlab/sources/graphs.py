@@ -4,8 +4,15 @@ tables' names stand in braces."""
 from __future__ import annotations
 
 import re
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
+from pyspark.sql import functions as F
+
+from reachlab.operators.relation import numbered
 
 #: Lines in a total order: (order, line number) is not a key.
 _LINES = "l_orderkey, l_linenumber, l_suppkey, l_quantity, l_extendedprice"
@@ -33,7 +40,8 @@ EVENT_CHAIN = "SELECT src, dst FROM (SELECT event_id AS src, lag(event_id) OVER
 TURN_CHAIN = "SELECT a.conv_id * 100 + a.turn AS src, b.conv_id * 100 + b.turn AS dst FROM {conversations} a JOIN {conversations} b ON a.conv_id = b.conv_id AND a.turn = b.turn + 1"
 COPY_RING = "SELECT src, dst FROM (SELECT doc_id AS src, coalesce(lead(doc_id) OVER (PARTITION BY text ORDER BY doc_id), min(doc_id) OVER (PARTITION BY text)) AS dst FROM {documents}) x WHERE src <> dst"
 CONTAINMENT = "SELECT CAST(r_regionkey AS BIGINT) + 1 AS src, CAST(n_nationkey AS BIGINT) + 100 AS dst FROM {nation} JOIN {region} ON n_regionkey = r_regionkey UNION ALL SELECT CAST(c_nationkey AS BIGINT) + 100, c_custkey + 1000 FROM {customer} UNION ALL SELECT o_custkey + 1000, o_orderkey + 10000000 FROM {orders} UNION ALL SELECT DISTINCT l_orderkey + 10000000, -1 - l_partkey FROM {lineitem}"
-DOC_BENCHMARK = "SELECT doc_id AS src, -1 - item_id AS dst FROM {documents} d JOIN {benchmark} b ON length(b.text) > 0 AND position(b.text IN d.text) > 0"
+#: Documents lead to the items whose text they hold (the benchmark is the small side), and to their copies.
+DOC_BENCHMARK = f"SELECT doc_id AS src, -1 - item_id AS dst FROM {{documents}} d JOIN {{benchmark}} b ON length(b.text) > 0 AND position(b.text IN d.text) > 0 UNION ALL {COPY_RING}"
 _PATH = "regexp_replace(regexp_replace(url, '^[a-z]+://', ''), '[?#].*$|/$', '')"
 URL_TREE = f"SELECT DISTINCT p AS src, regexp_replace(p, '/[^/]*$', '') AS dst FROM (SELECT {_PATH} AS p FROM {{pages}} UNION SELECT regexp_replace({_PATH}, '/[^/]*$', '') FROM {{pages}}) x WHERE p LIKE '%/%'"
 
@@ -53,3 +61,55 @@ def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def plain(sql: str) -> str:
     """The same SELECT over views of the tables' names."""
     return re.sub(r"\{(\w+)\}", r"\1", sql)
+
+
+def user_handoff(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """USER_HANDOFF without a window over all purchases: they are numbered in range partitions, and neighbours are joined."""
+    bought = load_table(spark, sf_dir, "events").where("event_type = 'purchase'").select("ts", "event_id", "user_id")
+    placed = numbered(bought, "ts", "event_id")
+    after = placed.select((F.col("rank") - 1).alias("rank"), F.col("user_id").alias("dst"))
+    return placed.select("rank", F.col("user_id").alias("src")).join(after, "rank").where("src != dst").select("src", "dst").distinct()
+
+
+#: Vectors of a block that all others are compared with in one pass.
+KNN_BLOCK = 4096
+
+
+def knn_sql(k: int, dag: bool = False) -> str:
+    """The same graph for other SQL engines: all pairs."""
+    return f"SELECT src, dst FROM (SELECT a.vec_id AS src, b.vec_id AS dst, row_number() OVER (PARTITION BY a.vec_id ORDER BY list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])) DESC, b.vec_id) AS r FROM {{embeddings}} a JOIN {{embeddings}} b ON a.vec_id <> b.vec_id) x WHERE r <= {k}" + (" AND src > dst" if dag else "")
+
+
+def knn(spark: SparkSession, sf_dir: str, k: int, dag: bool = False, block: int = KNN_BLOCK) -> DataFrame:
+    """Each vector leads to the k others with the largest cosine, among equals those with the smallest numbers; dag keeps arcs
+    to smaller numbers. Exact: all vectors against all, a block of bounded size at a time, so the work is quadratic."""
+    vectors = load_table(spark, sf_dir, "embeddings").where("embedding IS NOT NULL").select("vec_id", F.col("embedding").cast("array<double>").alias("v"))
+    blocks = max(1, -(-vectors.count() // block))
+
+    def near(rows: list) -> DataFrame:
+        ids = np.asarray([r["vec_id"] for r in rows], np.int64)
+        right = np.asarray([r["v"] for r in rows])
+        right = right / np.linalg.norm(right, axis=1, keepdims=True)
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                src = b.column(0).to_numpy()
+                left = np.stack(b.column(1).to_numpy(zero_copy_only=False)) if len(src) else np.empty((0, right.shape[1]))
+                cos = left / np.linalg.norm(left, axis=1, keepdims=True) @ right.T
+                cos[src[:, None] == ids[None, :]] = -np.inf
+                best = np.lexsort((np.broadcast_to(ids, cos.shape), -cos), axis=1)[:, :k]
+                found = np.take_along_axis(cos, best, axis=1)
+                i, j = np.nonzero(np.isfinite(found))
+                yield pa.record_batch([pa.array(src[i], pa.int64()), pa.array(ids[best[i, j]], pa.int64()), pa.array(found[i, j])], names=["src", "dst", "cosine"])
+
+        return vectors.mapInArrow(run, "src bigint, dst bigint, cosine double")
+
+    found = None
+    for number in range(blocks):
+        part = vectors.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == number).collect()
+        if part:
+            found = near(part) if found is None else found.unionByName(near(part))
+    if found is None:
+        return spark.createDataFrame([], "src bigint, dst bigint")
+    ranked = found.withColumn("r", F.row_number().over(W.partitionBy("src").orderBy(F.desc("cosine"), "dst")))  # k rows a block
+    return ranked.where((F.col("r") <= k) & ((F.col("src") > F.col("dst")) if dag else F.lit(True))).select("src", "dst")

@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from reachlab.operators import iterative
+from reachlab.schemas import TooLarge
 from reachlab.session import fresh_path, materialize
 from reachlab.sources.graphs import load_table
 
@@ -99,6 +102,56 @@ def late_counts(spark: SparkSession, events: DataFrame, held: str, n: int = 3) -
     return last.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("counted"), F.count("*").alias("windows")).select("counted", (F.lit(total) - F.col("counted")).alias("dropped"), "windows")
 
 
+#: Pairs of one group's closure that its state may hold.
+STATE_PAIRS = 200_000
+
+
+def stateful_reach(arcs: DataFrame, ttl: str | None = None) -> DataFrame:
+    """(g, src, dst): the pairs that each arc (g, src, dst) of a stream adds to the closure of its group, whose state is the
+    closure so far. Groups are independent and small (STATE_PAIRS). With a ttl (in processing time, such as "1 hour") a
+    group that gets nothing for so long is forgotten."""
+
+    def grow(key: tuple, tables: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        before, after = {}, {}
+        if state.exists:
+            for a, b in zip(*state.get, strict=True):
+                after.setdefault(a, set()).add(b)
+                before.setdefault(b, set()).add(a)
+        made = []
+        for table in tables:
+            for a, b in zip(table["src"].tolist(), table["dst"].tolist(), strict=True):
+                if b in after.get(a, ()):
+                    continue
+                for x in [a, *before.get(a, ())]:
+                    for y in [b, *after.get(b, ())]:
+                        if y not in after.setdefault(x, set()):
+                            after[x].add(y)
+                            before.setdefault(y, set()).add(x)
+                            made.append((key[0], x, y))
+        pairs = [(a, b) for a, bs in after.items() for b in bs]
+        if len(pairs) > STATE_PAIRS:
+            raise TooLarge(f"group {key[0]} has more than {STATE_PAIRS} pairs")
+        state.update(tuple(map(list, zip(*pairs, strict=True))) if pairs else ([], []))
+        if ttl:
+            state.setTimeoutDuration(ttl)
+        yield pd.DataFrame(made, columns=["g", "src", "dst"])
+
+    timeout = GroupStateTimeout.ProcessingTimeTimeout if ttl else GroupStateTimeout.NoTimeout
+    return arcs.groupBy("g").applyInPandasWithState(grow, "g bigint, src bigint, dst bigint", "src array<bigint>, dst array<bigint>", "append", timeout)
+
+
+def interval_join(left: DataFrame, right: DataFrame, seconds: int, delay: str = "1 hour") -> DataFrame:
+    """(user_id, l, r): events of two streams (user_id, at, id) where the second comes at most so many seconds after the first.
+    Both have watermarks, so that state older than the interval goes."""
+    a = left.select(F.col("user_id"), F.col("at").alias("a"), F.col("id").alias("l")).withWatermark("a", delay)
+    b = right.select(F.col("user_id").alias("user"), F.col("at").alias("b"), F.col("id").alias("r")).withWatermark("b", delay)
+    near = (F.col("user_id") == F.col("user")) & (F.col("b") >= F.col("a")) & (F.col("b") <= F.col("a") + F.make_dt_interval(F.lit(0), F.lit(0), F.lit(0), F.lit(seconds)))
+    return a.join(b, near).select("user_id", "l", "r")
+
+
 def entries() -> dict[str, tuple[Callable, str | None]]:
     out: dict[str, tuple[Callable, str | None]] = {}
 
@@ -134,4 +187,21 @@ def entries() -> dict[str, tuple[Callable, str | None]]:
         return late_counts(spark, load_table(spark, sf_dir, "events"), "event_id % 97 = 0")
 
     out["stream_late"] = (late, None)
+
+    def reach(spark: SparkSession, sf_dir: str) -> DataFrame:
+        folder = fresh_path(spark, "turns")
+        graph(spark, sf_dir, TURN_CHAIN).selectExpr("src DIV 100 AS g", "src", "dst").repartition(3, "dst").write.parquet(folder)
+        stream = spark.readStream.schema("g bigint, src bigint, dst bigint").option("maxFilesPerTrigger", 1).parquet(folder)
+        return _run(spark, stateful_reach(stream), "append")
+
+    from reachlab.sources.graphs import TURN_CHAIN, graph
+
+    out["stream_reach"] = (reach, f"WITH RECURSIVE e AS ({plain(TURN_CHAIN)}), tc(src, dst) AS (SELECT src, dst FROM e UNION SELECT tc.src, e.dst FROM tc JOIN e ON tc.dst = e.src) SELECT src // 100 AS g, src, dst FROM tc")
+
+    def interval(spark: SparkSession, sf_dir: str) -> DataFrame:
+        path = _files(spark, sf_dir)
+        of = lambda kind: spark.readStream.schema(EVENT_DDL).parquet(path).where(F.col("event_type") == kind).select("user_id", F.col("ts").cast("timestamp").alias("at"), F.col("event_id").alias("id"))
+        return _run(spark, interval_join(of("click"), of("purchase"), 3600), "append")
+
+    out["stream_interval_join"] = (interval, "SELECT a.user_id, a.event_id AS l, b.event_id AS r FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 3600 SECONDS")
     return out

@@ -7,10 +7,11 @@ from pyspark.sql import functions as F
 
 from reachlab.operators import condense, hybrid, iterative, kernels, matrix, pathalg, relation, selection
 from reachlab.plans import blocking, experiments, iocost, simulate
-from reachlab.schemas import CyclicGraph, GraphError, TooLarge, require
+from reachlab.schemas import CyclicGraph, GraphError, Infeasible, TooLarge, require
 from reachlab.session import Growing, materialize
 from reachlab.queries import queries
-from reachlab.sources import files
+from reachlab.sources import files, graphs
+from reachlab.sources.graphs import random_dag_sql, random_digraph_sql
 from reachlab.streaming import arcs as streaming
 
 TWO_CYCLES = [(1, 2), (2, 1), (2, 3), (3, 4), (4, 3), (5, 5)]
@@ -335,6 +336,58 @@ def test_selected_nodes_have_no_upper_bound(spark, tmp_path):
     assert {tuple(r) for r in q["where_used"](spark, str(tmp_path)).collect()} == {(9083, 8007)}
 
 
+SURVEYED = {
+    "random": (random_dag_sql(500, 2), 988, 15_148), "dense": (random_dag_sql(500, 20), 9_170, 105_426), "digraph": (random_digraph_sql(500, 1), 499, 20_564),
+    "order_bom": (graphs.ORDER_BOM, 44_438, 1_884_035), "line12": (graphs.LINE12, 2_442, 6_504), "nation": (graphs.NATION_TRADE, 116, 575), "users": (None, 1_878, 22_500),
+    "events": (graphs.EVENT_CHAIN, 9_850, 333_624), "turns": (graphs.TURN_CHAIN, 436, 1_350), "copies": (graphs.COPY_RING, None, 317), "knn": (2, 1_000, 105_738), "knn_dag": (-5, 1_246, 7_006),
+    "containment": (graphs.CONTAINMENT, 76_470, None),
+}
+
+
+def test_workloads_have_the_surveyed_sizes(spark):
+    """Arcs and pairs of each graph at sf0.01, counted independently when the workloads were surveyed."""
+    d = "/root/testdata/sf0.01"
+    for name, (sql, n_arcs, n_pairs) in SURVEYED.items():
+        arcs = materialize(graphs.user_handoff(spark, d) if sql is None else graphs.knn(spark, d, abs(sql), dag=sql < 0, block=200) if isinstance(sql, int) else graphs.graph(spark, d, sql))
+        assert n_arcs in (None, arcs.count()), name
+        assert n_pairs is None or hybrid.hybrid_closure(arcs).count() == n_pairs, name
+    line = materialize(graphs.graph(spark, d, graphs.LINE12))
+    assert relation.nodes_of(line).count() == 1_744 and condense.layers(line).agg(F.max("layer")).first()[0] == 8
+
+
+def test_streams_with_state(spark, tmp_path):
+    pairs = [(g, g * 100 + i, g * 100 + j) for g in range(5) for i, j in random_graph(g, 9, 0.2, False)]
+    random.Random(1).shuffle(pairs)
+    for k in range(3):
+        spark.createDataFrame(pairs[k::3], "g bigint, src bigint, dst bigint").coalesce(1).write.mode("append").parquet(f"{tmp_path}/arcs")
+    stream = spark.readStream.schema("g bigint, src bigint, dst bigint").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/arcs")
+    found = [tuple(r) for r in streaming._run(spark, streaming.stateful_reach(stream), "append").collect()]
+    assert len(found) == len(set(found)) and set(found) == {(g, a, b) for g in range(5) for a, b in close([(i, j) for x, i, j in pairs if x == g])}
+
+
+def test_costs_and_refusals():
+    rng = random.Random(5)
+    g = [[j for j in range(i) if rng.random() < 0.2] for i in range(40)]
+    largest = max(s.bit_count() for s in kernels.closure_sets(g))
+    for run in (simulate.strips, simulate.two_pass_strips):
+        with pytest.raises(Infeasible):
+            run(g, largest - 1)
+    cost = simulate.strips(simulate.topological(g), 4 * largest)
+    assert sum(t[2] for t in cost.trace) == cost.r_j and cost.duplicates >= 0
+    assert len({(row, j) for row, j, _ in cost.trace}) == len(cost.trace)  # a strip fetches a set once
+    small, large = simulate.two_pass_strips(simulate.shuffled(g), 2 * largest, 0.9), simulate.two_pass_strips(simulate.shuffled(g), 10**6, 1.0)
+    assert small.closure == large.closure and small.reblock_reads > 0 == large.reblock_reads
+    sizes = {o: simulate.strips(simulate.topological(g, o), 4 * largest).w_i for o in ("layer", "dfs", "id", "random")}
+    assert len(set(sizes.values())) == 1
+
+
+def test_infeasible_configurations_are_rejected(spark):
+    e = edges(spark, random_graph(5, 60, 0.15, True))
+    rows_ = {r.memory: r for r in experiments.sweep(spark, {"g": (60, 5, e)}, [("g", "hybrid", m, {}) for m in (10, 200, 0, 10**6)]).collect()}
+    assert not rows_[10].feasible and rows_[10].total is None and not rows_[10**6].feasible and rows_[200].feasible
+    assert sum(r.feasible for r in rows_.values()) == 2
+
+
 def test_late_events_are_counted_or_dropped(spark):
     """600 hours, an event of one of 5 users in each. Held back: ids under 40 (windows long closed) and over 590 (still open)."""
     from datetime import datetime, timedelta
