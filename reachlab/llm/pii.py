@@ -11,6 +11,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -29,9 +30,10 @@ SSN = r"(?<!-)[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9\-])"
 DATE = r"(?<![\-./])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{2}/[0-9]{2}/[0-9]{4}|[0-9]{2}\.[0-9]{2}\.[0-9]{4})(?![0-9\-/]|\.[0-9])"
 IPV4 = r"(?<!\.)[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?!\.?[0-9])"
 CARD = r"(?<!-)(?:[0-9]{13,19}|[0-9]{4}([ \-])[0-9]{4}\1[0-9]{4}\1[0-9]{1,7}|[0-9]{4}([ \-])[0-9]{6}\2[0-9]{5})(?![0-9])"
+GUARDED = f"{START}{GUARD}(?:{'|'.join((EMAIL, HEX, IBAN, PHONE, SSN, DATE, IPV4, CARD))})"
 ANY = f"{START}(?:{GUARD}(?:{'|'.join((EMAIL, HEX, IBAN, PHONE, SSN, DATE, IPV4, CARD))})|{SECRET})"
-#: Texts without any of these hold nothing that ANY finds.
-SIGNS = "[0-9@]|token|secret|api_key|apikey|password|TOKEN|SECRET|API_KEY|PASSWORD"
+#: What a secret follows; texts without any of these are searched for the rest alone.
+NAMES = ("token", "secret", "api_key", "apikey", "password", "TOKEN", "SECRET", "API_KEY", "PASSWORD")
 KINDS = ("email", "card", "iban", "ssn", "phone", "ip", "date", "secret")
 #: Days in a cycle of 400 Gregorian years, and its two factors.
 CYCLE, CYCLE_A, CYCLE_B = 146097, 189, 773
@@ -258,9 +260,10 @@ def pseudonymize(df: DataFrame, key: Key, text_col: str = "text", count_col: str
     not exist are no personal data and stay. A count column replaces a column of that name.
     """
     text = F.col(text_col)
-    able = text.rlike(SIGNS) & text.rlike(ANY)
-    found = F.when(able, F.regexp_extract_all(text, F.lit(ANY), F.lit(0)))
-    between = F.when(able, F.split(text, ANY, -1))
+    named = reduce(lambda x, y: x | y, [text.contains(n) for n in NAMES])
+    able = F.when(named, text.rlike(ANY)).otherwise(text.rlike("[0-9@]") & text.rlike(GUARDED))
+    found = F.when(able, F.when(named, F.regexp_extract_all(text, F.lit(ANY), F.lit(0))).otherwise(F.regexp_extract_all(text, F.lit(GUARDED), F.lit(0))))
+    between = F.when(able, F.when(named, F.split(text, ANY, -1)).otherwise(F.split(text, GUARDED, -1)))
     marked = df.withColumn("__found", found).withColumn("__between", between).withColumn("__key", key.column(df.sparkSession))
     marked = marked.withColumn("__new", F.transform("__found", lambda m: pseudonym(F.col("__key"), m)))
     filled = F.concat(F.get("__between", F.lit(0)), F.array_join(F.zip_with(F.zip_with("__found", "__new", lambda m, p: F.coalesce(p, m)), F.slice("__between", 2, F.greatest(F.size("__between") - 1, F.lit(0))), lambda p, t: F.concat(p, t)), ""))
