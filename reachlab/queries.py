@@ -154,6 +154,12 @@ closure("closure_two_pass", CYCLIC, lambda e: matrix.in_element_order(e, "two_pa
 closure("closure_blocked_row2", CYCLIC, lambda e: matrix.in_element_order(e, "blocked_row"))
 closure("closure_blocked_row1", CYCLIC, lambda e: matrix.blocked_row_sorted(e, 250))
 closure("closure_blocked_col", CYCLIC, lambda e: matrix.blocked_column(e, 250))
+def _given_order(e: DataFrame) -> DataFrame:
+    order = e.sparkSession.createDataFrame([(p, i, j) for p, (i, j) in enumerate(kernels.element_order(60, "blocked_row", 7))], "pos int, i int, j int")
+    return matrix.in_given_order(e, order)
+
+
+closure("closure_given_order", SMALL, _given_order)
 closure("closure_grid", CYCLIC, lambda e: matrix.grid_closure(e, 256))
 closure("closure_grid_streamed", G, lambda e: matrix.grid_closure(e, 256, streamed=True))
 closure("closure_grid_triangular", G, lambda e: matrix.grid_closure(e, 256, triangular=True))

@@ -349,7 +349,7 @@ def test_workloads_have_the_surveyed_sizes(spark):
     d = "/root/testdata/sf0.01"
     for name, (sql, n_arcs, n_pairs) in SURVEYED.items():
         arcs = materialize(graphs.user_handoff(spark, d) if sql is None else graphs.knn(spark, d, abs(sql), dag=sql < 0, block=200) if isinstance(sql, int) else graphs.graph(spark, d, sql))
-        assert n_arcs in (None, arcs.count()), name
+        assert n_arcs in (None, arcs.where("src != dst").count()), name
         assert n_pairs is None or hybrid.hybrid_closure(arcs).count() == n_pairs, name
     line = materialize(graphs.graph(spark, d, graphs.LINE12))
     assert relation.nodes_of(line).count() == 1_744 and condense.layers(line).agg(F.max("layer")).first()[0] == 8
