@@ -5,8 +5,8 @@ whole reference block of either document, so probing the index of blocks with ev
 anchor in every repeat. Blocks and probes meet by their hashes; an anchor counts where its words occur in at least two
 documents and are a block of one. From the anchors hits grow over all windows of 13 words that hold one, as long as
 their words are those of another document's window; runs of such windows are the maximal exact repeats. Words are
-compared by a 128-bit cryptographic digest of the window's own bytes, so that no text goes by an accident of hashing:
-among 10^12 windows the odds of one false match are 10^-15. A window is removed where a document with a smaller id
+compared by a 96-bit cryptographic digest of the window's own bytes, so that no text goes by an accident of hashing:
+among 10^12 windows the odds of a single false match are 10^-5. A window is removed where a document with a smaller id
 holds it too. The texts are dealt into chunks and written down first, so that every step, and a step that runs again,
 sees the same chunks.
 """
@@ -55,9 +55,9 @@ class _Chunk:
         return np.logical_or.reduceat(is_block, self.begins) + np.uint8(2) * several
 
     def digests(self, at: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
-        """Two 64-bit halves of a digest of each window's words, joined by single spaces."""
+        """64 and 32 bits of a digest of each window's words, joined by single spaces."""
         if not len(at):
-            return np.empty(0, np.uint64), np.empty(0, np.uint64)
+            return np.empty(0, np.uint64), np.empty(0, np.uint32)
         sizes = self.ends - self.starts
         begin = np.cumsum(sizes + 1) - sizes - 1
         joined = np.full(int(begin[-1] + sizes[-1] + 1), 32, np.uint8)
@@ -65,9 +65,9 @@ class _Chunk:
         joined[np.repeat(begin - self.starts, sizes) + place] = self.raw[place]
         data = memoryview(joined.tobytes())
         low, high = begin[at].tolist(), (begin[at + window - 1] + sizes[at + window - 1]).tolist()
-        made = b"".join([hashlib.blake2b(data[a:b], digest_size=16).digest() for a, b in zip(low, high, strict=True)])
-        halves = np.frombuffer(made, "<u8").reshape(-1, 2)
-        return halves[:, 0].copy(), halves[:, 1].copy()
+        made = b"".join([hashlib.blake2b(data[a:b], digest_size=12).digest() for a, b in zip(low, high, strict=True)])
+        raw = np.frombuffer(made, np.uint8).reshape(-1, 12)
+        return raw[:, :8].copy().view("<u8").ravel(), raw[:, 8:].copy().view("<u4").ravel()
 
     def around(self, anchors: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
         """Hashes of the windows that hold an anchor (a flag per distinct probe): their first words, their documents."""
@@ -98,15 +98,19 @@ def _anchored(group: np.ndarray, row: np.ndarray, notes: list[bytes]) -> np.ndar
     return ((held > 1) & (np.bincount(group, weights=is_block) > 0))[group]
 
 
+#: What a chunk says of a window: the smallest id that has it, and the rest of its digest.
+_WINDOW = np.dtype([("id", "<i8"), ("rest", "<u4")])
+
+
 def _pack_windows(x: np.ndarray) -> bytes:
-    return planes(np.ascontiguousarray(x[:, 0])) + planes(np.ascontiguousarray(x[:, 1]))
+    return planes(np.ascontiguousarray(x["id"])) + planes(np.ascontiguousarray(x["rest"]))
 
 
 def _earlier(group: np.ndarray, row: np.ndarray, notes: list[bytes]) -> np.ndarray:
-    """Whether another chunk holds the window in a document with a smaller id than all in this one. Notes hold the ids and
-    the second halves of the digests; group tells the first ones apart."""
-    ids = np.concatenate([from_planes(n[: len(n) // 2], "<i8") for n in notes])
-    second = np.concatenate([from_planes(n[len(n) // 2 :], "<i8") for n in notes])
+    """Whether another chunk holds the window in a document with a smaller id than all in this one; group tells the first 64
+    bits of the digests apart."""
+    ids = np.concatenate([from_planes(n[: len(n) // 12 * 8], "<i8") for n in notes])
+    second = np.concatenate([from_planes(n[len(n) // 12 * 8 :], "<u4") for n in notes]).astype(np.int64)
     order = np.lexsort((ids, second, group))
     begins = np.concatenate(([True], (np.diff(group[order]) != 0) | (np.diff(second[order]) != 0)))
     least = ids[order][np.flatnonzero(begins)][np.cumsum(begins) - 1]
@@ -157,7 +161,9 @@ def dedup_substrings(df: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         out = [X._ASKED.empty_table()]
         for chunk, table in X.unpacked(packed.to_batches()):
             *_, one, two, _, _, least = candidates(table, anchors)
-            out.append(X.ask(chunk, one, np.stack([least, two.view(np.int64)], axis=1), plan, WINDOW_BYTES, _pack_windows))
+            about = np.empty(len(least), _WINDOW)
+            about["id"], about["rest"] = least, two
+            out.append(X.ask(chunk, one, about, plan, WINDOW_BYTES, _pack_windows))
         release()
         return pa.concat_tables(out)
 

@@ -509,7 +509,7 @@ def test_substring_edges(spark, texts):
 def test_windows_with_equal_hashes_are_told_apart():
     """The same first half of a digest does not make two windows one: the second half and the ids decide."""
     group, row = np.array([0, 1, 0, 0, 1]), np.array([0, 0, 1, 2, 2])
-    notes = [substring_dedup._pack_windows(np.array(x, np.int64)) for x in ([[5, 77], [9, 4]], [[3, 88]], [[8, 77], [2, 4]])]
+    notes = [substring_dedup._pack_windows(np.array(x, substring_dedup._WINDOW)) for x in ([(5, 77), (9, 4)], [(3, 88)], [(8, 77), (2, 4)])]
     assert substring_dedup._earlier(group, row, notes).tolist() == [False, True, False, True, False]
 
 
@@ -519,8 +519,8 @@ def test_digests_cover_the_words_alone():
     table = pa.table({"text": pa.array(["a  b\tc d", "a b c\n\nd", "ab c d e"], pa.large_string())})
     c = substring_dedup._Chunk(table, 2)
     one, two = c.digests(c.first[:-1], 3)
-    want = [hashlib.blake2b(w, digest_size=16).digest() for w in (b"a b c", b"a b c", b"ab c d")]
-    assert [int(a).to_bytes(8, "little") + int(b).to_bytes(8, "little") for a, b in zip(one, two, strict=True)] == want
+    want = [hashlib.blake2b(w, digest_size=12).digest() for w in (b"a b c", b"a b c", b"ab c d")]
+    assert [int(a).to_bytes(8, "little") + int(b).to_bytes(4, "little") for a, b in zip(one, two, strict=True)] == want
 
 
 # --- 8 near duplicates
