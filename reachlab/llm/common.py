@@ -6,6 +6,7 @@ import ctypes
 import gc
 import tempfile
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -60,6 +61,7 @@ def small_batches(spark: SparkSession) -> None:
 def release() -> None:
     """Give freed memory back to the system: a Python worker outlives its task and waits for the next one."""
     gc.collect()
+    pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL("libc.so.6").malloc_trim(0)
     except (OSError, AttributeError):

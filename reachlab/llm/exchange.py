@@ -18,6 +18,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from reachlab.llm.common import release
 from reachlab.llm.words import buffers
 
 #: UTF-8 bytes in a chunk, and expected hashes in a bucket.
@@ -129,7 +130,10 @@ def answer(asked: pa.Table, width: int, judge: Callable[[np.ndarray, np.ndarray,
     row = np.repeat(np.arange(len(parts)), sizes)
     values = judge(group, row, [n.as_py() for n in asked["notes"]])
     bounds = np.concatenate(([0], np.cumsum(sizes)))
-    return pa.table([asked["chunk"], asked["bucket"], [pack(values[bounds[k] : bounds[k + 1]]) for k in range(len(parts))]], schema=_ANSWERED)
+    out = pa.table([asked["chunk"], asked["bucket"], [pack(values[bounds[k] : bounds[k + 1]]) for k in range(len(parts))]], schema=_ANSWERED)
+    del parts, group, row, values
+    release()
+    return out
 
 
 def read_answers(answers: pa.Table, ranked: np.ndarray, plan: Plan, read: Callable[[bytes, int], np.ndarray], dtype: str) -> np.ndarray:
