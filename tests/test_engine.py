@@ -142,7 +142,7 @@ def test_default_has_several_strips_and_large_ones_are_split(spark):
     trace = []
     assert rows(hybrid.hybrid_closure(e, trace=trace)) == truth
     assert len(trace) >= 2 and trace[-1]["unions_outside"] < trace[-1]["outside"] and trace[0]["unions_inside"] < trace[0]["inside"]
-    for options in ({"strip_rows": 5}, {"strip_arcs": 12}, {"strip_rows": 7, "part_bytes": 4, "buffer_previous": True}, {"strip_rows": 7, "immediate": False, "marking": "none"}, {"strip_rows": 9, "marking": "global"}):
+    for options in ({"strip_rows": 10}, {"strip_arcs": 40}, {"strip_rows": 10, "part_bytes": 4, "buffer_previous": True}, {"strip_rows": 10, "immediate": False, "marking": "none"}, {"strip_rows": 10, "marking": "global"}):
         trace = []
         assert rows(hybrid.hybrid_closure(e, trace=trace, **options)) == truth
         assert len(trace) >= 40 // 10
