@@ -424,3 +424,18 @@ def test_graphs_take_whole_tables(spark, tmp_path):
     assert run("closure_events_day") == close([(3, 2), (2, 1)])
     tree = [(1, 103), (103, 1555), (1555, 10000007), (1555, 10000008), (10000007, -901), (10000007, -401), (10000008, -401), (10000008, -351)]
     assert run("closure_containment") == close(tree) and run("containment_rollup") == {(1, 2), (2, 3)}
+
+
+def test_pieces_of_a_large_graph_are_walked_side_by_side(spark, monkeypatch):
+    """Beyond the limit of one walk: no layer of many small pieces is peeled as a round of its own, cycles included."""
+
+    def peeled(*_):
+        raise AssertionError("peeled layer by layer")
+
+    monkeypatch.setattr(condense, "layers", peeled)
+    pairs = [(p * 100 + i, p * 100 + j) for p in range(5) for i, j in random_graph(p, 9, 0.25, p % 2 == 0)] + [(901, 901), (950, 951)]
+    e, trace = materialize(edges(spark, pairs)), []
+    assert rows(hybrid.hybrid_closure(e, local_limit=25, trace=trace)) == close(pairs)
+    assert len(trace) > 1 and not any(t["outside"] for t in trace)
+    found = {(r.node, r.piece) for r in condense.pieces(e, flat_limit=3).collect()}
+    assert found == {(r.node, r.piece) for r in condense.pieces(e).collect()} and {p for _, p in found} >= {901, 950}
