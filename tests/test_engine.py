@@ -439,3 +439,26 @@ def test_pieces_of_a_large_graph_are_walked_side_by_side(spark, monkeypatch):
     assert len(trace) > 1 and not any(t["outside"] for t in trace)
     found = {(r.node, r.piece) for r in condense.pieces(e, flat_limit=3).collect()}
     assert found == {(r.node, r.piece) for r in condense.pieces(e).collect()} and {p for _, p in found} >= {901, 950}
+
+
+def test_arcs_to_nodes_without_arcs_are_not_closed(spark, monkeypatch):
+    """Orders to parts: nothing is fetched, so nothing is set up as bit sets; a row above them still fetches."""
+    pairs = [(i, j) for i in range(20, 40) for j in range(20) if (i * j) % 3 == 1]
+    ranks = spark.createDataFrame([(v, v + 1) for v in range(41)], "node bigint, rank bigint")
+    more = [*pairs, (40, 39), (40, 22)]
+    assert rows(hybrid.blocked_hybrid(materialize(edges(spark, more)), blocking.fixed_blocks(ranks, 10))) == close(more)
+
+    def closed(*_):
+        raise AssertionError("closed by bit sets")
+
+    monkeypatch.setattr(hybrid, "_close", closed)
+    assert rows(hybrid.blocked_hybrid(materialize(edges(spark, pairs)), blocking.fixed_blocks(ranks, 10))) == set(pairs)
+
+
+def test_a_large_piece_in_the_order_of_its_numbers_is_not_walked(spark, monkeypatch):
+    def peeled(*_):
+        raise AssertionError("peeled layer by layer")
+
+    monkeypatch.setattr(condense, "layers", peeled)
+    pairs = [(k + 1, k) for k in range(30)] + [(100 + k, 101 + k) for k in range(20)] + [(200, 201)]
+    assert rows(hybrid.hybrid_closure(materialize(edges(spark, pairs)), local_limit=9, strip_rows=8)) == close(pairs)
