@@ -462,3 +462,41 @@ def test_a_large_piece_in_the_order_of_its_numbers_is_not_walked(spark, monkeypa
     monkeypatch.setattr(condense, "layers", peeled)
     pairs = [(k + 1, k) for k in range(30)] + [(100 + k, 101 + k) for k in range(20)] + [(200, 201)]
     assert rows(hybrid.hybrid_closure(materialize(edges(spark, pairs)), local_limit=9, strip_rows=8)) == close(pairs)
+
+
+def test_costs_and_orders_come_from_the_tables(spark, tmp_path):
+    """Four line numbers, three orders, a supplier of three parts: results that constants can't give."""
+    def write(name, data, schema):
+        spark.createDataFrame(data, schema).write.parquet(f"{tmp_path}/{name}.parquet")
+
+    write("lineitem", [(p, 5, k) for k, p in enumerate((7, 8, 9, 9), 1)], "l_partkey bigint, l_suppkey bigint, l_linenumber int")
+    write("orders", [(3, 1000.9), (7, 100.0), (0, 4.0)], "o_orderkey bigint, o_totalprice double")
+    q = queries()
+    run = lambda name: {tuple(r) for r in q[name](spark, str(tmp_path)).collect()}
+    assert run("grid_block_size") == {(m, matrix.grid_block(m)) for m in (1000, 100, 4)}
+    values = [(m,) for b in range(1, 60) for m in (2 * b * b + 2 * b - 1, 2 * b * b + 2 * b)]
+    assert all(r.side == matrix.grid_block(r.m) for r in spark.createDataFrame(values, "m bigint").withColumn("side", matrix.grid_block_of(F.col("m"))).collect())
+    assert run("io_bounds") == {(3, 0, 0)}
+    assert run("order_check") == {("column", True), ("two_pass", True), ("blocked_row", True), ("blocked_column", True), ("hybrid", False)}
+    drawn = run("src_random_dag")
+    assert drawn == {(v, u) for v in (3, 7, 0) for u in files.drawn(0, v, 3)} and {v for v, _ in drawn} == {3, 7}
+
+
+def test_recursive_closure_has_no_row_limit(spark):
+    """More walks than the engine's limit, which is as before afterwards."""
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "50")
+    try:
+        chain = [(k + 1, k) for k in range(20)]
+        assert rows(iterative.recursive_sql_closure(edges(spark, chain))) == close(chain)
+        assert spark.conf.get("spark.sql.cteRecursionRowLimit") == "50"
+    finally:
+        spark.conf.unset("spark.sql.cteRecursionRowLimit")
+
+
+def test_neighbours_are_found_without_sorting_all(spark, tmp_path):
+    """Ties at the last place go to smaller numbers; a sort sees few values of a row; a vector of zeros has no neighbours."""
+    vectors = [[0.0, 0.0] if v == 5 else [1.0, float(v % 3)] for v in range(40)]
+    spark.createDataFrame(list(enumerate(vectors)), "vec_id bigint, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    want = {(a, b) for a in range(40) if a != 5 for b in [b for b in range(40) if b not in (a, 5) and b % 3 == a % 3][:3]}
+    assert rows(graphs.knn(spark, str(tmp_path), 3)) == rows(graphs.knn(spark, str(tmp_path), 3, block=7)) == want
+    assert graphs.KNN_ROWS * graphs.KNN_BLOCK * 8 <= 64 << 20
