@@ -500,3 +500,15 @@ def test_neighbours_are_found_without_sorting_all(spark, tmp_path):
     want = {(a, b) for a in range(40) if a != 5 for b in [b for b in range(40) if b not in (a, 5) and b % 3 == a % 3][:3]}
     assert rows(graphs.knn(spark, str(tmp_path), 3)) == rows(graphs.knn(spark, str(tmp_path), 3, block=7)) == want
     assert graphs.KNN_ROWS * graphs.KNN_BLOCK * 8 <= 64 << 20
+
+
+def test_pairs_of_a_component_are_rows_of_a_loop(spark, monkeypatch):
+    """The pairs of a component come from arrays of its members, chunks of them included; a join that makes each of them
+    took minutes for a component of 90,000 nodes."""
+    monkeypatch.setattr(condense, "RANGE", 3)
+    ring = [(i, (i + 1) % 8) for i in range(8)]
+    assert rows(hybrid.hybrid_closure(edges(spark, ring))) == {(a, b) for a in range(8) for b in range(8)}
+    more = ring + [(7, 20), (20, 21), (21, 30), (22, 20), (23, 23), (30, 31), (31, 32), (32, 33), (33, 30), (33, 40), (23, 0)]
+    assert rows(hybrid.hybrid_closure(edges(spark, more))) == close(more)
+    plan = hybrid.hybrid_closure(edges(spark, ring))._jdf.queryExecution().executedPlan().toString()
+    assert "Generate explode(members" in plan and "Union" not in plan
