@@ -512,3 +512,29 @@ def test_pairs_of_a_component_are_rows_of_a_loop(spark, monkeypatch):
     assert rows(hybrid.hybrid_closure(edges(spark, more))) == close(more)
     plan = hybrid.hybrid_closure(edges(spark, ring))._jdf.queryExecution().executedPlan().toString()
     assert "Generate explode(members" in plan and "Union" not in plan
+
+
+def test_pieces_are_closed_without_a_first_pass_over_all(spark, monkeypatch):
+    """Beyond the limit of one walk: small pieces (cycles and loops too) are closed whole, larger ones that their numbers
+    sort as a strip by parts of its columns, and only what is left goes through strips of the whole graph."""
+    first_pass = condense.first_pass_by_pieces
+    small = [(p * 100 + i, p * 100 + j) for p in range(8) for i, j in random_graph(p, 9, 0.25, p % 2 == 0)] + [(901, 901), (951, 950), (-8, -3)]
+    down = [(1000 + i, 1000 + j) for i in range(30) for j in range(i) if (i * 7 + j) % 5 == 0 or i == j + 1]
+    up = [(2000 + k, 2001 + k) for k in range(25)]
+    mixed = [(3000 + k, 3001 + k) for k in range(25)] + [(3025, 3000), (3025, 3040), (3041, 3040)]
+
+    def refused(*_):
+        raise AssertionError("strips of the whole graph")
+
+    monkeypatch.setattr(hybrid, "WHOLE_ROWS", 12)
+    monkeypatch.setattr(condense, "first_pass_by_pieces", refused)
+    monkeypatch.setattr(hybrid, "PART_BYTES", 16)
+    e = materialize(edges(spark, small + down + up))
+    assert rows(hybrid.hybrid_closure(e, local_limit=70)) == close(small + down + up)
+    monkeypatch.setattr(condense, "first_pass_by_pieces", first_pass)
+    monkeypatch.setattr(kernels, "LIST_ROWS", 7)
+    e = materialize(edges(spark, small + down + mixed))
+    nodes = {(x, x) for p in small + down + mixed for x in p}
+    assert rows(hybrid.hybrid_closure(e, local_limit=20, reflexive=True)) == close(small + down + mixed) | nodes
+    monkeypatch.setattr(kernels, "FLAT_LIMIT", 30)
+    assert rows(hybrid.hybrid_closure(e, local_limit=70)) == close(small + down + mixed)
