@@ -538,3 +538,34 @@ def test_pieces_are_closed_without_a_first_pass_over_all(spark, monkeypatch):
     assert rows(hybrid.hybrid_closure(e, local_limit=20, reflexive=True)) == close(small + down + mixed) | nodes
     monkeypatch.setattr(kernels, "FLAT_LIMIT", 30)
     assert rows(hybrid.hybrid_closure(e, local_limit=70)) == close(small + down + mixed)
+
+
+def test_rounds_are_counted_without_a_second_run(spark, monkeypatch):
+    """Pairs made follow from those written: the trace is as if each round were made and counted, and no closure of the
+    comparison is run twice for it."""
+
+    def plain(pairs, step):
+        total, delta, out = set(pairs), set(pairs), []
+        while delta:
+            made = step(total, delta)
+            delta = set(made) - total
+            total |= delta
+            out.append((len(out) + 1, len(made), len(delta), len(made) - len(delta)))
+        return out
+
+    join = lambda left, right: [(a, d) for a, b in left for c, d in right if b == c]
+    pairs = sorted(set(random_graph(3, 14, 0.12, False)))
+    e = materialize(edges(spark, pairs))
+    for run, step in ((iterative.semi_naive_closure, lambda t, d: join(d, pairs)), (lambda e, trace: iterative.semi_naive_closure(e, "left", trace), lambda t, d: join(pairs, d)), (iterative.logarithmic_closure, lambda t, d: join(t, t))):
+        trace = []
+        assert rows(run(e, trace=trace)) == close(pairs)
+        assert [tuple(t.values()) for t in trace] == plain(pairs, step)
+
+    calls = []
+    for name in ("semi_naive_closure", "logarithmic_closure"):
+        monkeypatch.setattr(iterative, name, lambda *a, f=getattr(iterative, name), **k: calls.append(f) or f(*a, **k))
+    monkeypatch.setattr(hybrid, "hybrid_closure", lambda e, trace=None: e)
+    monkeypatch.setattr(experiments, "graph", lambda *_: e)
+    found = experiments.iterative_vs_direct(spark, "").where("algo != 'hybrid'").collect()
+    assert len(calls) == len(found) == 6
+    assert {(r.rounds, r.produced, r.duplicates, r.pairs) for r in found if r.algo == "logarithmic"} == {(len(t := plain(pairs, lambda t, d: join(t, t))), sum(x[1] for x in t), sum(x[3] for x in t), len(close(pairs)))}
