@@ -9,6 +9,8 @@ partition packs what it has read: no shuffle, and memory bounded by the open win
 
 from __future__ import annotations
 
+import json
+import os
 import re
 import zlib
 from bisect import insort
@@ -29,7 +31,9 @@ END_ID = 2
 #: Fill levels of a window, and what cutting a piece counts in the sum of squares.
 LEVELS, SPLIT = 64, 4
 ROWS_AT_ONCE = 300
-#: Words and stretches that an encoder knows before it starts anew; about 250 bytes each.
+#: Characters that are cut into words at once; some 15 bytes of arrays for each.
+AT_ONCE = 2_000_000
+#: Words that an encoder knows at most, besides those of the texts at hand; about 150 bytes each.
 MAX_WORDS = 600_000
 VOCABULARY = "word_bpe_49k.json"
 
@@ -46,63 +50,155 @@ PIECES = [
 class WordEncoder:
     """Ids of whole texts as little-endian 32-bit bytes, by a word-level tokenizer file of the tokenizers library.
 
-    The tokenizer never merges across words or white space, so a text's ids are those of its white-space separated
-    stretches in a row, and theirs those of their words; both are kept in a dictionary. New words go to the library
-    many at a time. Texts of plain Latin characters are split here; any other text goes to the library whole.
+    The tokenizer never merges across words or white space, so a text's ids are those of its words in a row. Texts of
+    plain Latin characters are cut into words here, many texts at a time, in arrays over their UTF-8 bytes. Each
+    different word is looked up once in a dictionary; new ones go to the library, without the steps before its merges,
+    which would leave them as they are. Any other text goes to the library whole.
     """
 
     #: After lower-casing: characters that the short split below treats exactly as the tokenizer's own pattern.
     _plain = re.compile("[\t\n\r -~¡-©«-±´¶-¸»¿ß-ſ‐-‧€]*")
-    _words = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|[0-9]|(?:[^\s\w]|_)+")
+    #: Of the bytes of such characters: white space 0, letters 1, digits 2, others 3 (÷ aside). Later bytes follow the first.
+    _kinds = np.full(256, 3, np.uint8)
+    _kinds[list(b"\t\n\r ")] = 0
+    _kinds[list(b"abcdefghijklmnopqrstuvwxyz\xc3\xc4\xc5")] = 1
+    _kinds[list(b"0123456789")] = 2
 
     def __init__(self, path: str, max_words: int):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
 
         self.max_words = max_words
-
         self.tokenizer = Tokenizer.from_file(path)
+        #: The same merges, for lower-case words with a space between.
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        steps = [{"type": "WhitespaceSplit"}, next(s for s in spec["pre_tokenizer"]["pretokenizers"] if s["type"] == "ByteLevel")]
+        spec |= {"normalizer": None, "added_tokens": [], "pre_tokenizer": {"type": "Sequence", "pretokenizers": steps}}
+        self.merger = Tokenizer.from_str(json.dumps(spec))
+        self.merger.model._resize_cache(0)  # a word comes here once
         vocabulary = self.tokenizer.get_vocab()
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends[[i for w, i in vocabulary.items() if w.endswith("</w>")]] = True
         #: Strings that the tokenizer takes out of a text before anything else.
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        #: Ids of words met since half of max_words were known, and of those before; words met again are kept.
         self.known: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
+
+    @staticmethod
+    def _ids(tokenizer, text: str) -> np.ndarray:
+        return np.asarray(tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u4")
 
     def _whole(self, text: str) -> np.ndarray:
-        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
-
-    def _learn(self, stretches: set[str]) -> None:
-        """Afterwards all of these are known; a word is a stretch like any other."""
-        if len(self.known) > self.max_words:
-            self.known = {}
-        known = self.known
-        todo = stretches.difference(known)
-        bare = {x for x in todo if x.isalpha()}
-        split = {x: (x[:-1], x[-1]) if x[:-1].isalpha() else self._words.findall(x) for x in todo.difference(bare)}
-        for ws in split.values():
-            bare.update(ws)
-        new = list(bare.difference(known))
-        for at in range(0, len(new), 2000):
-            part = new[at : at + 2000]
-            ids = self._whole(" ".join(part))
+        return self._ids(self.tokenizer, text)
+
+    def _look_up(self, words: list[str]) -> list[bytes]:
+        """Ids of each of these different words."""
+        if len(self.known) > self.max_words // 2:
+            self.known, self.older = {}, self.known
+        known, older = self.known, self.older
+        found, new = list(map(known.get, words)), []
+        for k in [k for k, ids in enumerate(found) if ids is None]:
+            w = words[k]
+            if (ids := older.get(w)) is None:
+                new.append(k)
+            else:
+                found[k] = known[w] = ids
+        for at in range(0, len(new), 200):
+            part = [words[k] for k in new[at : at + 200]]
+            ids = self._ids(self.merger, " ".join(part))
             raw, stop = ids.tobytes(), (4 * (np.flatnonzero(self.ends[ids]) + 1)).tolist()
             if len(stop) == len(part):
-                known.update(zip(part, map(raw.__getitem__, map(slice, [0, *stop[:-1]], stop)), strict=True))
+                each = list(map(raw.__getitem__, map(slice, [0, *stop[:-1]], stop)))
             else:
-                known.update((w, self._whole(w).tobytes()) for w in part)
-        word = known.__getitem__
-        known.update([(x, b"".join(map(word, ws))) for x, ws in split.items()])
+                each = [self._whole(w).tobytes() for w in part]
+            known.update(zip(part, each, strict=True))
+            for k, own in zip(new[at : at + 200], each, strict=True):
+                found[k] = own
+        return found
+
+    def _cut(self, low: list[str]) -> tuple[pa.StringArray, np.ndarray]:
+        """Words of plain lower-case texts in a row, and how many there are up to the end of each text.
+
+        A word is a run of letters, a digit or a run of other characters; an apostrophe that begins one may take letters.
+        """
+        raw = [x.encode() for x in low]
+        b = np.frombuffer(b" ".join([*raw, b"   "]), np.uint8)
+        kind = self._kinds[b]
+        later = np.flatnonzero((b & 0xC0) == 0x80)
+        for _ in range(2 if len(later) else 0):  # three bytes at most
+            kind[later] = kind[later - 1]
+        signs = later[(b[later] == 0xB7) & (b[later - 1] == 0xC3)]  # ÷ among the letters of its first byte
+        kind[signs] = kind[signs - 1] = 3
+        begins = kind == 2
+        begins[0] = True
+        begins[1:] |= kind[1:] != kind[:-1]
+        used = kind != 0
+        begins &= used
+        marks = np.flatnonzero(b == ord("'"))
+        marks = marks[begins[marks]]
+        one, two = b[marks + 1], b[marks + 2]
+        short = (one == ord("s")) | (one == ord("t")) | (one == ord("m")) | (one == ord("d"))
+        long = ((one == ord("r")) | (one == ord("v"))) & (two == ord("e")) | (one == ord("l")) & (two == ord("l"))
+        for at, size in ((marks[short], 2), (marks[long], 3)):
+            begins[at + 1] = False
+            begins[at + size] = used[at + size]
+        data, offsets = b[used], np.flatnonzero(begins[used])
+        words = pa.StringArray.from_buffers(len(offsets), pa.py_buffer(np.append(offsets, len(data)).astype(np.int32)), pa.py_buffer(data))
+        return words, np.searchsorted(np.flatnonzero(begins), np.cumsum([len(x) + 1 for x in raw]))
+
+    def _plain_ids(self, low: list[str]) -> list[bytes]:
+        words, upto = self._cut(low)
+        coded = words.dictionary_encode()
+        which = coded.indices.to_numpy()
+        found = self._look_up(coded.dictionary.to_numpy(zero_copy_only=False).tolist())
+        ids = np.frombuffer(b"".join(found), "<u4")
+        size = np.fromiter(map(len, found), np.int64, len(found)) // 4
+        first, n = (np.cumsum(size) - size)[which], size[which]
+        ends = np.append(0, np.cumsum(n))
+        raw = ids[np.repeat(first - ends[:-1], n) + np.arange(ends[-1])].tobytes()
+        stop = (4 * ends[upto]).tolist()
+        return list(map(raw.__getitem__, map(slice, [0, *stop[:-1]], stop)))
+
+    def _parts(self, low: str) -> list[str]:
+        """A text cut at white space into parts of about AT_ONCE characters, if it is longer."""
+        parts, at = [], 0
+        while len(low) - at > AT_ONCE and (space := self._space.search(low, at + AT_ONCE)):
+            parts.append(low[at : space.start()])
+            at = space.start()
+        return [*parts, low[at:]]
+
+    _space = re.compile("[\t\n\r ]")
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text; what is new in any of them is learned at once."""
-        low = [t.lower() for t in texts]
-        split = [x.split() if self._plain.fullmatch(x) and not any(m in t for m in self.special) else None for t, x in zip(texts, low, strict=True)]
-        found: set[str] = set()
-        for xs in split:
-            found.update(xs or ())
-        self._learn(found)
-        known = self.known.__getitem__
-        return [self._whole(t).tobytes() if xs is None else b"".join(map(known, xs)) for t, xs in zip(texts, split, strict=True)]
+        """Ids of each text; of plain texts, so many are cut into words together as AT_ONCE characters hold."""
+        out: list[list[bytes]] = [[] for _ in texts]
+        rows: list[int] = []
+        group: list[str] = []
+        room = AT_ONCE
+
+        def flush() -> None:
+            for k, ids in zip(rows, self._plain_ids(group), strict=True):
+                out[k].append(ids)
+            rows.clear()
+            group.clear()
+
+        for k, t in enumerate(texts):
+            low = t.lower()
+            if not self._plain.fullmatch(low) or any(m in t for m in self.special):
+                out[k].append(self._whole(t).tobytes())
+                continue
+            for part in self._parts(low):
+                if len(part) > room and group:
+                    flush()
+                    room = AT_ONCE
+                rows.append(k)
+                group.append(part)
+                room -= len(part)
+        if group:
+            flush()
+        return [ids[0] if len(ids) == 1 else b"".join(ids) for ids in out]
 
     def __call__(self, text: str) -> bytes:
         return self.encode_all([text])[0]

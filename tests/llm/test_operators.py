@@ -5,6 +5,7 @@ import json
 import random
 import re
 import zlib
+from collections import Counter
 
 import numpy as np
 from reachlab import _tokenizer_assets
@@ -272,6 +273,48 @@ def test_packing_takes_special_strings_and_repeats(spark, texts):
     assert whole[3] == 2 * [*t.encode("one two", add_special_tokens=False).ids, 2]
 
 
+def test_word_encoder_cuts_as_the_library(monkeypatch):
+    """Every character that the encoder cuts itself, contractions and signs in any order, and texts cut into parts."""
+    monkeypatch.setattr(packing, "AT_ONCE", 300)
+    e = packing.WordEncoder(_tokenizer_assets.path("word_bpe_49k.json"), 1000)
+    rng = random.Random(11)
+    plain = [chr(c) for c in range(0x20AD) if e._plain.fullmatch(chr(c))]
+    parts = ["'s", "'ll", "'re", "'t", "'d", "'m", "'ve", "'", " ", "\n", "a", "ll", "s", "÷", "×", "é", "1", "23", "...", "‧", "€", "ſ", "\u212a", "ª", "<|endoftext|>"]
+    rows = ["".join(rng.choice(parts if rng.random() < 0.6 else plain) for _ in range(rng.randint(0, 40))) for _ in range(1500)]
+    rows += [x for c in plain for x in (c, f"a{c}b", f"1{c}'s{c}'{c}")] + ["", " ", "x" * 1000, "one, two's 3 " * 200, "".join(plain) * 5]
+    want = [np.asarray(e.tokenizer.encode(t, add_special_tokens=False).ids, "<u4").tobytes() for t in rows]
+    assert e.encode_all(rows) == want and [e(t) for t in rows[-200:]] == want[-200:]
+    assert e.encode_all([]) == []
+
+
+def test_words_in_use_go_to_the_library_once():
+    """With a comma or a stop behind them, and however many others come between."""
+    sent = Counter()
+
+    class Counted:
+        def __init__(self, tokenizer):
+            self.own = tokenizer
+
+        def encode(self, text, **more):
+            sent.update(text.split())
+            return self.own.encode(text, **more)
+
+        def encode_batch_fast(self, texts, **more):
+            sent.update(w for t in texts for w in t.split())
+            return self.own.encode_batch_fast(texts, **more)
+
+    e = packing.WordEncoder(_tokenizer_assets.path("word_bpe_49k.json"), 1000)
+    for name in {"tokenizer", "merger"} & set(vars(e)):
+        setattr(e, name, Counted(getattr(e, name)))
+    letters, rng = "abcdefghij", random.Random(2)
+    often = ["".join(rng.choice(letters) for _ in range(11)) for _ in range(40)]
+    for k in range(30):
+        seldom = ["".join(rng.choice(letters) for _ in range(12)) for _ in range(200)]
+        e.encode_all([" ".join(seldom), f"{[' ', ', ', '. ', '; '][k % 4]}".join(often)])
+        assert len(e.known) < 2000
+    assert [sent[w] for w in often] == [1] * len(often)
+
+
 def sum_of_squares_by_hand(s, size):
     """The least sum over all places a piece may go to, each tried on a copy of the array."""
     total = lambda c: int((c * c).sum())
