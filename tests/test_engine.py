@@ -569,3 +569,25 @@ def test_rounds_are_counted_without_a_second_run(spark, monkeypatch):
     found = experiments.iterative_vs_direct(spark, "").where("algo != 'hybrid'").collect()
     assert len(calls) == len(found) == 6
     assert {(r.rounds, r.produced, r.duplicates, r.pairs) for r in found if r.algo == "logarithmic"} == {(len(t := plain(pairs, lambda t, d: join(t, t))), sum(x[1] for x in t), sum(x[3] for x in t), len(close(pairs)))}
+
+
+def test_few_layers_are_closed_pair_by_pair(spark, monkeypatch):
+    """Beyond the limit of one walk, in no order of numbers: a graph of few layers is closed without bit sets for all rows
+    and columns where its closure is small, and with them, strips split up, where that is cheaper. A cycle has no layers."""
+    at = {x: (x * 37) % 101 for x in range(60)}
+    pairs = [(at[20 * k + i], at[20 * (k - 1) + (i * 3 + j) % 20]) for k in (1, 2) for i in range(20) for j in (0, 1)] + [(at[45], at[3])]
+    e = materialize(edges(spark, pairs))
+    layered = {(r.node, r.block) for r in condense.peeled(e, 5).collect()}
+    assert layered == {(at[x], x // 20) for x in range(60)}
+    assert condense.peeled(materialize(edges(spark, pairs + [(at[11], at[59])])), 5) is None
+
+    def refused(*_):
+        raise AssertionError("closed by bit sets")
+
+    monkeypatch.setattr(hybrid, "WHOLE_ROWS", 4)
+    monkeypatch.setattr(hybrid, "PAIR_COST", 0)
+    blocks = condense.peeled(e, 5)
+    assert rows(hybrid.blocked_hybrid(e, blocks, strip_rows=7, part_bytes=64, distinct=True)) == close(pairs)
+    monkeypatch.setattr(hybrid, "PAIR_COST", 4)
+    monkeypatch.setattr(hybrid, "_close", refused)
+    assert rows(hybrid.hybrid_closure(e, local_limit=5)) == close(pairs)
