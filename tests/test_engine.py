@@ -591,3 +591,16 @@ def test_few_layers_are_closed_pair_by_pair(spark, monkeypatch):
     monkeypatch.setattr(hybrid, "PAIR_COST", 4)
     monkeypatch.setattr(hybrid, "_close", refused)
     assert rows(hybrid.hybrid_closure(e, local_limit=5)) == close(pairs)
+
+
+def test_a_strip_of_a_small_closure_is_closed_as_it_is_marked(spark, monkeypatch):
+    """Pieces too large to be closed whole, sorted by their numbers: no second pass by parts of the columns."""
+
+    def refused(*_):
+        raise AssertionError("closed by parts")
+
+    down = [(1000 + i, 1000 + j) for i in range(30) for j in range(i) if (i * 7 + j) % 5 == 0 or i == j + 1]
+    up = [(2000 + k, 2001 + k) for k in range(25)]
+    monkeypatch.setattr(hybrid, "WHOLE_ROWS", 12)
+    monkeypatch.setattr(hybrid, "_close", refused)
+    assert rows(hybrid.hybrid_closure(materialize(edges(spark, down + up)), local_limit=100)) == close(down + up)
