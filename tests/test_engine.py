@@ -604,3 +604,12 @@ def test_a_strip_of_a_small_closure_is_closed_as_it_is_marked(spark, monkeypatch
     monkeypatch.setattr(hybrid, "WHOLE_ROWS", 12)
     monkeypatch.setattr(hybrid, "_close", refused)
     assert rows(hybrid.hybrid_closure(materialize(edges(spark, down + up)), local_limit=100)) == close(down + up)
+
+
+def test_members_stream_by_for_all_sources_of_a_component(spark):
+    """The sources are the side that is looked up in: each array of members is unrolled for one source after the other."""
+    ring = [(i, (i + 1) % 8) for i in range(8)]
+    closed = hybrid.hybrid_closure(edges(spark, ring))
+    assert rows(closed) == {(a, b) for a in range(8) for b in range(8)}
+    plan = closed._jdf.queryExecution().executedPlan().toString()
+    assert "ShuffledHashJoin" in plan and "BuildLeft" in plan and "BuildRight" not in plan
