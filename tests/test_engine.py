@@ -603,7 +603,9 @@ def test_a_strip_of_a_small_closure_is_closed_as_it_is_marked(spark, monkeypatch
     up = [(2000 + k, 2001 + k) for k in range(25)]
     monkeypatch.setattr(hybrid, "WHOLE_ROWS", 12)
     monkeypatch.setattr(hybrid, "_close", refused)
-    assert rows(hybrid.hybrid_closure(materialize(edges(spark, down + up)), local_limit=100)) == close(down + up)
+    e, own = materialize(edges(spark, down + up)), {(x, x) for p in down + up for x in p}
+    assert rows(hybrid.hybrid_closure(e, local_limit=100)) == close(down + up)
+    assert rows(hybrid.hybrid_closure(e, local_limit=100, reflexive=True)) == close(down + up) | own
 
 
 def test_members_stream_by_for_all_sources_of_a_component(spark):
